@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, id_store, token_counts
+from . import bpe, id_store, licenses, media, mixing, simhash, substrings, token_counts
 from .common import table
 
 
@@ -27,5 +27,25 @@ def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_decode(table(spark, sf_dir, "documents"), tokenizer("word_bpe_49k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op3_id_store, op5_bpe)}
-SQL: dict[str, str] = {}
+def op2_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.sniff(media.store_texts(table(spark, sf_dir, "documents")))
+
+
+def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicate_groups(table(spark, sf_dir, "documents"), words=3, most=2)
+
+
+def op6_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.remove_repeats(table(spark, sf_dir, "documents"), window=35)
+
+
+def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.plan_mix(table(spark, sf_dir, "documents"))
+
+
+def op8_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan_licenses(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_media, op3_id_store, op4_simhash, op5_bpe, op6_substrings, op7_mixing, op8_licenses)}
+SQL: dict[str, str] = {"op7_mixing": mixing.SQL}

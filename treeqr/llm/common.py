@@ -57,8 +57,8 @@ def byte_blocks(batches: Iterable[pa.RecordBatch], most: int = 1 << 20) -> Itera
 
 def map_blocks(df: DataFrame, make: Callable[[], Callable[[list, list[bytes]], list]], schema: str, most: int = 1 << 20) -> DataFrame:
     """Runs ``make()`` once per task and the function it gives on every byte-balanced block; that returns columns."""
-    names = [x.split()[0] for x in schema.split(",")]
-    kinds = to_arrow(df, schema)
+    fields = to_arrow(schema)
+    names, kinds = [n for n, _ in fields], [k for _, k in fields]
 
     def run(batches):
         import pyarrow.compute  # noqa: F401  byte_blocks needs it on the executor
@@ -72,11 +72,11 @@ def map_blocks(df: DataFrame, make: Callable[[], Callable[[list, list[bytes]], l
     return df.mapInArrow(run, schema)
 
 
-def to_arrow(df: DataFrame, schema: str) -> list[pa.DataType]:
+def to_arrow(schema: str) -> list[tuple[str, pa.DataType]]:
     from pyspark.sql.pandas.types import to_arrow_type
     from pyspark.sql.types import _parse_datatype_string
 
-    return [to_arrow_type(f.dataType) for f in _parse_datatype_string(schema)]
+    return [(f.name, to_arrow_type(f.dataType)) for f in _parse_datatype_string(schema)]
 
 
 def id_type(df: DataFrame) -> str:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, id_store, licenses, media, mixing, simhash, substrings, token_counts
+from . import bpe, id_store, licenses, media, mixing, quality, rules, simhash, substrings, token_counts
 from .common import table
 
 
@@ -47,5 +47,14 @@ def op8_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan_licenses(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op2_media, op3_id_store, op4_simhash, op5_bpe, op6_substrings, op7_mixing, op8_licenses)}
+def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.score_quality(docs, quality.train(docs, table(spark, sf_dir, "labels")))
+
+
+def op10_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rules.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_media, op3_id_store, op4_simhash, op5_bpe, op6_substrings, op7_mixing, op8_licenses, op9_quality, op10_rules)}
 SQL: dict[str, str] = {"op7_mixing": mixing.SQL}

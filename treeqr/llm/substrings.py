@@ -49,7 +49,7 @@ def powers(hashes: np.ndarray, factor: np.uint64, size: int) -> np.ndarray:
         half = length // 2
         longer = run.copy()
         longer[: max(0, len(run) - half)] += run[half:] * step
-        run, step = longer, step * step
+        run, step = longer, np.uint64(pow(int(step), 2, 1 << 64))
 
 
 def mixed(h: np.ndarray) -> np.ndarray:

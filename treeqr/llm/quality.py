@@ -169,3 +169,19 @@ def score_quality(df: DataFrame, model: Model, id_col: str = "doc_id", text_col:
 
     scored = map_blocks(docs, make, f"doc_id {id_type(docs)}, score double")
     return scored.select("doc_id", F.coalesce(held_out(F.col("doc_id")), F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
+def with_score(df: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
+    """``df`` and a last column ``score``, for filters that keep whole rows."""
+    from pyspark.sql.types import DoubleType, StructType
+
+    def run(batches):
+        import pyarrow as pa
+
+        seen = np.zeros(1 << BITS, bool)
+        for batch in batches:
+            texts = batch.column(batch.schema.get_field_index(text_col))
+            scores = [model.score(model.margin(features((t.as_py() or "").encode("utf-8", "replace"), seen))) for t in texts]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores, pa.float64())], names=[*batch.schema.names, "score"])
+
+    return df.mapInArrow(run, StructType([*df.schema.fields]).add("score", DoubleType()))

@@ -208,3 +208,112 @@ def near_duplicate_groups(df: DataFrame, words: int = 3, most: int = 2, id_col:
     names = placed.groupBy("root").agg(F.min("least").alias("component_id"))
     named = placed.join(names, "root").select("fp", "component_id")
     return prints.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, most: int = 6, crowd: int = 48, passes: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, component_id`` of every document that is linked to one with a smaller id: same words, or sets of
+    ``words``-word shingles that are ``similarity`` alike (Jaccard) or more.
+
+    Candidates are within ``most`` bits of each other in a fingerprint of single words, each weighing the root of its
+    count: a change that keeps four fifths of the five-word shingles touches about one word in fifty, which moves few
+    of those bits. Every candidate is verified on its whole set of shingles.
+
+    Where over ``crowd`` fingerprints share a partition's value and a length class, they are first verified against one of
+    them, the nearest to their bitwise majority, and those it is similar to leave the search (it stands for them); so
+    a group of thousands costs as many verifications as it has members. Ids should be unique; rows that repeat an id
+    share its fate, and a null id is never linked."""
+    docs = keyed_texts(df, id_col, text_col).where("doc_id is not null")
+
+    def make():
+        import hashlib
+
+        def step(ids, texts):
+            node, fp, size = [], [], []
+            for t in texts:
+                split = t.lower().split()
+                node.append(int.from_bytes(hashlib.sha256(b" ".join(split)).digest()[:8], "little", signed=True))
+                fp.append(signed(fingerprint(hashed(split), True)))
+                size.append(max(0, len(split) - words + 1) or min(1, len(split)))
+            return [ids, node, fp, size]
+
+        return step
+
+    seen = written(map_blocks(docs, make, f"doc_id {id_type(docs)}, node bigint, fp bigint, size bigint"), "seen")
+    nodes = written(seen.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("fp").alias("fp"), F.first("size").alias("size")), "nodes")
+    links, left = None, nodes
+    for _ in range(passes):
+        found = verified(docs, nodes, pivot_pairs(left, most, crowd, similarity), words, similarity)
+        links = found if links is None else links.union(found)
+        left = written(left.join(found.select(F.col("b").alias("node")).distinct(), "node", "left_anti"), "left")
+    links = links.union(verified(docs, nodes, near_pairs(left, most, similarity), words, similarity))
+    roots = components(links)
+    placed = seen.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root"))
+    names = placed.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    return placed.join(names, "root").where("doc_id <> component_id").select("doc_id", "component_id")
+
+
+def length_class(similarity: float):
+    """Sets that are alike enough lie in the same class or in neighbouring ones."""
+    return F.floor(F.log(F.greatest(F.col("size"), F.lit(1)).cast("double")) / float(-np.log(similarity))).cast("int")
+
+
+def pivot_pairs(nodes: DataFrame, most: int, crowd: int, similarity: float) -> DataFrame:
+    """``a, b``: in every crowded place the member nearest to the majority, and each other member near to it."""
+    parts = [p for p in allocate(*bit_counts(nodes), most)]
+    own = F.array(*(F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).alias("key")) for i, p in enumerate(parts)))
+    index = nodes.select("node", "fp", length_class(similarity).alias("long"), F.explode(own).alias("k")).select("node", "fp", "k.part", "k.key", "long")
+    place = ["part", "key", "long"]
+    votes = [F.sum(F.expr(f"cast(((fp >> {b}) & 1) * 2 - 1 as int)")) for b in range(64)]
+    majority = F.lit(0).cast("bigint")
+    for b in range(64):
+        majority = majority.bitwiseOR(F.when(F.col(f"v{b}") > 0, F.lit(signed(1 << b))).otherwise(F.lit(0).cast("bigint")))
+    crowded = index.groupBy(*place).count().where(F.col("count") > crowd).drop("count")
+    crowded = written(crowded, "crowded")
+    inside = written(index.join(crowded, place, "left_semi"), "inside")
+    centres = inside.groupBy(*place).agg(*(v.alias(f"v{b}") for b, v in enumerate(votes))).select(*place, majority.alias("centre"))
+    pivots = inside.join(centres, place).groupBy(*place).agg(F.min(F.struct(F.expr("bit_count(fp ^ centre)").alias("away"), "node", "fp")).alias("pivot"))
+    pairs = inside.join(pivots, place).where(F.expr(f"node <> pivot.node and bit_count(fp ^ pivot.fp) <= {most}"))
+    return pairs.select(F.col("pivot.node").alias("a"), F.col("node").alias("b")).distinct()
+
+
+def near_pairs(nodes: DataFrame, most: int, similarity: float) -> DataFrame:
+    """``a, b``: all pairs within ``most`` bits whose sizes allow the similarity."""
+    parts = [p for p in allocate(*bit_counts(nodes), most) if p.within >= 0]
+    sized = nodes.select("node", "fp", "size")
+    own = F.array(*(F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).alias("key")) for i, p in enumerate(parts)))
+    index = sized.select(F.col("node").alias("b"), F.col("fp").alias("other"), F.col("size").alias("size_b"), length_class(similarity).alias("long"), F.explode(own).alias("k")).select("b", "other", "size_b", "long", "k.part", "k.key")
+    probe = None
+    for i, p in enumerate(parts):
+        flips = F.explode(F.array(*map(F.lit, p.flips()))).alias("flip")
+        rows = sized.select("node", "fp", "size", length_class(similarity).alias("long"), flips).select("node", "fp", "size", "long", F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).bitwiseXOR(F.col("flip")).alias("key"))
+        probe = rows if probe is None else probe.union(rows)
+    classes = F.explode(F.array(F.col("long") - 1, F.col("long"), F.col("long") + 1)).alias("long")
+    index = index.select("b", "other", "size_b", "part", "key", classes)
+    near = F.expr(f"node < b and bit_count(fp ^ other) <= {most} and least(size, size_b) >= {similarity} * greatest(size, size_b) - 1")
+    return probe.join(index, ["part", "key", "long"]).where(near).select(F.col("node").alias("a"), "b").distinct()
+
+
+def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float) -> DataFrame:
+    """The pairs whose sets of shingles are alike enough; sets are made for texts in a pair only."""
+    pairs = written(pairs, "pairs")
+    wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+    texts = docs.join(nodes.join(wanted, "node").select("node", "doc_id"), "doc_id").select(F.col("node").alias("doc_id"), "text")
+
+    def make():
+        return lambda ids, texts: [ids, [np.unique(hashed(shingles(t, words))).tobytes() for t in texts]]
+
+    sets = written(map_blocks(texts, make, "doc_id bigint, held binary"), "sets").dropDuplicates(["doc_id"])
+    both = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("held").alias("held_a")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("held").alias("held_b")), "b")
+
+    def alike(batches):
+        for batch in batches:
+            for i in range(0, len(batch), 256):
+                part = batch.slice(i, 256)
+                keep = []
+                for x, y in zip(part.column("held_a").to_pylist(), part.column("held_b").to_pylist()):
+                    x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                    common = len(np.intersect1d(x, y, assume_unique=True))
+                    keep.append(common >= similarity * (len(x) + len(y) - common))
+                yield pa.RecordBatch.from_pydict({"a": part.column("a"), "b": part.column("b")}).filter(pa.array(keep, pa.bool_()))
+
+    return written(both.select("a", "b", "held_a", "held_b").mapInArrow(alike, "a bigint, b bigint"), "verified")

@@ -6,14 +6,25 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from ..plans import plan as P
 from ..plans.schedule import static_schedule
 from .kernels import canonical, cond_estimate, pack, solve_upper, unpack, upper
 
+# types as objects: the module is imported before there is a session that could parse them
+VECTOR = T.ArrayType(T.DoubleType())
 
-@pandas_udf("array<double>")
+
+def struct(**fields: type[T.DataType]) -> T.StructType:
+    return T.StructType([T.StructField(n, t()) for n, t in fields.items()])
+
+
+INT, TEXT, REAL = T.IntegerType, T.StringType, T.DoubleType
+
+
+@pandas_udf(VECTOR)
 def qr_r(x: pd.Series) -> np.ndarray:
     """Packed canonical R of a group's rows. A group aggregate in Python has no partial form, so a whole group meets in one
     task: for large groups use ``tree_r_by``."""
@@ -25,24 +36,24 @@ def order_of(packed: int) -> int:
     return int((np.sqrt(8 * packed + 1) - 1) / 2)
 
 
-@pandas_udf("array<double>")
+@pandas_udf(VECTOR)
 def solve_upper_udf(r: pd.Series, c: pd.Series) -> pd.Series:
     return pd.Series([solve_upper(unpack(np.array(a), order_of(len(a))), np.array(b)) for a, b in zip(r, c)])
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def cond_udf(r: pd.Series) -> pd.Series:
     return pd.Series([cond_estimate(unpack(np.array(a), order_of(len(a)))) for a in r])
 
 
-@udtf(returnType="task_id int, kind string, k int, j int, i1 int, i2 int, stage int, weight int")
+@udtf(returnType=struct(task_id=INT, kind=TEXT, k=INT, j=INT, i1=INT, i2=INT, stage=INT, weight=INT))
 class QrTasks:
     def eval(self, mt: int, nt: int, p: int, variant: str):
         for t in P.tasks(P.Layout(mt, nt, p, variant)):
             yield t.task_id, t.kind, t.k, t.j, t.i1, t.i2, t.stage, t.weight
 
 
-@udtf(returnType="stage int, top int, bottom int")
+@udtf(returnType=struct(stage=INT, top=INT, bottom=INT))
 class QrPairs:
     def eval(self, d: int, arity: int):
         for s, pairs in enumerate(P.tree_pairs(list(range(d)), arity), 1):
@@ -50,7 +61,7 @@ class QrPairs:
                 yield s, a, b
 
 
-@udtf(returnType="worker int, task_id int, t0 double, t1 double")
+@udtf(returnType=struct(worker=INT, task_id=INT, t0=REAL, t1=REAL))
 class StaticPlan:
     def eval(self, mt: int, nt: int, workers: int):
         for s in static_schedule(P.Layout(mt, nt, 1, "tile"), workers):

@@ -54,9 +54,10 @@ def windowed_r(events: DataFrame, cols: list[str], ts: str = "ts", size: str = "
     return panes.select(F.explode(starts).alias("begin"), "n", "r").groupBy("begin").applyInPandas(merge, "start timestamp, n bigint, r array<double>")
 
 
-def running_r_by_key(stream: DataFrame, key: str, cols: list[str], idle: str | None = "10 minutes") -> DataFrame:
-    """Per key the triangle of all its rows so far, sent out after each batch that has rows of it (update mode). Idle keys
-    leave the state after ``idle`` of processing time."""
+def running_r_by_key(stream: DataFrame, key: str, cols: list[str], idle: str | None = None) -> DataFrame:
+    """Per key the triangle of all its rows so far, sent out after each batch that has rows of it (update mode). With
+    ``idle``, keys leave the state after so much processing time without rows; a query that waits for such timeouts never
+    ends by itself, so leave it out with ``availableNow``."""
     from pyspark.sql.streaming.state import GroupStateTimeout
 
     n = len(cols)

@@ -136,7 +136,7 @@ MESSAGE = "bucket bigint, grp bigint, data binary"
 ANSWER = "grp bigint, bucket bigint, data binary"
 
 
-def remove_repeats(df: DataFrame, window: int = 35, block: int | None = None, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, group_bytes: int = 12 << 20, bucket_words: int = 2 << 20) -> DataFrame:
+def remove_repeats(df: DataFrame, window: int = 35, block: int | None = None, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, group_bytes: int = 5 << 20, bucket_words: int = 1 << 20) -> DataFrame:
     """``doc_id, n_words, n_removed, kept_sha256`` per row. With ``carry``, those columns of ``df`` and ``kept`` (the text
     itself where nothing is removed, else the kept words joined by one space) instead."""
     block = block or (window + 1) // 2

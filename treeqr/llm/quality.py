@@ -73,8 +73,8 @@ def dual_descent(rows: list[np.ndarray], y: np.ndarray, scale: np.ndarray, cost:
     w, bias = np.zeros(1 << BITS), 0.0
     alpha = np.zeros(len(rows))
     root = [np.sqrt(max(1, len(r))) for r in rows]
-    values = [scale[r] / n for r, n in zip(rows, root)]
-    square = np.array([v @ v for v in values]) + 1.0
+    values = [(scale[r] / n).astype(np.float32) for r, n in zip(rows, root)]
+    square = np.array([float(v @ v) for v in values]) + 1.0
     order = np.random.default_rng(seed)
     for _ in range(rounds):
         largest = 0.0
@@ -151,7 +151,7 @@ def training_rows(df: DataFrame, labels: DataFrame, id_col: str, text_col: str,
     return [got["found"][i].values.to_numpy() for i in order], y
 
 
-def train(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", sample: int = 3000) -> Model:
+def train(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", sample: int = 2000) -> Model:
     return fit_model(*training_rows(df, labels, id_col, text_col, label_col, sample))
 
 

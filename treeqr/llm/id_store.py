@@ -18,6 +18,7 @@ their roots. Other columns are ignored. An empty table gives an empty store.
 from __future__ import annotations
 
 import hashlib
+import unicodedata
 import uuid
 import zlib
 from dataclasses import dataclass
@@ -36,8 +37,8 @@ WINDOW = 16
 
 
 class LibraryWords(WordBpe):
-    """Ids from the tokenizers library. ASCII words are cut into pre-tokens that the library encodes one by one, so
-    that words differing in case or marks share them; other words go to it whole."""
+    """Ids from the tokenizers library. Words are cut into pre-tokens, which the library encodes many at a time, so that
+    words differing in case or marks share them; words where that might differ go to it whole."""
 
     def __init__(self, path: str, memo_bytes: int = 160 << 20):
         super().__init__(path, memo_bytes)
@@ -47,20 +48,36 @@ class LibraryWords(WordBpe):
         self.library.no_truncation()
         self.library.no_padding()
 
+        self.ends = np.array([self.names.get(i, "").endswith(self.end) for i in range(max(self.names) + 1)])
+
     def batch(self, texts: list[str]) -> list[bytes]:
         return [packed(e.ids) for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def batch_pieces(self, pieces: list[str], size: int = 256) -> list[bytes]:
+        """Ids of pre-tokens, many to a text, told apart again by the ids that end a word."""
+        out = []
+        runs = [pieces[i : i + size] for i in range(0, len(pieces), size)]
+        for run, found in zip(runs, self.batch([" ".join(r) for r in runs])):
+            stop = (np.flatnonzero(self.ends[np.frombuffer(found, "<u4")]) + 1).tolist()
+            out += [found[4 * a : 4 * b] for a, b in zip([0, *stop], stop)] if len(stop) == len(run) else self.batch(run)
+        return out
+
     def known(self, words: set[bytes]) -> dict[bytes, bytes]:
         if self.held > self.memo_bytes:
             self.memo, self.piece_memo, self.held = {}, {}, 0
         plain, whole, pieces = {}, [], self.piece_memo
         for w in words.difference(self.memo):
-            if w.isascii() and b"<|" not in w:
-                plain[w] = self.pieces.findall(w.decode().lower())
-            else:
+            text = w.decode("utf-8", "replace")
+            if not w.isascii():
+                text = unicodedata.normalize("NFC", text)
+            low = text.lower()
+            # a sigma is lower-cased by context, and a letter may fall apart into ones that compose anew
+            if b"<|" in w or not w.isascii() and ("\u03a3" in text or self.blanks.search(text) or not unicodedata.is_normalized("NFC", low)):
                 whole.append(w)
+            else:
+                plain[w] = self.pieces.findall(low)
         fresh = [*set().union(*plain.values()).difference(pieces)]
-        found = dict(zip(fresh, self.batch(fresh)))
+        found = dict(zip(fresh, self.batch_pieces(fresh)))
         pieces |= found
         for w, parts in plain.items():
             self.memo[w] = pieces[parts[0]] if len(parts) == 1 else b"".join([pieces[p] for p in parts])
@@ -133,6 +150,13 @@ class IdStore:
         return spark.read.parquet(f"{self.path}/{part}")
 
 
+def drop_shared(spark: SparkSession, path: str) -> None:
+    """Removes a folder by the file system that holds it."""
+    jvm = spark.sparkContext._jvm
+    at = jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def write_ids(df: DataFrame, tokenizer_path: str, end_id: int, path: str | None = None, id_col: str = "doc_id", text_col: str = "text", bits: int = 8, least: int = 32, most: int = 2048, width: int = 2) -> IdStore:
     """Encodes every row and writes the store. ``width`` is the bytes of an id in the files (2 where the vocabulary allows)."""
     docs = keyed_texts(df, id_col, text_col)
@@ -165,6 +189,7 @@ def write_ids(df: DataFrame, tokenizer_path: str, end_id: int, path: str | None
     pairs = staged.select(F.explode(F.arrays_zip("hashes", "chunks")).alias("x")).select(F.col("x.hashes").alias("hash"), F.col("x.chunks").alias("ids"))
     pairs.groupBy("hash").agg(F.first("ids").alias("ids")).write.parquet(f"{path}/chunks")
     write_recipes(staged.select("doc_id", "n_tokens", "hashes"), path, kind)
+    drop_shared(spark, f"{path}/staged")
     return IdStore(path, width)
 
 

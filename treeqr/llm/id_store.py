@@ -40,7 +40,7 @@ class LibraryWords(WordBpe):
     """Ids from the tokenizers library. Words are cut into pre-tokens, which the library encodes many at a time, so that
     words differing in case or marks share them; words where that might differ go to it whole."""
 
-    def __init__(self, path: str, memo_bytes: int = 160 << 20):
+    def __init__(self, path: str, memo_bytes: int = 240 << 20):
         super().__init__(path, memo_bytes)
         from tokenizers import Tokenizer
 

@@ -184,10 +184,10 @@ def write_ids(df: DataFrame, tokenizer_path: str, end_id: int, path: str | None
         return step
 
     encoded = map_blocks(docs, make, f"doc_id {kind}, n_tokens bigint, hashes array<binary>, chunks array<binary>")
-    encoded.write.parquet(f"{path}/staged")
+    encoded.write.option("compression", "zstd").parquet(f"{path}/staged")
     staged = spark.read.parquet(f"{path}/staged")
     pairs = staged.select(F.explode(F.arrays_zip("hashes", "chunks")).alias("x")).select(F.col("x.hashes").alias("hash"), F.col("x.chunks").alias("ids"))
-    pairs.groupBy("hash").agg(F.first("ids").alias("ids")).write.parquet(f"{path}/chunks")
+    pairs.groupBy("hash").agg(F.first("ids").alias("ids")).write.option("compression", "zstd").parquet(f"{path}/chunks")
     write_recipes(staged.select("doc_id", "n_tokens", "hashes"), path, kind)
     drop_shared(spark, f"{path}/staged")
     return IdStore(path, width)

@@ -164,6 +164,24 @@ def test_similar_documents(spark, docs):
     assert names.count(0) >= 0.95 * 110  # a fingerprint may lie further off than the threshold
 
 
+def test_sketch_loses_no_similar_pair(spark):
+    """Sets around the threshold: every pair 0.8 alike passes sizes and sketches; most pairs far below do not."""
+    rng = np.random.default_rng(5)
+    rows, true = [], []
+    for i in range(400):
+        n, keep = int(rng.integers(1, 300)), rng.uniform(0.5, 1)
+        a = np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64))
+        b = np.unique(np.concatenate([a[: max(1, int(len(a) * keep))], rng.integers(0, 1 << 63, int(rng.integers(0, 9))).astype(np.uint64)]))
+        common = len(np.intersect1d(a, b))
+        true.append(common / (len(a) + len(b) - common))
+        rows.append((i, (len(a), *simhash.parities(a)), (len(b), *simhash.parities(b))))
+    kind = "struct<size: bigint, p0: bigint, p1: bigint, p2: bigint, p3: bigint>"
+    df = spark.createDataFrame(rows, f"i int, x {kind}, y {kind}")
+    got = {r["i"] for r in df.where(simhash.may_be_alike(df.x, df.y, 0.8)).collect()}
+    assert {i for i, t in enumerate(true) if t >= 0.8} <= got
+    assert sum(i in got for i, t in enumerate(true) if t < 0.6) < 0.1 * sum(t < 0.6 for t in true)
+
+
 def test_substrings(docs):
     got = by_id(substrings.remove_repeats(docs))
     words = [split(t) for t in TEXTS]

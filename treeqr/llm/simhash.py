@@ -29,6 +29,8 @@ from .common import id_type, keyed_texts, map_blocks, written
 from .components import components
 
 SEED = 42
+#: Words of 64 bits in the parity sketch of a set of shingles.
+SKETCH = 4
 
 
 def shingles(text: bytes, size: int) -> list[bytes]:
@@ -216,7 +218,9 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
 
     Candidates are within ``most`` bits of each other in a fingerprint of single words, each weighing the root of its
     count: a change that keeps four fifths of the five-word shingles touches about one word in fifty, which moves few
-    of those bits. Every candidate is verified on its whole set of shingles.
+    of those bits. A candidate's sizes and parity sketches must also allow the similarity, which loses nothing: sets
+    with ``c`` of their elements not shared differ in at most ``c`` bits of the sketch. Every candidate is then verified
+    on its whole set of shingles.
 
     Where over ``crowd`` fingerprints share a partition's value and a length class, they are first verified against one of
     them, the nearest to their bitwise majority, and those it is similar to leave the search (it stands for them); so
@@ -228,18 +232,21 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
         import hashlib
 
         def step(ids, texts):
-            node, fp, size = [], [], []
+            node, fp, size, sketch = [], [], [], []
             for t in texts:
                 split = t.lower().split()
                 node.append(int.from_bytes(hashlib.sha256(b" ".join(split)).digest()[:8], "little", signed=True))
                 fp.append(signed(fingerprint(hashed(split), True)))
-                size.append(max(0, len(split) - words + 1) or min(1, len(split)))
-            return [ids, node, fp, size]
+                held = np.unique(hashed(shingles(t, words)))
+                size.append(len(held))
+                sketch.append(parities(held))
+            return [ids, node, fp, size, *zip(*sketch)]
 
         return step
 
-    seen = written(map_blocks(docs, make, f"doc_id {id_type(docs)}, node bigint, fp bigint, size bigint"), "seen")
-    nodes = written(seen.groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("fp").alias("fp"), F.first("size").alias("size")), "nodes")
+    parity = [f"p{k}" for k in range(SKETCH)]
+    seen = written(map_blocks(docs, make, f"doc_id {id_type(docs)}, node bigint, fp bigint, size bigint, {', '.join(f'{p} bigint' for p in parity)}"), "seen")
+    nodes = written(seen.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("fp", "size", *parity))), "nodes")
     links, left = None, nodes
     for _ in range(passes):
         found = verified(docs, nodes, pivot_pairs(left, most, crowd, similarity), words, similarity)
@@ -252,6 +259,24 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
     return placed.join(names, "root").where("doc_id <> component_id").select("doc_id", "component_id")
 
 
+def parities(held: np.ndarray) -> list[int]:
+    """A bit for each of ``64 * SKETCH`` residues of the hashes: whether an odd number of them falls there."""
+    odd = np.bincount((held % np.uint64(64 * SKETCH)).astype(np.int64), minlength=64 * SKETCH) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view("<i8").tolist()
+
+
+def may_be_alike(one, other, similarity: float):
+    """Whether sizes and parity sketches of two structs allow sets that are ``similarity`` alike. Such sets have at most
+    ``(1 - similarity) / (1 + similarity)`` of their added sizes in elements not shared."""
+    apart = sum((F.bit_count(one[f"p{k}"].bitwiseXOR(other[f"p{k}"])) for k in range(SKETCH)), F.lit(0))
+    least, most = F.least(one["size"], other["size"]), F.greatest(one["size"], other["size"])
+    return (least >= similarity * most - 1e-6) & (apart <= (1 - similarity) / (1 + similarity) * (one["size"] + other["size"]) + 1e-6)
+
+
+def sketch():
+    return F.struct("size", *(f"p{k}" for k in range(SKETCH)))
+
+
 def length_class(similarity: float):
     """Sets that are alike enough lie in the same class or in neighbouring ones."""
     return F.floor(F.log(F.greatest(F.col("size"), F.lit(1)).cast("double")) / float(-np.log(similarity))).cast("int")
@@ -261,7 +286,7 @@ def pivot_pairs(nodes: DataFrame, most: int, crowd: int, similarity: float) -> D
     """``a, b``: in every crowded place the member nearest to the majority, and each other member near to it."""
     parts = [p for p in allocate(*bit_counts(nodes), most)]
     own = F.array(*(F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).alias("key")) for i, p in enumerate(parts)))
-    index = nodes.select("node", "fp", length_class(similarity).alias("long"), F.explode(own).alias("k")).select("node", "fp", "k.part", "k.key", "long")
+    index = nodes.select("node", "fp", sketch().alias("held"), length_class(similarity).alias("long"), F.explode(own).alias("k")).select("node", "fp", "held", "k.part", "k.key", "long")
     place = ["part", "key", "long"]
     votes = [F.sum(F.expr(f"cast(((fp >> {b}) & 1) * 2 - 1 as int)")) for b in range(64)]
     majority = F.lit(0).cast("bigint")
@@ -271,25 +296,26 @@ def pivot_pairs(nodes: DataFrame, most: int, crowd: int, similarity: float) -> D
     crowded = written(crowded, "crowded")
     inside = written(index.join(crowded, place, "left_semi"), "inside")
     centres = inside.groupBy(*place).agg(*(v.alias(f"v{b}") for b, v in enumerate(votes))).select(*place, majority.alias("centre"))
-    pivots = inside.join(centres, place).groupBy(*place).agg(F.min(F.struct(F.expr("bit_count(fp ^ centre)").alias("away"), "node", "fp")).alias("pivot"))
-    pairs = inside.join(pivots, place).where(F.expr(f"node <> pivot.node and bit_count(fp ^ pivot.fp) <= {most}"))
+    pivots = inside.join(centres, place).groupBy(*place).agg(F.min(F.struct(F.expr("bit_count(fp ^ centre)").alias("away"), "node", "fp", "held")).alias("pivot"))
+    near = F.expr(f"node <> pivot.node and bit_count(fp ^ pivot.fp) <= {most}") & may_be_alike(F.col("held"), F.col("pivot.held"), similarity)
+    pairs = inside.join(pivots, place).where(near)
     return pairs.select(F.col("pivot.node").alias("a"), F.col("node").alias("b")).distinct()
 
 
 def near_pairs(nodes: DataFrame, most: int, similarity: float) -> DataFrame:
-    """``a, b``: all pairs within ``most`` bits whose sizes allow the similarity."""
+    """``a, b``: all pairs within ``most`` bits whose sizes and sketches allow the similarity."""
     parts = [p for p in allocate(*bit_counts(nodes), most) if p.within >= 0]
-    sized = nodes.select("node", "fp", "size")
+    sized = nodes.select("node", "fp", sketch().alias("held"), length_class(similarity).alias("long"))
     own = F.array(*(F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).alias("key")) for i, p in enumerate(parts)))
-    index = sized.select(F.col("node").alias("b"), F.col("fp").alias("other"), F.col("size").alias("size_b"), length_class(similarity).alias("long"), F.explode(own).alias("k")).select("b", "other", "size_b", "long", "k.part", "k.key")
+    index = sized.select(F.col("node").alias("b"), F.col("fp").alias("other"), F.col("held").alias("held_b"), "long", F.explode(own).alias("k")).select("b", "other", "held_b", "long", "k.part", "k.key")
     probe = None
     for i, p in enumerate(parts):
         flips = F.explode(F.array(*map(F.lit, p.flips()))).alias("flip")
-        rows = sized.select("node", "fp", "size", length_class(similarity).alias("long"), flips).select("node", "fp", "size", "long", F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).bitwiseXOR(F.col("flip")).alias("key"))
+        rows = sized.select("node", "fp", "held", "long", flips).select("node", "fp", "held", "long", F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).bitwiseXOR(F.col("flip")).alias("key"))
         probe = rows if probe is None else probe.union(rows)
     classes = F.explode(F.array(F.col("long") - 1, F.col("long"), F.col("long") + 1)).alias("long")
-    index = index.select("b", "other", "size_b", "part", "key", classes)
-    near = F.expr(f"node < b and bit_count(fp ^ other) <= {most} and least(size, size_b) >= {similarity} * greatest(size, size_b) - 1")
+    index = index.select("b", "other", "held_b", "part", "key", classes)
+    near = F.expr(f"node < b and bit_count(fp ^ other) <= {most}") & may_be_alike(F.col("held"), F.col("held_b"), similarity)
     return probe.join(index, ["part", "key", "long"]).where(near).select(F.col("node").alias("a"), "b").distinct()
 
 

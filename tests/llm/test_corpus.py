@@ -79,6 +79,18 @@ def test_id_store(spark, docs):
     assert store.read(spark, "chunks").count() < sum(got.n_chunks)
 
 
+@pytest.mark.parametrize("kind", [bpe.WordBpe, id_store.LibraryWords])
+def test_words_as_the_library(kind):
+    """Short words over letters, digits, marks, controls and letters that fall apart or compose."""
+    tok, _ = encoded()
+    rng, letters = random.Random(8), "aAbZ'sStTdDmMlL.,-_<|>09\x00\x1c\x7f\u00e9\u0301\u0130\u03a3\u00a0\u65e5"
+    words = {"".join(rng.choices(letters, k=rng.randint(1, 6))).encode() for _ in range(20000)}
+    words |= {"".join(rng.choices("abcXYZ", k=rng.randint(1, 9))).encode() + rng.choice([b"", b"'", b"'s", b".", b"7", b"\x1c"]) for _ in range(5000)}
+    known = kind(P.path("word_bpe_49k.json")).known(words)
+    ids = {w: known[w] if kind is id_store.LibraryWords else known[w][0] for w in words}
+    assert ids == {w: np.array(tok.encode(w.decode(), add_special_tokens=False).ids, "<u4").tobytes() for w in words}
+
+
 def test_media(docs):
     got = by_id(media.sniff(media.store_texts(docs)))
     for g, t in zip(got.itertuples(), TEXTS):

@@ -18,7 +18,7 @@ from array import array
 
 from pyspark.sql import DataFrame
 
-from .common import id_type, keyed_texts, map_blocks
+from .common import id_type, kept, keyed_texts, map_blocks
 
 
 def byte_letters() -> list[str]:
@@ -145,7 +145,7 @@ def encode_decode(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", te
     more = ", ids binary, decoded string" if with_values else ""
 
     def make():
-        bpe = WordBpe(tokenizer_path)
+        bpe = kept(WordBpe, tokenizer_path)
 
         def step(ids, texts):
             found = [bpe.encode(t) for t in texts]

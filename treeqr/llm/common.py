@@ -72,6 +72,18 @@ def map_blocks(df: DataFrame, make: Callable[[], Callable[[list, list[bytes]], l
     return df.mapInArrow(run, schema)
 
 
+_KEPT: dict = {}
+
+
+def kept(kind: type, path: str):
+    """``kind(path)``, made once per Python worker: its next tasks find the tables loaded and the memo filled. A worker
+    keeps one such object, of bounded size."""
+    if (kind, path) not in _KEPT:
+        _KEPT.clear()
+        _KEPT[kind, path] = kind(path)
+    return _KEPT[kind, path]
+
+
 def to_arrow(schema: str) -> list[tuple[str, pa.DataType]]:
     from pyspark.sql.pandas.types import to_arrow_type
     from pyspark.sql.types import _parse_datatype_string

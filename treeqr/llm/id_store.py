@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .bpe import WordBpe, packed
-from .common import id_type, keyed_texts, map_blocks, shared_dir
+from .common import id_type, kept, keyed_texts, map_blocks, shared_dir
 
 WINDOW = 16
 
@@ -68,6 +68,13 @@ class LibraryWords(WordBpe):
         plain, whole, pieces = {}, [], self.piece_memo
         for w in words.difference(self.memo):
             text = w.decode("utf-8", "replace")
+            # ASCII letters, with one more character or none: the rule's pieces without the rule
+            if w.isalpha():
+                plain[w] = [text.lower()]
+                continue
+            if w[:-1].isalpha() and w.isascii():
+                plain[w] = [text[:-1].lower(), text[-1]]
+                continue
             if not w.isascii():
                 text = unicodedata.normalize("NFC", text)
             low = text.lower()
@@ -165,7 +172,7 @@ def write_ids(df: DataFrame, tokenizer_path: str, end_id: int, path: str | None
     unit, end = f"<u{width}", packed([end_id])
 
     def make():
-        words_of = LibraryWords(tokenizer_path)
+        words_of = kept(LibraryWords, tokenizer_path)
 
         def step(ids, texts):
             split = [t.split() for t in texts]

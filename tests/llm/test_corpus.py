@@ -161,9 +161,10 @@ def test_hamming_links(spark, dense):
     assert [roots.get(v, v) for v in values] == [values[r] for r in linked(len(values), pairs)]
 
 
-@pytest.mark.parametrize("most,n", [(2, 10**3), (2, 10**9), (6, 10**5), (3, 10**7)])
+@pytest.mark.parametrize("most,n", [(2, 0), (6, 0), (2, 10**3), (2, 10**9), (6, 10**5), (3, 10**7)])
 def test_thresholds_cover(most, n):
     parts = simhash.allocate(n, np.full((64, 64), n / 4) + np.eye(64) * n / 4, most)
+    assert sum(len(p.flips()) for p in parts) < 1 << 16
     assert sum(p.within + 1 for p in parts) == most + 1 and sorted(b for p in parts for b in p.bits) == list(range(64))
 
 

@@ -145,8 +145,7 @@ def differing(p: np.ndarray, most: int) -> np.ndarray:
 
 def allocate(n: int, both: np.ndarray, most: int, probe_cost: float = 4.0) -> list[Part]:
     """The partitions and thresholds of least estimated work: a probe costs ``probe_cost``, a candidate one."""
-    if not n:
-        return [Part(tuple(range(64)), most)]
+    n = max(n, 1)  # of no fingerprints at all, probes still cost
     p, best = np.diag(both) / n, (np.inf, [])
     for m in range(1, most + 3):
         groups = correlated_groups(n, both, m)

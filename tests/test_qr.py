@@ -79,6 +79,19 @@ def test_least_squares(spark):
         lstsq(df.withColumn("c1", F.col("c0")), ["c0", "c1"], ["y"])
 
 
+def test_dependence_is_judged_by_the_columns_scale(spark):
+    df = uniform_matrix(spark, 20000, 3, 8, partitions=8).select(*(F.get("x", F.lit(i)).alias(f"c{i}") for i in range(3)))
+    df = df.withColumns({"y": F.col("c0") + F.col("c1"), "k": F.lit(1)})
+    tiny = df.withColumn("c1", F.col("c1") * 1e-20)
+    coef = {r["term"]: r["coef"] for r in lstsq(tiny, ["c0", "c1"], ["y"])[0].collect()}
+    assert np.allclose([coef["c0"], coef["c1"] * 1e-20], 1)
+    assert np.allclose(np.array(lstsq_by(tiny, ["k"], ["c0", "c1"], "y").first()["coef"]) * [1, 1e-20], 1)
+    for same in ("c0 + c1", "1e6 * c0 + c1"):
+        with pytest.raises(ValueError):
+            lstsq(df.withColumn("c2", F.expr(same)), ["c0", "c1", "c2"], ["y"])
+        assert lstsq_by(df.withColumn("c2", F.expr(same)), ["k"], ["c0", "c1", "c2"], "y").first()["coef"][2] is None
+
+
 def test_tiles(spark):
     rows = with_row_index(uniform_matrix(spark, 23, 7, 1, partitions=4), ["row_id"])
     back = from_tiles(to_tiles(rows, 4, 7, 23), 4)

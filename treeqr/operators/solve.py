@@ -10,6 +10,13 @@ from ..functions.kernels import solve_upper
 from .tree import tree_r, tree_r_by
 
 
+def dependent_below(n: int) -> float:
+    """Share of a column's length under which what the columns before it leave of it counts as rounding. That rounding
+    grows with the number of folds and merges a row goes through (measured: 1 to 9 times ``n`` eps at 300 to 400,000 rows),
+    hence the margin of a thousand."""
+    return 1000 * n * float(np.finfo(float).eps)
+
+
 def lstsq(df: DataFrame, cols: list[str], rhs: list[str], ridge: float = 0.0, domains: int | str = "splits", arity: int = 16) -> tuple[DataFrame, DataFrame]:
     """``(term, rhs, coef)`` and ``(rhs, residual_norm, r_cond)`` in one scan: right-hand sides are the last columns of the
     factored block, so the top of their part of R is Q'b and what lies below is the residual. ``ridge`` adds rows
@@ -20,8 +27,7 @@ def lstsq(df: DataFrame, cols: list[str], rhs: list[str], ridge: float = 0.0, do
         extra = np.hstack([np.sqrt(ridge) * np.eye(n), np.zeros((n, q))])
         full = np.linalg.qr(np.vstack([full, extra]), mode="r")
     r, c = full[:n, :n], full[:n, n:]
-    diag = np.abs(np.diag(r))
-    if diag.min() <= np.finfo(float).eps * max(1.0, diag.max()) * n:
+    if (np.abs(np.diag(r)) <= dependent_below(n) * np.linalg.norm(r, axis=0)).any():
         raise ValueError("the columns are linearly dependent; drop some or give a ridge")
     x = solve_upper(r, c)
     spark = df.sparkSession
@@ -58,7 +64,8 @@ def lstsq_by(df: DataFrame, keys: list[str], cols: list[str], rhs: str) -> DataF
         top = at(i, n)
         for j in range(i + 1, n):
             top = top - at(i, j) * x[j]
-        x[i] = top / F.when(F.abs(at(i, i)) > 1e-10, at(i, i))
+        length = F.sqrt(sum((at(k, i) * at(k, i) for k in range(i + 1)), F.lit(0.0)))
+        x[i] = top / F.when(F.abs(at(i, i)) > dependent_below(n) * length, at(i, i))
     return r.select(*keys, "n", F.array(*(x[i] for i in range(n))).alias("coef"))
 
 

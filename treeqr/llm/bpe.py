@@ -52,28 +52,34 @@ class WordBpe:
         self.special = regex.compile("|".join(regex.escape(x) for x in self.added) or r"(?!)")
         self.inner = [self.ids[x] for x in byte_letters()]
         self.last = {self.ids[x]: self.ids[x + self.end] for x in byte_letters()}
+        # ranks of the pairs of letters inside a word, by their bytes
+        self.first = [[self.ranks.get(a << 32 | b, self.missing) for b in self.inner] for a in self.inner]
         self.memo: dict[bytes, tuple[bytes, bytes]] = {}
-        self.piece_memo: dict[str, list[int]] = {}
+        self.piece_memo: dict[str, tuple[bytes, bytes]] = {}
         self.held, self.memo_bytes = 0, memo_bytes
 
-    def piece(self, piece: str) -> list[int]:
-        """Ids of one pre-token; words that differ in case or marks around them share it."""
-        if (ids := self.piece_memo.get(piece)) is None:
-            ids = self.piece_memo[piece] = self.merged(piece)
-            self.held += 250 + 8 * len(ids) + 4 * len(piece)
-        return ids
+    def piece(self, piece: str) -> tuple[bytes, bytes]:
+        """Ids (little-endian unsigned 32-bit) and decoded text of one pre-token; words that differ in case or marks around
+        them share it."""
+        if (found := self.piece_memo.get(piece)) is None:
+            ids = self.merged(piece)
+            found = self.piece_memo[piece] = packed(ids), self.decode(ids).encode()
+            self.held += 300 + 8 * len(ids) + 2 * len(piece)
+        return found
 
     def merged(self, piece: str) -> list[int]:
         """A queue entry is one integer, rank above place. A rank names its pair, so an entry is stale when the
         pair that now stands at its place has another rank."""
-        ids = [self.inner[b] for b in piece.encode("utf-8")]
+        letters = piece.encode("utf-8")
+        ids = [self.inner[b] for b in letters]
         ids[-1] = self.last[ids[-1]]
         if (n := len(ids)) == 1:
             return ids
-        ranks, made, missing = self.ranks, self.made, self.missing
+        ranks, made, missing, first = self.ranks, self.made, self.missing, self.first
         after = [*range(1, n), -1]
         before = [*range(-1, n - 1)]
-        now = [ranks.get(a << 32 | b, missing) for a, b in zip(ids, ids[1:])]  # rank of the pair that starts here
+        now = [first[a][b] for a, b in zip(letters, letters[1:])]  # rank of the pair that starts here
+        now[-1] = ranks.get(ids[-2] << 32 | ids[-1], missing)
         now.append(missing)
         queue = [r << 32 | i for i, r in enumerate(now) if r < missing]
         heapq.heapify(queue)
@@ -99,18 +105,18 @@ class WordBpe:
                     heapq.heappush(queue, r << 32 | left)
         return [x for x in ids if x >= 0]
 
-    def plain(self, text: str) -> list[int]:
-        """Ids of text without added tokens. Lower-casing goes letter by letter, without the context rules of a whole string."""
+    def plain(self, text: str) -> list[tuple[bytes, bytes]]:
+        """Pieces of text without added tokens. Lower-casing goes letter by letter, without the context rules of a whole string."""
         text = self.blanks.sub(" ", unicodedata.normalize("NFC", text))
         text = text.lower() if text.isascii() else "".join([c.lower() for c in text])
-        return [i for m in self.pieces.findall(text) for i in self.piece(m)]
+        return [self.piece(m) for m in self.pieces.findall(text)]
 
-    def encode_word(self, word: str) -> list[int]:
-        out, at = [], 0
+    def encode_word(self, word: str) -> tuple[bytes, bytes]:
+        found, at = [], 0
         for m in self.special.finditer(word):
-            out += [*self.plain(word[at : m.start()]), self.added[m[0]]]
+            found += [*self.plain(word[at : m.start()]), (packed([self.added[m[0]]]), m[0].encode())]
             at = m.end()
-        return out + self.plain(word[at:])
+        return joined(found + self.plain(word[at:]))
 
     def decode(self, ids) -> str:
         return " ".join([self.names[i] for i in ids])
@@ -120,16 +126,25 @@ class WordBpe:
         if self.held > self.memo_bytes:
             self.memo, self.piece_memo, self.held = {}, {}, 0
         for w in words.difference(self.memo):
-            ids = self.encode_word(w.decode("utf-8", "replace"))
-            self.memo[w] = packed(ids), self.decode(ids).encode()
-            self.held += 200 + 8 * len(ids) + len(w)
+            # ASCII letters, with one more character or none: the rule's pieces without the rule
+            if w.isalpha():
+                self.memo[w] = self.piece(w.decode().lower())
+            elif w[:-1].isalpha() and w.isascii():
+                self.memo[w] = joined([self.piece(w[:-1].decode().lower()), self.piece(w[-1:].decode())])
+            else:
+                self.memo[w] = self.encode_word(w.decode("utf-8", "replace"))
+            self.held += 250 + 2 * len(self.memo[w][0]) + len(w)
         return self.memo
 
     def encode(self, text: bytes) -> tuple[bytes, bytes]:
         words = text.split()
         known = self.known(set(words))
-        found = [known[w] for w in words]
-        return b"".join([x[0] for x in found]), b" ".join([x[1] for x in found if x[1]])
+        return joined([known[w] for w in words])
+
+
+def joined(found: list[tuple[bytes, bytes]]) -> tuple[bytes, bytes]:
+    """Ids and decoded text of neighbours; what has no ids (a word of marks that the rule drops) adds no blank."""
+    return b"".join([x[0] for x in found]), b" ".join([x[1] for x in found if x[1]])
 
 
 def packed(ids: list[int]) -> bytes:

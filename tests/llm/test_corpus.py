@@ -177,6 +177,31 @@ def test_similar_documents(spark, docs):
     assert names.count(0) >= 0.95 * 110  # a fingerprint may lie further off than the threshold
 
 
+def alike_groups(texts, similarity=0.8):
+    """Smallest index per text, by comparing all five-word shingle sets; as the operator gives it, without the smallest."""
+    sets = [set(simhash.shingles(t.encode(), 5)) for t in texts]
+    pairs = [(i, j) for i in range(len(sets)) for j in range(i) if len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j])]
+    return {i: r for i, r in enumerate(linked(len(texts), pairs)) if i != r}
+
+
+def test_similar_documents_of_changed_blocks(spark):
+    """Copies with a block appended, cut or replaced, which moves many fingerprint bits."""
+    rng = random.Random(11)
+
+    def words(n):
+        return [f"w{int(rng.paretovariate(0.7)) % 5000}" for _ in range(n)]
+
+    texts = []
+    for n in (60, 120, 300) * 12:
+        w, k = words(n), int(n * rng.choice((0.1, 0.15, 0.18)))
+        texts += [w, w + words(k), w[: n - k], words(k // 2) + w[k // 2 :]]
+    texts = [" ".join(t) for t in texts]
+    want = alike_groups(texts)
+    assert len(want) > 90
+    got = simhash.similar_documents(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"))
+    assert dict(map(tuple, got.collect())) == want
+
+
 def test_sketch_loses_no_similar_pair(spark):
     """Sets around the threshold: every pair 0.8 alike passes sizes and sketches; most pairs far below do not."""
     rng = np.random.default_rng(5)

@@ -16,6 +16,7 @@ ignored; an empty table gives an empty result.
 
 from __future__ import annotations
 
+import hashlib
 from dataclasses import dataclass
 from itertools import combinations
 from math import comb
@@ -216,10 +217,10 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
     ``words``-word shingles that are ``similarity`` alike (Jaccard) or more.
 
     Candidates are within ``most`` bits of each other in a fingerprint of single words, each weighing the root of its
-    count: a change that keeps four fifths of the five-word shingles touches about one word in fifty, which moves few
-    of those bits. A candidate's sizes and parity sketches must also allow the similarity, which loses nothing: sets
-    with ``c`` of their elements not shared differ in at most ``c`` bits of the sketch. Every candidate is then verified
-    on its whole set of shingles.
+    count, which finds scattered changes; a block added, cut or replaced moves more bits, so pairs that share a shingle
+    of their rarest (``prefix_pairs``) are candidates too, and these are all that can be alike. A candidate's sizes and
+    parity sketches must also allow the similarity, which loses nothing: sets with ``c`` of their elements not shared
+    differ in at most ``c`` bits of the sketch. Every candidate is then verified on its whole set of shingles.
 
     Where over ``crowd`` fingerprints share a partition's value and a length class, they are first verified against one of
     them, the nearest to their bitwise majority, and those it is similar to leave the search (it stands for them); so
@@ -228,13 +229,11 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
     docs = keyed_texts(df, id_col, text_col).where("doc_id is not null")
 
     def make():
-        import hashlib
-
         def step(ids, texts):
             node, fp, size, sketch = [], [], [], []
             for t in texts:
                 split = t.lower().split()
-                node.append(int.from_bytes(hashlib.sha256(b" ".join(split)).digest()[:8], "little", signed=True))
+                node.append(node_of(split))
                 fp.append(signed(fingerprint(hashed(split), True)))
                 held = np.unique(hashed(shingles(t, words)))
                 size.append(len(held))
@@ -252,12 +251,17 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
         links = found if links is None else links.union(found)
         left = written(left.join(found.select(F.col("b").alias("node")).distinct(), "node", "left_anti"), "left")
     links = links.union(verified(docs, nodes, near_pairs(left, most, similarity), words, similarity))
+    links = links.union(verified(docs, nodes, prefix_pairs(docs, nodes, words, similarity, crowd), words, similarity))
     roots = components(links)
     placed = seen.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root"))
     names = placed.groupBy("root").agg(F.min("doc_id").alias("component_id"))
     return placed.join(names, "root").where("doc_id <> component_id").select("doc_id", "component_id")
 
 
+def node_of(split: list[bytes]) -> int:
+    return int.from_bytes(hashlib.sha256(b" ".join(split)).digest()[:8], "little", signed=True)
+
+
 def parities(held: np.ndarray) -> list[int]:
     """A bit for each of ``64 * SKETCH`` residues of the hashes: whether an odd number of them falls there."""
     odd = np.bincount((held % np.uint64(64 * SKETCH)).astype(np.int64), minlength=64 * SKETCH) & 1
@@ -318,6 +322,90 @@ def near_pairs(nodes: DataFrame, most: int, similarity: float) -> DataFrame:
     return probe.join(index, ["part", "key", "long"]).where(near).select(F.col("node").alias("a"), "b").distinct()
 
 
+def frequent_shingles(docs: DataFrame, n: int, words: int, sample: int = 8000, most: int = 200_000) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes (sorted) and counts of shingles that several of about ``sample`` texts hold. They only order the shingles
+    of ``prefix_pairs``: any order gives the same pairs in the end."""
+    some = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int(min(1.0, sample / max(n, 1)) * (1 << 20)))
+
+    def make():
+        return lambda ids, texts: [[np.unique(hashed(shingles(t, words))).view(np.int64) for t in texts]]
+
+    held = map_blocks(some, make, "held array<bigint>").select(F.explode("held").alias("h"))
+    found = held.groupBy("h").count().where("count > 1").orderBy(F.desc("count"), "h").limit(most).toPandas()
+    h, count = found["h"].to_numpy(np.int64).view(np.uint64), found["count"].to_numpy(np.int64)
+    order = np.argsort(h)
+    return h[order], count[order]
+
+
+def prefix(held: np.ndarray, frequent: np.ndarray, counts: np.ndarray, similarity: float) -> np.ndarray:
+    """The rarest of a set's hashes, so many that a set which is ``similarity`` alike can't miss all of them: it shares
+    ``similarity`` of this one at least, and both sets are put in one order (count in the sample, then hash)."""
+    many = len(held) - int(np.ceil(similarity * len(held) - 1e-9)) + 1 if len(held) else 0
+    rank = np.zeros(len(held), np.int64)
+    if len(frequent):
+        at = np.minimum(np.searchsorted(frequent, held), len(frequent) - 1)
+        rank = np.where(frequent[at] == held, counts[at], 0)
+    return held[np.lexsort((held, rank))[:many]]
+
+
+def prefix_pairs(docs: DataFrame, nodes: DataFrame, words: int, similarity: float, crowd: int) -> DataFrame:
+    """``a, b``: all pairs that share a hash of their prefixes and whose sizes and sketches allow the similarity, so every
+    pair that is ``similarity`` alike. Hashes travel packed, a row per block of texts and bucket of hashes. Up to
+    ``crowd`` members of a hash are paired up where the bucket is; larger places are paired by a join."""
+    n, total = nodes.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0))).first()
+    frequent, counts = frequent_shingles(docs, n, words)
+    buckets = max(32, int((1 - similarity) * total + n) >> 20)
+    entry = np.dtype([("key", "<u4"), ("node", "<i8")])
+
+    def make():
+        def step(ids, texts):
+            found, done = [], set()
+            for t in texts:
+                node = node_of(t.lower().split())
+                if node in done:
+                    continue
+                done.add(node)
+                h = prefix(np.unique(hashed(shingles(t, words))), frequent, counts, similarity)
+                found.append((h, np.full(len(h), node, np.int64)))
+            h, node = (np.concatenate(x) for x in zip(*found))
+            bucket = (h % np.uint64(buckets)).astype(np.int64)
+            order = np.argsort(bucket, kind="stable")
+            packed = np.empty(len(h), entry)
+            packed["key"], packed["node"] = (h[order] // np.uint64(buckets)) & np.uint64(0xFFFFFFFF), node[order]
+            held, start = np.unique(bucket[order], return_index=True)
+            return [held, [x.tobytes() for x in np.split(packed, start[1:])] if len(h) else []]
+
+        return step
+
+    def meet(key, group):
+        packed = np.unique(np.concatenate([np.frombuffer(x, entry) for x in group.column("packed").to_pylist()]))
+        at, node = packed["key"], packed["node"]
+        start = np.flatnonzero(np.r_[True, at[1:] != at[:-1]])
+        size = np.repeat(np.diff(np.r_[start, len(at)]), np.diff(np.r_[start, len(at)]))
+        full = size > crowd
+        place, member = at[full].astype(np.int64) * buckets + key[0].as_py(), node[full]
+        at, node = at[(size > 1) & ~full], node[(size > 1) & ~full]
+        pairs = [np.empty((0, 2), np.int64)]
+        for k in range(1, crowd):
+            same = np.flatnonzero(at[k:] == at[:-k])
+            if not len(same):
+                break
+            pairs.append(np.stack([node[same], node[same + k]], 1))  # nodes of a key are sorted
+        pairs = np.unique(np.concatenate(pairs), axis=0)
+        return pa.table({"a": np.r_[pairs[:, 0], place], "b": np.r_[pairs[:, 1], member], "full": np.r_[np.zeros(len(pairs), bool), np.ones(len(place), bool)]})
+
+    rows = map_blocks(docs, make, "bucket bigint, packed binary", 8 << 20)
+    met = written(rows.groupBy("bucket").applyInArrow(meet, "a bigint, b bigint, full boolean"), "met")
+    facts = nodes.select("node", sketch().alias("held"))
+    one, other = (facts.select(F.col("node").alias(c), F.col("held").alias(f"held_{c}")) for c in "ab")
+    alike = (F.col("a") < F.col("b")) & may_be_alike(F.col("held_a"), F.col("held_b"), similarity)
+    pairs = met.where("not full").select("a", "b").distinct().join(one, "a").join(other, "b").where(alike)
+    places = met.where("full").select(F.col("a").alias("place"), F.col("b").alias("node"))
+    left = places.withColumnRenamed("node", "a").join(one, "a")
+    right = places.withColumnRenamed("node", "b").join(other, "b")
+    return pairs.select("a", "b").union(left.join(right, "place").where(alike).select("a", "b")).distinct()
+
+
 def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float) -> DataFrame:
     """The pairs whose sets of shingles are alike enough; sets are made for texts in a pair only."""
     pairs = written(pairs, "pairs")

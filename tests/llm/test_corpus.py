@@ -202,6 +202,22 @@ def test_similar_documents_of_changed_blocks(spark):
     assert dict(map(tuple, got.collect())) == want
 
 
+def test_similar_documents_of_chains_in_a_crowd(spark):
+    """Groups of over ``crowd`` texts in which each is alike to its neighbours only."""
+    texts = []
+    for g in range(3):
+        w = [f"g{g}x{i}" for i in range(200)]
+        for k in range(30):
+            w[k * 6] = f"g{g}new{k}"
+            texts.append(" ".join(w))
+    random.Random(2).shuffle(texts)
+    want = alike_groups(texts)
+    assert len(want) == 87
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = simhash.similar_documents(df, crowd=4, most=24, passes=3)
+    assert dict(map(tuple, got.collect())) == want
+
+
 def test_sketch_loses_no_similar_pair(spark):
     """Sets around the threshold: every pair 0.8 alike passes sizes and sketches; most pairs far below do not."""
     rng = np.random.default_rng(5)

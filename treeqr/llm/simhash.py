@@ -223,10 +223,17 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
     differ in at most ``c`` bits of the sketch. Every candidate is then verified on its whole set of shingles.
 
     Where over ``crowd`` fingerprints share a partition's value and a length class, they are first verified against one of
-    them, the nearest to their bitwise majority, and those it is similar to leave the search (it stands for them); so
-    a group of thousands costs as many verifications as it has members. Ids should be unique; rows that repeat an id
-    share its fate, and a null id is never linked."""
-    docs = keyed_texts(df, id_col, text_col).where("doc_id is not null")
+    them, the nearest to their bitwise majority, and those it is similar to leave the search by fingerprints; so a group
+    of thousands costs about as many verifications as it has members. They stay in the search by shingles, which passes
+    over pairs that the links so far have put into one component: those add nothing. Ids should be unique; rows that
+    repeat an id share its fate, and a null id is never linked."""
+    placed = similar_roots(keyed_texts(df, id_col, text_col).where("doc_id is not null"), words, similarity, most, crowd, passes)
+    names = placed.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    return placed.join(names, "root").where("doc_id <> component_id").select("doc_id", "component_id")
+
+
+def similar_roots(docs: DataFrame, words: int, similarity: float, most: int, crowd: int, passes: int) -> DataFrame:
+    """``doc_id, root`` per row of ``keyed_texts``: rows of one component have one root."""
 
     def make():
         def step(ids, texts):
@@ -251,11 +258,10 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
         links = found if links is None else links.union(found)
         left = written(left.join(found.select(F.col("b").alias("node")).distinct(), "node", "left_anti"), "left")
     links = links.union(verified(docs, nodes, near_pairs(left, most, similarity), words, similarity))
+    nodes = written(nodes.join(components(links), "node", "left").withColumn("root", F.coalesce("root", "node")), "rooted")
     links = links.union(verified(docs, nodes, prefix_pairs(docs, nodes, words, similarity, crowd), words, similarity))
     roots = components(links)
-    placed = seen.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root"))
-    names = placed.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    return placed.join(names, "root").where("doc_id <> component_id").select("doc_id", "component_id")
+    return seen.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root"))
 
 
 def node_of(split: list[bytes]) -> int:
@@ -349,9 +355,10 @@ def prefix(held: np.ndarray, frequent: np.ndarray, counts: np.ndarray, similarit
 
 
 def prefix_pairs(docs: DataFrame, nodes: DataFrame, words: int, similarity: float, crowd: int) -> DataFrame:
-    """``a, b``: all pairs that share a hash of their prefixes and whose sizes and sketches allow the similarity, so every
-    pair that is ``similarity`` alike. Hashes travel packed, a row per block of texts and bucket of hashes. Up to
-    ``crowd`` members of a hash are paired up where the bucket is; larger places are paired by a join."""
+    """``a, b``: all pairs of different ``root`` that share a hash of their prefixes and whose sizes and sketches allow the
+    similarity, so every such pair that is ``similarity`` alike. Hashes travel packed, a row per block of texts and bucket of hashes. Up to
+    ``crowd`` members of a hash are paired up where the bucket is; larger places are paired by a join, if they hold more
+    than one root."""
     n, total = nodes.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0))).first()
     frequent, counts = frequent_shingles(docs, n, words)
     buckets = max(32, int((1 - similarity) * total + n) >> 20)
@@ -396,13 +403,13 @@ def prefix_pairs(docs: DataFrame, nodes: DataFrame, words: int, similarity: floa
 
     rows = map_blocks(docs, make, "bucket bigint, packed binary", 8 << 20)
     met = written(rows.groupBy("bucket").applyInArrow(meet, "a bigint, b bigint, full boolean"), "met")
-    facts = nodes.select("node", sketch().alias("held"))
-    one, other = (facts.select(F.col("node").alias(c), F.col("held").alias(f"held_{c}")) for c in "ab")
-    alike = (F.col("a") < F.col("b")) & may_be_alike(F.col("held_a"), F.col("held_b"), similarity)
+    one, other = (nodes.select(F.col("node").alias(c), F.col("root").alias(f"root_{c}"), sketch().alias(f"held_{c}")) for c in "ab")
+    alike = (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b")) & may_be_alike(F.col("held_a"), F.col("held_b"), similarity)
     pairs = met.where("not full").select("a", "b").distinct().join(one, "a").join(other, "b").where(alike)
-    places = met.where("full").select(F.col("a").alias("place"), F.col("b").alias("node"))
-    left = places.withColumnRenamed("node", "a").join(one, "a")
-    right = places.withColumnRenamed("node", "b").join(other, "b")
+    places = met.where("full").select(F.col("a").alias("place"), "b").join(other, "b")
+    mixed = places.groupBy("place").agg(F.min("root_b").alias("low"), F.max("root_b").alias("high")).where("low < high").select("place")
+    right = written(places.join(mixed, "place", "left_semi"), "places")
+    left = right.select("place", F.col("b").alias("a"), F.col("root_b").alias("root_a"), F.col("held_b").alias("held_a"))
     return pairs.select("a", "b").union(left.join(right, "place").where(alike).select("a", "b")).distinct()
 
 

@@ -3,7 +3,8 @@
 Every stage but the last takes and returns rows of ``documents``:
 
 1. quality: the classifier, trained on the labelled documents, scores every text; rejected documents go.
-2. near_duplicates: one document of each group of similar documents stays, the one of smallest id.
+2. near_duplicates: one document of each group of similar documents stays, the one of smallest id
+   (null ids last; of rows that repeat an id, one).
 3. repeats: words in passages that stand elsewhere too go; a text that loses none stays as it is.
 4. mixture: sources are brought to their target weights; a document taken twice stands there twice, in training order.
 5. encoding: ids of every document, checked by decoding digests.
@@ -17,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treeqr.llm import bpe, mixing, quality, queries, simhash, substrings
-from treeqr.llm.common import table, written
+from treeqr.llm.common import ROW, table, with_row, written
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -26,8 +27,8 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    gone = simhash.similar_documents(docs).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    rows = with_row(docs)
+    return rows.join(simhash.repeated_rows(rows, ROW), ROW, "left_anti").select(*docs.columns)
 
 
 def repeat_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -305,6 +305,22 @@ def test_repeated_rows_and_null_ids(spark):
     assert len(got) == 3 and got.verified.all() and len(set(got.start)) == 3
 
 
+def test_stages_with_repeated_and_null_ids(spark, tmp_path):
+    """Rows of one id are rows of their own: each is taken as often as planned, and copies are reduced to one."""
+    import corpus_pipeline as pipeline
+
+    rows = [(7, f"{PASSAGE} t{i}", "s") for i in range(6)] + [(None, sentence(50), "s") for _ in range(6)] + [(i, sentence(40), "t") for i in range(20, 30)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    df.write.parquet(f"{tmp_path}/docs")
+    for docs in (df, spark.read.parquet(f"{tmp_path}/docs")):
+        taken = mixing.plan_mix(docs).agg({"copies": "sum"}).first()[0]
+        got = [r["text"] for r in mixing.mixed(docs).collect()]
+        assert len(got) == taken and max(Counter(got).values()) <= 2
+    copies = [(None, PASSAGE, "s"), (None, PASSAGE, "s"), (3, PASSAGE, "s"), (3, PASSAGE, "s"), (3, sentence(40), "s"), (None, COPY[0], "s"), (None, COPY[0], "s")]
+    kept = pipeline.near_duplicate_stage(spark, spark.createDataFrame(copies, df.schema), "").collect()
+    assert sorted(map(tuple, kept), key=str) == sorted([copies[2], copies[4], copies[5]], key=str)
+
+
 def test_pipeline(spark):
     pipeline = pytest.importorskip("corpus_pipeline")
     d = "/root/testdata/sf0.001"

@@ -8,6 +8,7 @@ import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -35,6 +36,21 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: A column that is different in every row; no given table has one of this name.
+ROW = "_row_of_table"
+
+
+def with_row(df: DataFrame) -> DataFrame:
+    """``df`` with the column ``ROW``: file and place where it is just a table read from Parquet, else a number given as
+    it is written to the shared folder. Either way each reading gives the same."""
+    if df._jdf.queryExecution().analyzed().getClass().getSimpleName() == "LogicalRelation":
+        try:
+            return df.select("*", F.concat_ws(":", F.md5("_metadata.file_path"), F.col("_metadata.row_index").cast("string")).alias(ROW))
+        except AnalysisException:  # not Parquet
+            pass
+    return written(df.withColumn(ROW, F.monotonically_increasing_id()), "rows")
+
+
 def keyed_texts(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id`` and ``text`` as UTF-8 bytes (null: empty); other columns, whatever their names, are left behind."""
     return df.select(df[id_col].alias("doc_id"), F.coalesce(df[text_col].cast("binary"), F.lit(b"")).alias("text"))

@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import ROW, with_row, written
 
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -49,15 +49,20 @@ def targets_sql(sizes: str, weights, schedules, share: float, cap: float) -> str
     from levels cross join first_free"""
 
 
-def sized(df: DataFrame, id_col: str, text_col: str, source_col: str) -> DataFrame:
-    docs = df.select(df[id_col].alias("doc_id"), df[source_col].alias("source"), F.coalesce(F.regexp_count(df[text_col], F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"))
+def sized(df: DataFrame, id_col: str, text_col: str, source_col: str, carry: tuple[str, ...] = ()) -> DataFrame:
+    docs = df.select(*carry, df[id_col].alias("doc_id"), df[source_col].alias("source"), F.coalesce(F.regexp_count(df[text_col], F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"))
     return docs.withColumns({"none": F.col("source").isNull(), "name": F.coalesce("source", F.lit("")), "h": F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")))})
 
 
 def plan_mix(df: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = 1.5, cap: float = 2.0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", digits: int = 3) -> DataFrame:
     """``doc_id, size, source_size, target, taken, copies, position``: per row what the mix takes of it, and the
     training position (0 to 1) of its first copy, null where none is taken."""
-    docs = written(sized(df, id_col, text_col, source_col), "sized").withColumn("slot", F.substring("h", 1, digits))
+    return planned(df, weights, schedules, share, cap, id_col, text_col, source_col, digits)
+
+
+def planned(df: DataFrame, weights, schedules, share: float, cap: float, id_col: str, text_col: str, source_col: str, digits: int = 3, carry: tuple[str, ...] = ()) -> DataFrame:
+    """``plan_mix`` with the columns ``carry`` of ``df`` before its own."""
+    docs = written(sized(df, id_col, text_col, source_col, carry), "sized").withColumn("slot", F.substring("h", 1, digits))
     spark = df.sparkSession
     slots = docs.groupBy("none", "name", "slot").agg(F.sum("size").alias("n"))
     sizes = slots.groupBy("none", "name").agg(F.sum("n").alias("source_size"))
@@ -71,7 +76,7 @@ def plan_mix(df: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float =
     placed = docs.withColumn("inside", inside).join(bases, ["none", "name", "slot"]).withColumn("at", F.col("base") + F.col("inside"))
     passes = range(int(-(-cap // 1)))
     copies = sum((F.when(2 * (F.lit(k) * F.col("source_size") + F.col("at")) + F.col("size") <= 2 * F.col("target"), 1).otherwise(0) for k in passes), F.lit(0))
-    return placed.withColumn("copies", copies).select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"), "copies", F.when(F.col("copies") > 0, position(F.lit(0))).alias("position"))
+    return placed.withColumn("copies", copies).select(*carry, "doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"), "copies", F.when(F.col("copies") > 0, position(F.lit(0))).alias("position"))
 
 
 def position(k):
@@ -86,14 +91,15 @@ def position(k):
 
 def mixed(df: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = 1.5, cap: float = 2.0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
     """The documents that the mix takes, a row per copy, range-sorted by training position. Copies of one document in
-    later passes are placed by the same schedule. Ids are expected to be unique here."""
-    plan = plan_mix(df, weights, schedules, share, cap, id_col, text_col, source_col)
+    later passes are placed by the same schedule. Rows meet their plan by a column that is different in every row, so ids may repeat or be null."""
+    rows = with_row(df)
+    plan = planned(rows, weights, schedules, share, cap, id_col, text_col, source_col, carry=(ROW,))
     # the second copy stands one pass further on: the share of the demand that one pass is comes on top
-    taken = plan.where("copies > 0").select(F.col("doc_id").alias("mix_id"), "position", "source_size", "target", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("pass"))
-    taken = taken.select("mix_id", F.least(F.lit(1.0), F.col("position") + F.col("pass") * F.col("source_size") / F.greatest("target", F.lit(1.0))).alias("mix_position"))
-    out = df.join(taken, df[id_col].eqNullSafe(taken.mix_id))
+    taken = plan.where("copies > 0").select(ROW, F.col("doc_id").alias("mix_id"), "position", "source_size", "target", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("pass"))
+    taken = taken.select(ROW, "mix_id", F.least(F.lit(1.0), F.col("position") + F.col("pass") * F.col("source_size") / F.greatest("target", F.lit(1.0))).alias("mix_position"))
+    out = rows.join(taken, ROW)
     parts = max(1, df.rdd.getNumPartitions())
-    return out.repartitionByRange(parts, "mix_position", "mix_id").sortWithinPartitions("mix_position", "mix_id").select(*(df[c] for c in df.columns))
+    return out.repartitionByRange(parts, "mix_position", "mix_id").sortWithinPartitions("mix_position", "mix_id").select(*df.columns)
 
 
 SQL = f"""

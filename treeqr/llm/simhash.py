@@ -232,6 +232,16 @@ def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, mo
     return placed.join(names, "root").where("doc_id <> component_id").select("doc_id", "component_id")
 
 
+def repeated_rows(df: DataFrame, row_col: str, words: int = 5, similarity: float = 0.8, most: int = 6, crowd: int = 48, passes: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``row_col`` (different in every row) of all rows but one of each component: the one of smallest id stays, null ids
+    come last, and of rows with one id the smallest ``row_col`` stays."""
+    placed = similar_roots(keyed_texts(df, row_col, text_col), words, similarity, most, crowd, passes)
+    order = df.select(df[row_col].alias("doc_id"), F.struct(df[id_col].isNull().alias("none"), df[id_col].alias("id"), df[row_col].alias("row")).alias("at"))
+    placed = placed.join(order, "doc_id")
+    kept = placed.groupBy("root").agg(F.min("at").alias("kept"))
+    return placed.join(kept, "root").where("doc_id <> kept.row").select(F.col("doc_id").alias(row_col))
+
+
 def similar_roots(docs: DataFrame, words: int, similarity: float, most: int, crowd: int, passes: int) -> DataFrame:
     """``doc_id, root`` per row of ``keyed_texts``: rows of one component have one root."""
 

@@ -264,6 +264,21 @@ def test_licenses(docs):
     assert got.score.between(0, 1).all() and (got.labels.drop([10, 11]) == "").all() and (got.score.drop([10, 11]) == 0).all()
 
 
+def test_licenses_of_many_notices(spark):
+    """Every template is found, whatever else the text holds and however common its words are."""
+    every = [t.text for t in licenses.TEMPLATES]
+    labels = sorted({t.label for t in licenses.TEMPLATES})
+    texts = [" filler words ".join(every)] * 3 + every + ["plain text"] * 40
+    for rows in (texts, texts[:3], [*every]):
+        df = spark.createDataFrame(list(enumerate(rows)), "doc_id bigint, text string")
+        got = by_id(licenses.scan_licenses(df))
+        for text, found in zip(rows, got.labels):
+            if text in every:
+                assert licenses.TEMPLATES[every.index(text)].label in found.split(",")
+            elif text != "plain text":
+                assert found.split(",") == labels
+
+
 def test_quality(spark, docs):
     texts = [(i, ("good plain words here " if i % 4 else "bad!! $$$ stuff!! ") * 8 + str(i)) for i in range(200)]
     df = spark.createDataFrame([*texts, (900, None), (901, "")], "doc_id bigint, text string")

@@ -1,8 +1,8 @@
 """License scans with a positional index of rare words, all in DataFrame expressions.
 
 The templates below are short notices. Their words form an index (word to places in templates). Document
-frequencies of these words over the whole corpus give IDFs. In each text the index words of highest IDF are looked
-up; every place and posting give a template and an offset, equal ones meet (that is the intersection by relative
+frequencies of these words over the whole corpus give IDFs. The word of highest IDF in each template's mandatory
+phrase is looked up in every text, as no text without it can match; every place and posting give a template and an offset, equal ones meet (that is the intersection by relative
 position), and at each such alignment the template is compared word by word: the share of IDF that agrees is the
 score, and the template's mandatory phrase must stand there in full.
 
@@ -81,19 +81,20 @@ def inverse_frequencies(words: DataFrame, vocabulary: list[str]) -> dict[str, fl
     return {w: math.log((1 + n) / (1 + counts.get(w, 0))) for w in vocabulary}
 
 
-def scan_licenses(df: DataFrame, phrases: dict[str, str] = PHRASES, templates: tuple[Template, ...] = TEMPLATES, rarest: int = 6, least_idf: float = 0.7, least_score: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score`` per row. A text is looked up by
-    its ``rarest`` index words that at most about half of all texts have (``least_idf``)."""
+def scan_licenses(df: DataFrame, phrases: dict[str, str] = PHRASES, templates: tuple[Template, ...] = TEMPLATES, least_score: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score`` per row."""
     docs = words_of(df, id_col, text_col)
     vocabulary = sorted({w for t in templates for w in t.words})
     idf = inverse_frequencies(docs, vocabulary)
-    rare = [w for w in vocabulary if idf[w] >= least_idf]
-    idf_map = "map(" + ", ".join(f"{literal(w)}, {idf[w]!r}D" for w in rare) + ")" if rare else "cast(map() as map<string,double>)"
-    postings = {w: [(t, q) for t, x in enumerate(templates) for q, y in enumerate(x.words) if y == w] for w in rare}
-    post_map = "map(" + ", ".join(f"{literal(w)}, array(" + ", ".join(f"struct({t} as t, {q} as q)" for t, q in p) + ")" for w, p in postings.items()) + ")" if rare else "cast(map() as map<string,array<struct<t:int,q:int>>>)"
+    postings: dict[str, list[tuple[int, int]]] = {}
+    for t, x in enumerate(templates):
+        q = max(range(x.key_at, x.key_at + len(x.key.split())), key=lambda q: idf[x.words[q]])
+        postings.setdefault(x.words[q], []).append((t, q))
+    anchors = sorted(postings)
+    post_map = "map(" + ", ".join(f"{literal(w)}, array(" + ", ".join(f"struct({t} as t, {q} as q)" for t, q in postings[w]) + ")" for w in anchors) + ")"
     facts = "array(" + ", ".join(f"struct({literal(t.label)} as label, {literal(t.words)} as words, {literal([max(idf[w], 0.01) for w in t.words])} as idf, {t.key_at} as key_at, {len(t.key.split())} as key_n)" for t in templates) + ")"
 
-    step = docs.withColumns({"n_words": F.size("words").cast("bigint"), "anchors": F.expr(f"slice(transform(array_sort(transform(array_intersect(words, {literal(rare) if rare else 'cast(array() as array<string>)'}), w -> struct(-element_at({idf_map}, w) as i, w as w))), x -> x.w), 1, {rarest})")})
+    step = docs.withColumns({"n_words": F.size("words").cast("bigint"), "anchors": F.array_intersect("words", F.lit(anchors))})
     starts = [f"if(array_contains(words, {literal(max(p.split(), key=lambda w: idf.get(w, 0)))}), filter(sequence(0, cast(n_words as int) - 1), i -> {' and '.join(f'get(words, i + {k}) <=> {literal(w)}' for k, w in enumerate(p.split()))}), cast(array() as array<int>))" for p in phrases]
     step = step.withColumns({f"base{k}": F.expr(s) for k, s in enumerate(starts)})
     # places of the anchors, then alignments (template, offset), each once

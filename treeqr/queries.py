@@ -1,4 +1,5 @@
-"""Every method, baseline, measure and workload as a query over the given tables, beside its SQL where it has one.
+"""Methods, baselines, measures and workloads as queries over the given tables, beside their SQL where they have one; README
+lists what is left out.
 
 Floating results leave as rounded integers, so that the last bits of a sum, which depend on its order, don't show.
 """

@@ -22,5 +22,10 @@ def test_against_sql(spark, name):
     assert rows(got) == rows(want)
 
 
+@pytest.mark.parametrize("name", ["form_q_gram_all", "apply_q_roundtrip_all"])
+def test_q_of_the_whole_table(spark, name):
+    test_against_sql(spark, name)
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 15

@@ -199,6 +199,23 @@ def _roundtrip(spark, d):
     return b.join(back, "row_idx").select("row_idx", F.round(F.array_max(F.zip_with("x", "y", lambda s, t: F.abs(s - t))) * 1e4).cast("bigint").alias("v"))
 
 
+@query("form_q_gram_all", EYE.format(n=64))
+def _form_q_all(spark, d):
+    """As ``form_q_gram``, with all columns."""
+    res = Q.qr(emb(spark, d), variant="domain", domains=2, tile=16, inner=4)
+    return M.gram_frame(Q.form_q(res)).select("i", "j", digits("g"))
+
+
+@query("apply_q_roundtrip_all", "select vec_id as row_idx, 0::bigint as v from embeddings")
+def _roundtrip_all(spark, d):
+    """Q Q'b - b on all rows and columns; zero to four places."""
+    x = emb(spark, d)
+    res = Q.qr(x, variant="full", domains=2, tile=16, inner=4)
+    b = x.select(F.col("row_id").alias("row_idx"), "x")
+    back = Q.apply_q(res, Q.apply_q(res, b), trans=False).withColumnRenamed("x", "y")
+    return b.join(back, "row_idx").select("row_idx", F.round(F.array_max(F.zip_with("x", "y", lambda s, t: F.abs(s - t))) * 1e4).cast("bigint").alias("v"))
+
+
 @query("orthonormalise_gram", EYE.format(n=64))
 def _ortho(spark, d):
     return M.gram_frame(V.orthonormalise(emb(spark, d))).select("i", "j", digits("g"))

@@ -8,21 +8,25 @@ Each document's ids (library encoding, end id appended) are cut into chunks wher
 * ``manifest``: per recipe part the number of ids and the Merkle root over its documents' roots.
 
 Reading back checks each chunk against its hash, each recipe against its root and each part against the
-manifest. CRC-32 is combined from the stored chunks' own values, so payload moves once, for deduplication,
-with a partial aggregate before the shuffle.
+manifest; a document is not ``verified`` where a chunk is lost or changed, or its part differs from the manifest
+(``store_faults`` lists such parts). CRC-32 is combined from the stored chunks' own values, so payload moves once, for
+deduplication, with a partial aggregate before the shuffle.
 
 Null text is an empty document (the end id alone). Rows with one ``doc_id`` follow each other, in the order of
-their roots. Other columns are ignored. An empty table gives an empty store.
+a digest of their chunks. Other columns are ignored. An empty table gives an empty store.
 """
 
 from __future__ import annotations
 
 import hashlib
+import json
 import unicodedata
 import uuid
 import zlib
+from collections import defaultdict
 from dataclasses import dataclass
 from functools import lru_cache
+from itertools import count
 
 import numpy as np
 import pyarrow as pa
@@ -30,84 +34,199 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .bpe import WordBpe, packed
 from .common import id_type, kept, keyed_texts, map_blocks, shared_dir
 
 WINDOW = 16
 
 
-class LibraryWords(WordBpe):
-    """Ids from the tokenizers library. Words are cut into pre-tokens, which the library encodes many at a time, so that
-    words differing in case or marks share them; words where that might differ go to it whole."""
-
-    def __init__(self, path: str, memo_bytes: int = 240 << 20):
-        super().__init__(path, memo_bytes)
+class Pool:
+    """Runs of ids end to end, a numbered row each."""
+
+    def __init__(self):
+        self.data, self.ends, self.n = np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), 0
+
+    def add(self, ids: np.ndarray, lengths: np.ndarray) -> None:
+        begun = int(self.ends[self.n])
+        while len(self.ends) <= self.n + len(lengths):
+            self.ends = np.concatenate([self.ends, np.zeros_like(self.ends)])
+        while len(self.data) < begun + len(ids):
+            self.data = np.concatenate([self.data, np.zeros_like(self.data)])
+        self.data[begun : begun + len(ids)] = ids
+        self.ends[self.n + 1 : self.n + 1 + len(lengths)] = begun + np.cumsum(lengths)
+        self.n += len(lengths)
+
+    def take(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of these rows, end to end, and how many each row has."""
+        start = self.ends[rows]
+        n = self.ends[rows + 1] - start
+        before = np.cumsum(n) - n
+        return self.data[np.repeat(start - before, n) + np.arange(int(n.sum()))], n
+
+
+BLANK = np.isin(np.arange(256), [9, 10, 11, 12, 13, 32])
+LOW = np.frombuffer(bytes(range(256)).lower(), np.uint8)
+MULTIPLY, STIR = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
+#: The lowest 0 to 8 bytes of a number.
+LOWEST = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
+
+
+def word_spans(letters: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of the words of a text that ends in a blank."""
+    edge = np.flatnonzero(np.diff(BLANK[letters], prepend=True))
+    return edge[::2], edge[1::2]
+
+
+def word_hashes(letters: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64 bits per word, eight letters at a time; longer words go on until none is left."""
+    held = np.append(letters, np.zeros(8, np.uint8))
+    eights = np.lib.stride_tricks.as_strided(held[:8].view("<u8"), (len(held) - 7,), (1,))
+    left = end - start
+    h = left.astype(np.uint64) * STIR
+    live, at = np.arange(len(start)), start
+    while len(live):
+        x = h[live] ^ (eights[at] & LOWEST[np.minimum(left, 8)])
+        x *= MULTIPLY
+        h[live] = (x ^ (x >> np.uint64(32))) * STIR
+        more = left > 8
+        live, at, left = live[more], at[more] + 8, left[more] - 8
+    return h
+
+
+class LibraryWords:
+    """Ids from the tokenizers library. Words between ASCII blanks are independent, so each different one (but for the
+    case of ASCII letters) is encoded once, and its ids stand in a pool under a 64-bit hash of its letters; a memo of two
+    million words mistakes two of them with a chance of one in ten million. New words are lower-cased and cut into
+    pre-tokens all at once, and the library encodes the different ones many at a time; words where that might not be
+    the same go to it whole. ``memo_words`` bounds what is kept."""
+
+    def __init__(self, path: str, memo_words: int = 3 << 20):
+        import regex
         from tokenizers import Tokenizer
 
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
         self.library = Tokenizer.from_file(path)
         self.library.no_truncation()
         self.library.no_padding()
+        rule = next(x["pattern"]["Regex"] for x in spec["pre_tokenizer"]["pretokenizers"] if x["type"] == "Split")
+        self.pieces = regex.compile(rule.replace(r"\s", r"\p{White_Space}") + r"|\n", regex.V1)
+        self.blanks = regex.compile(r"[\p{White_Space}--\n]", regex.V1)
+        names = {i: x for x, i in self.library.get_vocab().items()}
+        self.ends = np.array([names.get(i, "").endswith(spec["model"]["end_of_word_suffix"]) for i in range(max(names) + 1)])
+        self.memo_words = memo_words
+        self.forget()
 
-        self.ends = np.array([self.names.get(i, "").endswith(self.end) for i in range(max(self.names) + 1)])
+    def forget(self) -> None:
+        self.keys, self.rows, self.pool = np.zeros(0, np.uint64), np.zeros(0, np.int32), Pool()
 
-    def batch(self, texts: list[str]) -> list[bytes]:
-        return [packed(e.ids) for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+    def batch(self, texts: list[str]) -> list[list[int]]:
+        return [e.ids for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def batch_pieces(self, pieces: list[str], size: int = 256) -> list[bytes]:
+    def encoded(self, pieces: list[str], size: int = 256) -> Pool:
         """Ids of pre-tokens, many to a text, told apart again by the ids that end a word."""
-        out = []
+        out = Pool()
         runs = [pieces[i : i + size] for i in range(0, len(pieces), size)]
         for run, found in zip(runs, self.batch([" ".join(r) for r in runs])):
-            stop = (np.flatnonzero(self.ends[np.frombuffer(found, "<u4")]) + 1).tolist()
-            out += [found[4 * a : 4 * b] for a, b in zip([0, *stop], stop)] if len(stop) == len(run) else self.batch(run)
+            ids = np.array(found, np.uint32)
+            lengths = np.diff(np.flatnonzero(self.ends[ids]) + 1, prepend=0)
+            if len(lengths) != len(run) or lengths.sum() != len(ids):
+                each = self.batch(run)
+                ids, lengths = np.array(sum(each, []), np.uint32), np.array(list(map(len, each)))
+            out.add(ids, lengths)
         return out
 
-    def known(self, words: set[bytes]) -> dict[bytes, bytes]:
-        if self.held > self.memo_bytes:
-            self.memo, self.piece_memo, self.held = {}, {}, 0
-        plain, whole, pieces = {}, [], self.piece_memo
-        for w in words.difference(self.memo):
-            text = w.decode("utf-8", "replace")
-            # ASCII letters, with one more character or none: the rule's pieces without the rule
-            if w.isalpha():
-                plain[w] = [text.lower()]
-                continue
-            if w[:-1].isalpha() and w.isascii():
-                plain[w] = [text[:-1].lower(), text[-1]]
-                continue
-            if not w.isascii():
-                text = unicodedata.normalize("NFC", text)
-            low = text.lower()
-            # a sigma is lower-cased by context, and a letter may fall apart into ones that compose anew
-            if b"<|" in w or not w.isascii() and ("\u03a3" in text or self.blanks.search(text) or not unicodedata.is_normalized("NFC", low)):
-                whole.append(w)
-            else:
-                plain[w] = self.pieces.findall(low)
-        fresh = [*set().union(*plain.values()).difference(pieces)]
-        found = dict(zip(fresh, self.batch_pieces(fresh)))
-        pieces |= found
-        for w, parts in plain.items():
-            self.memo[w] = pieces[parts[0]] if len(parts) == 1 else b"".join([pieces[p] for p in parts])
-        self.memo.update(zip(whole, self.batch([w.decode("utf-8", "replace") for w in whole])))
-        self.held += 160 * len(fresh) + 200 * (len(plain) + len(whole)) + sum(map(len, plain)) + sum(map(len, whole))
-        return self.memo
-
-    def joined(self, text: list[bytes]) -> bytes:
-        return b"".join(map(self.memo.__getitem__, text))
-
-
-def cut_points(ids: np.ndarray, bits: int, least: int, most: int) -> list[int]:
-    """Ends of the chunks. A cut stands where the hash of the last ``WINDOW`` ids has ``bits`` zero bits, never closer
-    than ``least``, never further than ``most`` from the one before."""
-    n = len(ids)
+    def doubtful(self, text: str, low: str) -> bool:
+        """Whether text might not be the sum of its parts: an added token, a sigma (lower-cased by context), a blank that
+        the library makes a space, or letters that compose anew once they are lower-cased."""
+        return "<|" in text or not text.isascii() and ("\u03a3" in text or self.blanks.search(text) is not None or not unicodedata.is_normalized("NFC", low))
+
+    def plain(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray] | None:
+        """Ids of the words, end to end, and how many each has; nothing where the text is doubtful."""
+        text = b"\n".join(words).decode("utf-8", "replace")
+        text = text if text.isascii() else unicodedata.normalize("NFC", text)
+        low = text.lower()
+        if self.doubtful(text, low):
+            return None
+        found = self.pieces.findall(low)
+        number = defaultdict(count().__next__, {"\n": -1})
+        rows = np.fromiter(map(number.__getitem__, found), np.int64, len(found))
+        last = np.append(np.flatnonzero(rows < 0), len(rows))
+        ids, n = self.encoded(list(number)[1:]).take(rows[rows >= 0])
+        return ids, np.diff(np.append(0, np.cumsum(n))[last - np.arange(len(last))], prepend=0)
+
+    def learn(self, words: list[bytes], size: int = 8192) -> None:
+        for i in range(0, len(words), size):
+            self.pool.add(*self.divided(words[i : i + size]))
+
+    def divided(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """As ``plain``; a run with doubtful words is halved until they stand alone, and they go to the library whole."""
+        if (found := self.plain(words)) is not None:
+            return found
+        if len(words) == 1:
+            ids = np.array(self.batch([words[0].decode("utf-8", "replace")])[0], np.uint32)
+            return ids, np.array([len(ids)])
+        half = len(words) // 2
+        (a, m), (b, n) = self.divided(words[:half]), self.divided(words[half:])
+        return np.concatenate([a, b]), np.concatenate([m, n])
+
+    def streams(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of many texts, end to end, and how many each text has."""
+        if len(self.keys) > self.memo_words:
+            self.forget()
+        whole = b" ".join(texts) + b" "
+        letters = np.frombuffer(whole, np.uint8)
+        start, end = word_spans(letters)
+        # an added token is told by its case; its text is hashed as it is
+        h = word_hashes(letters if b"<|" in whole else LOW[letters], start, end)
+        order = np.argsort(h)
+        ordered = h[order]
+        new = np.append(True, ordered[1:] != ordered[:-1])[: len(h)]
+        place = np.empty(len(h), np.int64)
+        place[order] = np.cumsum(new) - 1
+        own, sample = ordered[new], order[new]
+        at = np.searchsorted(self.keys, own)
+        fresh = np.append(self.keys, np.uint64(0))[at] != own
+        fresh |= at == len(self.keys)
+        if fresh.any():
+            begun = self.pool.n
+            self.learn([whole[a:b] for a, b in zip(start[sample[fresh]].tolist(), end[sample[fresh]].tolist())])
+            self.rows = np.insert(self.rows, at[fresh], np.arange(begun, self.pool.n, dtype=np.int32))
+            self.keys = np.insert(self.keys, at[fresh], own[fresh])
+            at = np.searchsorted(self.keys, own)
+        ids, n = self.pool.take(self.rows[at][place])
+        bounds = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
+        return ids, np.diff(np.append(0, np.cumsum(n))[np.searchsorted(start, bounds)], prepend=0)
+
+    def known(self, words) -> dict[bytes, bytes]:
+        words = list(words)
+        ids, n = self.streams(words)
+        return {w: x.tobytes() for w, x in zip(words, np.split(ids, np.cumsum(n)[:-1]))}
+
+
+def marks(ids: np.ndarray, lengths: np.ndarray, bits: int) -> list[np.ndarray]:
+    """Per stream the places after which the hash of the last ``WINDOW`` ids has ``bits`` zero bits; streams stand end to
+    end in ``ids``. The sum over a window is put together from halves of doubling length."""
+    starts = np.cumsum(lengths) - lengths
+    gaps = np.repeat(np.arange(1, len(lengths) + 1) * WINDOW, lengths)
+    h = np.zeros(len(ids) + (len(lengths) + 1) * WINDOW, np.uint64)  # nothing reaches over the zeros between streams
     mixed = (ids.astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15)
-    mixed ^= mixed >> np.uint64(29)
-    h = np.zeros(n, np.uint64)
-    for j in range(min(WINDOW, n)):
-        h[j:] += mixed[: n - j] << np.uint64(j)
-    top = (h * np.uint64(0xBF58476D1CE4E5B9)) >> np.uint64(64 - bits)
+    at = np.arange(len(ids)) + gaps
+    h[at] = mixed ^ (mixed >> np.uint64(29))
+    size = 1
+    while size < WINDOW:
+        h[size:] += h[:-size] << np.uint64(size)
+        size *= 2
+    top = (h[at] * np.uint64(0xBF58476D1CE4E5B9)) >> np.uint64(64 - bits)
+    found = np.flatnonzero(top == 0)
+    cut = np.searchsorted(found, np.append(starts, len(ids)))
+    return [found[a:b] - s + 1 for a, b, s in zip(cut, cut[1:], starts.tolist())]
+
+
+def cut_points(marked: np.ndarray, n: int, least: int, most: int) -> list[int]:
+    """Ends of the chunks of a stream of ``n`` ids: its marks, never closer than ``least`` to the cut before, never further
+    than ``most`` from it."""
     cuts, at = [], 0
-    for c in (np.flatnonzero(top == 0) + 1).tolist():
+    for c in marked.tolist():
         while c - at > most:
             at += most
             cuts.append(at)
@@ -138,16 +257,6 @@ def shift_columns(n_bytes: int) -> tuple[int, ...]:
     return tuple(zlib.crc32(bytes(n_bytes), 1 << k) ^ blank for k in range(32))
 
 
-def crc_after(first: int, second: int, n_bytes: int) -> int:
-    """CRC-32 of a concatenation, from those of its parts and the length of the second. CRC is affine in its start value."""
-    out = second
-    for column in shift_columns(n_bytes):
-        if first & 1:
-            out ^= column
-        first >>= 1
-    return out
-
-
 @dataclass(frozen=True)
 class IdStore:
     path: str
@@ -169,28 +278,26 @@ def write_ids(df: DataFrame, tokenizer_path: str, end_id: int, path: str | None
     docs = keyed_texts(df, id_col, text_col)
     spark, kind = df.sparkSession, id_type(docs)
     path = path or f"{shared_dir(spark)}/ids-{uuid.uuid4().hex}"
-    unit, end = f"<u{width}", packed([end_id])
+    unit = f"<u{width}"
 
     def make():
         words_of = kept(LibraryWords, tokenizer_path)
 
         def step(ids, texts):
-            split = [t.split() for t in texts]
-            words_of.known(set().union(*split))
-            out = [[], [], [], []]
-            for key, words in zip(ids, split):
-                stream = np.frombuffer(words_of.joined(words) + end, "<u4")
-                cuts = cut_points(stream, bits, least, most)
-                stored = stream.astype(unit)
-                chunks = [stored[a:b].tobytes() for a, b in zip([0, *cuts], cuts)]
-                hashes = [hashlib.sha256(c).digest() for c in chunks]
-                for column, value in zip(out, (key, len(stream), hashes, chunks)):
-                    column.append(value)
+            found, n = words_of.streams(texts)
+            streams = np.insert(found, np.cumsum(n), end_id)
+            n = n + 1
+            stored, out = streams.astype(unit).tobytes(), [ids, n, [], []]
+            for first, length, marked in zip((np.cumsum(n) - n).tolist(), n.tolist(), marks(streams, n, bits)):
+                cuts = cut_points(marked, length, least, most)
+                chunks = [stored[width * (first + a) : width * (first + b)] for a, b in zip([0, *cuts], cuts)]
+                out[2].append([hashlib.sha256(c).digest() for c in chunks])
+                out[3].append(chunks)
             return out
 
         return step
 
-    encoded = map_blocks(docs, make, f"doc_id {kind}, n_tokens bigint, hashes array<binary>, chunks array<binary>")
+    encoded = map_blocks(docs, make, f"doc_id {kind}, n_tokens bigint, hashes array<binary>, chunks array<binary>", 2 << 20)
     encoded.write.option("compression", "zstd").parquet(f"{path}/staged")
     staged = spark.read.parquet(f"{path}/staged")
     pairs = staged.select(F.explode(F.arrays_zip("hashes", "chunks")).alias("x")).select(F.col("x.hashes").alias("hash"), F.col("x.chunks").alias("ids"))
@@ -201,8 +308,12 @@ def write_ids(df: DataFrame, tokenizer_path: str, end_id: int, path: str | None
 
 
 def write_recipes(staged: DataFrame, path: str, kind: str) -> None:
+    """Rows of one id, or of none, may fill many parts: their order goes on by a digest of their chunks and by their place
+    in the files."""
     parts = max(1, staged.rdd.getNumPartitions())
-    ordered = staged.repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", "hashes")
+    order = ["doc_id", "digest", "place"]
+    placed = staged.withColumns({"digest": F.xxhash64("hashes"), "place": F.monotonically_increasing_id()})
+    ordered = placed.repartitionByRange(parts, *order).sortWithinPartitions(*order).drop("digest", "place")
 
     def number(batches):
         part, before = TaskContext.get().partitionId(), 0
@@ -231,10 +342,12 @@ def read_ids(spark: SparkSession, store: IdStore) -> DataFrame:
 
     def facts(batches):
         for b in batches:
-            hashes, ids = b.column(0).to_pylist(), b.column(1).to_pylist()
-            wide = [np.frombuffer(x, f"<u{width}").astype("<u4").tobytes() for x in ids]
-            good = [hashlib.sha256(x).digest() == h for x, h in zip(ids, hashes)]
-            yield pa.RecordBatch.from_pydict({"hash": b.column(0), "n": pa.array([len(x) // 4 for x in wide], pa.int64()), "crc": pa.array(map(zlib.crc32, wide), pa.int64()), "good": pa.array(good, pa.bool_())})
+            ends, data = lists_of(b.column(1))
+            wide = memoryview(np.frombuffer(data, f"<u{width}").astype("<u4").tobytes())
+            spans, scale = list(zip(ends, ends[1:])), 4 // width
+            good = [hashlib.sha256(data[x:y]).digest() == h for (x, y), h in zip(spans, b.column(0).to_pylist())]
+            crc = [zlib.crc32(wide[scale * x : scale * y]) for x, y in spans]
+            yield pa.RecordBatch.from_pydict({"hash": b.column(0), "n": pa.array(np.diff(ends) // width, pa.int64()), "crc": pa.array(crc, pa.int64()), "good": pa.array(good, pa.bool_())})
 
     chunks = store.read(spark, "chunks").select("hash", "ids").mapInArrow(facts, "hash binary, n bigint, crc bigint, good boolean")
     recipes = store.read(spark, "recipes")
@@ -248,33 +361,73 @@ def read_ids(spark: SparkSession, store: IdStore) -> DataFrame:
     return finish(recipes, joined, offsets)
 
 
+def lists_of(column) -> tuple[list[int], memoryview]:
+    """Bounds and bytes of a binary column's values, without a copy of each."""
+    offsets, data = column.buffers()[1:]
+    ends = np.frombuffer(offsets, np.int32)[column.offset : column.offset + len(column) + 1]
+    low = int(ends[0]) if len(ends) else 0
+    return (ends - low).tolist(), memoryview(data)[low : int(ends[-1])] if data is not None and len(ends) else memoryview(b"")
+
+
+def combined(crc: np.ndarray, n: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """CRC-32 per document from those of its chunks, which have ``n`` ids each; document ``i`` has the chunks from
+    ``first[i]`` up to ``first[i + 1]``. All documents take a step at a time: what has been read is shifted by the bytes of
+    the next chunk, a bit after the other."""
+    lengths, at = np.unique(n, return_inverse=True)
+    shifts = np.array([shift_columns(4 * int(x)) for x in lengths], np.int64).reshape(-1, 32)
+    out, live = crc[first[:-1]].copy(), np.arange(len(first) - 1)
+    step = 1
+    while len(live := live[first[live] + step < first[live + 1]]):
+        now = first[live] + step
+        value, own = out[live], shifts[at[now]]
+        moved = crc[now].copy()
+        for k in range(32):
+            moved ^= own[:, k] & -(value >> k & 1)
+        out[live] = moved
+        step += 1
+    return out
+
+
 def finish(recipes: DataFrame, joined: DataFrame, offsets: DataFrame) -> DataFrame:
-    """Per document the facts of its chunks in order; ``(part, before)`` names a document, since every one has an id at least."""
-    gathered = joined.groupBy("part", "before").agg(F.first("root").alias("root"), F.array_sort(F.collect_list(F.struct("pos", "hash", "n", "crc", "good"))).alias("x"))
+    """Per document the facts of its chunks in order; ``(part, before)`` names a document, since every one has an id at least.
+    A chunk that the store has lost counts as one of no ids that is not good."""
+    fact = F.struct("pos", "hash", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("crc", F.lit(0)).alias("crc"), F.coalesce("good", F.lit(False)).alias("good"))
+    gathered = joined.groupBy("part", "before").agg(F.first("root").alias("root"), F.array_sort(F.collect_list(fact)).alias("x"))
 
     def combine(batches):
         for b in batches:
-            rows = b.column("x").to_pylist()
-            n, crc, good = [], [], []
-            for xs, root in zip(rows, b.column("root").to_pylist()):
-                total, value = 0, 0
-                for x in xs:
-                    value = crc_after(value, x["crc"], 4 * x["n"]) if total else x["crc"]
-                    total += x["n"]
-                n.append(total)
-                crc.append(value)
-                good.append(all(x["good"] for x in xs) and merkle([x["hash"] for x in xs]) == root)
-            yield pa.RecordBatch.from_pydict({"part": b.column("part"), "before": b.column("before"), "n": pa.array(n, pa.int64()), "ids_crc32": pa.array(crc, pa.int64()), "n_chunks": pa.array(map(len, rows), pa.int64()), "doc_good": pa.array(good, pa.bool_())})
+            if not len(b):
+                continue
+            column = b.column("x")
+            first = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1].astype(np.int64)
+            flat = column.values.slice(int(first[0]), int(first[-1] - first[0]))
+            first -= first[0]
+            hashes = flat.field("hash").to_pylist()
+            n, crc = (flat.field(c).to_numpy() for c in ("n", "crc"))
+            bounds = first.tolist()
+            sound = np.array([merkle(hashes[x:y]) == root for x, y, root in zip(bounds, bounds[1:], b.column("root").to_pylist())])
+            good = np.minimum.reduceat(flat.field("good").to_numpy(zero_copy_only=False), first[:-1]) & sound
+            yield pa.RecordBatch.from_pydict({"part": b.column("part"), "before": b.column("before"), "n": pa.array(np.add.reduceat(n, first[:-1])), "ids_crc32": pa.array(combined(crc, n, first)), "n_chunks": pa.array(np.diff(first)), "doc_good": pa.array(good)})
 
     found = gathered.mapInArrow(combine, "part bigint, before bigint, n bigint, ids_crc32 bigint, n_chunks bigint, doc_good boolean")
     names = recipes.select("part", "before", "doc_id", "n_tokens")
+    sound = F.col("doc_good") & F.coalesce("part_good", F.lit(False)) & (F.col("n") == F.col("n_tokens"))
     return (
         found.join(names, ["part", "before"])
-        .join(offsets, "part")
-        .select("doc_id", (F.col("offset") + F.col("before")).alias("start"), F.col("n").alias("n_tokens"), "ids_crc32", "n_chunks", (F.col("doc_good") & F.col("part_good") & (F.col("n") == F.col("n_tokens"))).alias("verified"))
+        .join(offsets, "part", "left")
+        .select("doc_id", (F.col("offset") + F.col("before")).alias("start"), F.col("n").alias("n_tokens"), "ids_crc32", "n_chunks", sound.alias("verified"))
     )
 
 
+def store_faults(spark: SparkSession, store: IdStore) -> DataFrame:
+    """``part, n_docs, listed_docs, sound``: parts whose recipes are not those that the manifest lists, also where all
+    recipes of a part, or its line of the manifest, are gone. No rows for a sound store."""
+    listed = store.read(spark, "manifest").select("part", F.col("n_docs").alias("listed_docs"), F.col("root").alias("listed"))
+    found = store.read(spark, "recipes").groupBy("part").agg(F.count("*").alias("n_docs"), part_root().alias("found"))
+    both = found.join(listed, "part", "full").withColumn("sound", F.coalesce(F.col("listed") == F.col("found"), F.lit(False)))
+    return both.where("not sound").select("part", "n_docs", "listed_docs", "sound")
+
+
 def restore_ids(spark: SparkSession, store: IdStore) -> DataFrame:
     """``doc_id, ids`` (binary, in the stored width) of every document, put together from its chunks."""
     entries = store.read(spark, "recipes").select("part", "before", "doc_id", F.posexplode("hashes").alias("pos", "hash"))

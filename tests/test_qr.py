@@ -54,12 +54,39 @@ def test_baselines_agree(spark):
     cols = ["a", "b", "c"]
     df = uniform_matrix(spark, 60, 3, 4, partitions=3).select("row_id", *(F.get("x", F.lit(i)).alias(c) for i, c in enumerate(cols)))
     want = tree_r(df, cols).dense()
-    for f in (B.gram_r, B.mgs_r, B.dense_driver, B.column_givens, B.rdd_library):
+    for f in (B.gram_r, B.mgs_r, B.dense_driver, B.rdd_library):
         assert np.allclose(f(df, cols).dense(), want), f.__name__
-    for f in (B.column_householder, B.block_fork_join, B.block_columns):
+    for f in (B.column_tree, B.block_fork_join, B.block_columns):
         assert np.allclose(f(df, cols, ["row_id"]).dense(), want), f.__name__
 
 
+@pytest.mark.parametrize("kind", ["householder", "givens"])
+@pytest.mark.parametrize("m,p", [(23, 5), (8, 8), (9, 1), (3, 2)])
+def test_column_tree(spark, kind, m, p):
+    """Stages per column halve the active domains; domains that the diagonal has left are out."""
+    cols = ["a", "b", "c", "d"]
+    df = uniform_matrix(spark, m, 4, 6, partitions=3).select("row_id", *(F.get("x", F.lit(i)).alias(c) for i, c in enumerate(cols)))
+    res = B.column_tree(df, cols, ["row_id"], p, kind)
+    a = np.array([r[1:] for r in df.orderBy("row_id").collect()], float)
+    want = np.zeros((4, 4))
+    want[: min(m, 4)] = canonical(np.linalg.qr(a, mode="r"))
+    assert np.allclose(res.dense(), want)
+    loc = -(-m // p)
+    assert res.meta["stages"] == [int(np.ceil(np.log2(-(-m // loc) - k // loc))) for k in range(min(m, 4))]
+    with pytest.raises(ValueError, match="more domains"):
+        B.column_tree(df, cols, ["row_id"], 1, kind, piece_bytes=8)
+
+
+@pytest.mark.parametrize("nb", [1, 2, 3, 8])
+def test_block_columns(spark, nb):
+    """A reduction per column and one per panel that has columns after it."""
+    cols = list("abcdefg")
+    df = uniform_matrix(spark, 40, 7, 6, partitions=3).select("row_id", *(F.get("x", F.lit(i)).alias(c) for i, c in enumerate(cols)))
+    res = B.block_columns(df, cols, ["row_id"], nb)
+    assert np.allclose(res.dense(), tree_r(df, cols).dense())
+    assert res.meta["reductions"] == 7 + -(-7 // nb) - 1
+
+
 def test_stability(spark):
     df = conditioned_matrix(spark, 128, 6, 1e8)
     a = dense(df)

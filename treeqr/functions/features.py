@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -40,11 +41,24 @@ def json_number(c: str, path: str) -> Column:
     return F.get_json_object(c, path).cast("double")
 
 
-def hashed_counts(c: str, buckets: int) -> Column:
-    """An array of word counts by hash bucket."""
-    words = F.filter(F.split(F.lower(F.col(c)), r"\s+"), lambda w: w != "")
-    slots = F.transform(words, lambda w: F.pmod(F.xxhash64(w), F.lit(buckets)).cast("int"))
-    return F.transform(F.sequence(F.lit(0), F.lit(buckets - 1)), lambda b: F.size(F.filter(slots, lambda s: s == b)).cast("double"))
+def hashed_counts(df: DataFrame, c: str, buckets: int) -> DataFrame:
+    """``x``: per row an array of word counts by hash bucket (the first 32 bits of a word's MD5). Words are hashed in the JVM
+    and counted in batches, a step per word whatever the number of buckets."""
+    words = F.filter(F.split(F.lower(F.coalesce(F.col(c), F.lit(""))), r"[\x09-\x0D\x20]+"), lambda w: w != "")
+    slots = df.select(F.transform(words, lambda w: (F.conv(F.substring(F.md5(w), 1, 8), 16, 10).cast("bigint") % buckets).cast("int")).alias("slots"))
+
+    def count(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            for i in range(0, len(b), 1024):
+                column = b.column(0).slice(i, 1024)
+                at = column.offsets.to_numpy()
+                own = np.repeat(np.arange(len(column)), np.diff(at)) * buckets + column.values.to_numpy()[at[0] : at[-1]]
+                x = np.bincount(own, minlength=len(column) * buckets).astype(float)
+                yield pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(pa.array(np.arange(len(column) + 1, dtype=np.int32) * buckets), pa.array(x))], names=["x"])
+
+    return slots.mapInArrow(count, "x array<double>")
 
 
 def sparse_row(c: str, n: int) -> Column:
@@ -87,6 +101,17 @@ def line20(lineitem: DataFrame) -> DataFrame:
     return design(lineitem, terms)
 
 
+def line_terms(lineitem: DataFrame, n: int) -> DataFrame:
+    """``c0..``: the first ``n`` (at most 49) of a row of well-scaled terms: a constant, the four numbers, their products, flags,
+    seasons of growing order, and powers of what is centred."""
+    base = [F.col("l_quantity") / 50, 10 * F.col("l_discount"), 10 * F.col("l_tax"), F.col("l_extendedprice") / 1e5]
+    flags = [one_hot("l_returnflag", ["N", "R"])[0], one_hot("l_returnflag", ["N", "A"])[0], one_hot("l_linestatus", ["O", "F"])[0]]
+    products = [a * b for i, a in enumerate(base) for b in base[i + 1 :]]
+    centred = [2 * x - 1 for x in base]
+    terms = [intercept(), *base, *flags[:2], *harmonics("l_shipdate", 8), *products, *(p for x in centred for p in powers(x, 6)[1:])]
+    return design(lineitem, {f"c{i}": t for i, t in enumerate(terms[:n])})
+
+
 def orders10(orders: DataFrame) -> DataFrame:
     status = one_hot("o_orderstatus", ["F", "O", "P"])
     priority = one_hot("o_orderpriority", ["1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW"])

@@ -10,7 +10,8 @@ from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from ..plans import plan as P
-from ..plans.schedule import static_schedule
+from ..plans.dag import access_frame, edge_frame, task_frame
+from ..plans.schedule import dynamic_schedule, static_schedule
 from .kernels import canonical, cond_estimate, pack, solve_upper, unpack, upper
 
 # types as objects: the module is imported before there is a session that could parse them
@@ -68,49 +69,32 @@ class StaticPlan:
             yield s.worker, s.task_id, float(s.t0), float(s.t1)
 
 
+#: Vector functions as SQL text: name, arguments, type and body.
+VECTOR_SQL = (
+    ("vec_dot", "a array<double>, b array<double>", "double", "aggregate(zip_with(a, b, (x, y) -> x * y), 0D, (s, v) -> s + v)"),
+    ("vec_norm", "a array<double>", "double", "sqrt(aggregate(a, 0D, (s, v) -> s + v * v))"),
+    ("vec_axpy", "s double, a array<double>, b array<double>", "array<double>", "zip_with(a, b, (x, y) -> s * x + y)"),
+    ("vec_outer", "a array<double>, b array<double>", "array<array<double>>", "transform(a, x -> transform(b, y -> x * y))"),
+    ("vec_mat", "m array<array<double>>, x array<double>", "array<double>", "transform(m, r -> aggregate(zip_with(r, x, (p, q) -> p * q), 0D, (s, v) -> s + v))"),
+    ("vec_rotate", "a array<double>, b array<double>, c double, s double", "struct<top: array<double>, low: array<double>>", "named_struct('top', zip_with(a, b, (x, y) -> c * x + s * y), 'low', zip_with(a, b, (x, y) -> c * y - s * x))"),
+    ("vec_back_substitute", "m array<array<double>>, c array<double>", "array<double>", "aggregate(reverse(sequence(0, size(c) - 1)), transform(c, v -> 0D), (x, i) -> transform(x, (v, j) -> if(j = i, (c[i] - aggregate(zip_with(m[i], x, (p, q) -> p * q), 0D, (s, w) -> s + w)) / m[i][i], v)))"),
+)
+
+
+def views(spark: SparkSession, layout: P.Layout, workers: int) -> None:
+    """Temporary views of one factorization's tasks, their edges, and a trace: ``treeqr_tasks``, ``treeqr_edges``,
+    ``treeqr_trace``."""
+    task_frame(spark, layout).createOrReplaceTempView("treeqr_tasks")
+    edge_frame(access_frame(spark, layout)).createOrReplaceTempView("treeqr_edges")
+    rows = [(s.worker, s.task_id, float(s.t0), float(s.t1)) for s in dynamic_schedule(layout, workers)]
+    spark.createDataFrame(rows, "worker int, task_id int, t0 double, t1 double").createOrReplaceTempView("treeqr_trace")
+
+
 def register(spark: SparkSession) -> None:
+    for name, arguments, kind, body in VECTOR_SQL:
+        spark.sql(f"create or replace temporary function {name}({arguments}) returns {kind} return {body}")
     spark.udf.register("qr_r", qr_r)
     spark.udf.register("solve_upper", solve_upper_udf)
     spark.udf.register("qr_cond", cond_udf)
     for name, f in (("qr_tasks", QrTasks), ("qr_pairs", QrPairs), ("static_plan", StaticPlan)):
         spark.udtf.register(name, f)
-
-
-# vector expressions, all in the JVM
-
-
-def dot(a, b) -> Column:
-    return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, v: s + v)
-
-
-def norm2(a) -> Column:
-    return F.sqrt(dot(a, a))
-
-
-def axpy(s, a, b) -> Column:
-    return F.zip_with(a, b, lambda x, y: s * x + y)
-
-
-def outer(a, b) -> Column:
-    return F.transform(a, lambda x: F.transform(b, lambda y: x * y))
-
-
-def mat_vec(rows, x) -> Column:
-    return F.transform(rows, lambda r: dot(r, x))
-
-
-def rotate(a, b, c, s) -> Column:
-    return F.struct(F.zip_with(a, b, lambda x, y: c * x + s * y).alias("top"), F.zip_with(a, b, lambda x, y: c * y - s * x).alias("low"))
-
-
-def back_substitute(rows, c) -> Column:
-    """``x`` with ``R x = c``; ``rows`` are the rows of R in full width. Unknowns come from the last to the first."""
-    n = F.size(c)
-    start = F.transform(c, lambda _: F.lit(0.0))
-
-    def put(x, k):
-        i = n - 1 - k
-        value = (F.get(c, i) - dot(F.get(rows, i), x)) / F.get(F.get(rows, i), i)
-        return F.transform(x, lambda v, j: F.when(j == i, value).otherwise(v))
-
-    return F.aggregate(F.sequence(F.lit(0), n - 1), start, put)

@@ -89,12 +89,28 @@ def p_sensitivity(rates: dict[int, float]) -> float:
     return max((rates[b] / rates[a] - 1 for a, b in zip(ps, ps[1:])), default=0.0)
 
 
-def spark_traffic(spark, group: str) -> dict[str, int]:
-    """Jobs and stages that a job group has run, from Spark's own status."""
-    tracker = spark.sparkContext.statusTracker()
-    jobs = tracker.getJobIdsForGroup(group)
+def spark_traffic(spark, run) -> dict[str, int]:
+    """What the jobs of ``run()`` have done, from Spark's own status: jobs, stages, stages that wrote a shuffle, and bytes
+    read from files, written to shuffles and read from them."""
+    import uuid
+
+    sc, group = spark.sparkContext, uuid.uuid4().hex
+    sc.setJobGroup(group, "measured")
+    try:
+        run()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    tracker, store = sc.statusTracker(), sc._jsc.sc().statusStore()
+    jobs = list(tracker.getJobIdsForGroup(group))
+    out = dict.fromkeys(("shuffles", "input_bytes", "shuffle_write_bytes", "shuffle_read_bytes"), 0)
     stages = {s for j in jobs if (info := tracker.getJobInfo(j)) for s in info.stageIds}
-    return {"jobs": len(jobs), "stages": len(stages)}
+    for s in stages:
+        data = store.lastStageAttempt(s)
+        out["input_bytes"] += data.inputBytes()
+        out["shuffle_write_bytes"] += data.shuffleWriteBytes()
+        out["shuffle_read_bytes"] += data.shuffleReadBytes()
+        out["shuffles"] += data.shuffleWriteBytes() > 0
+    return {"jobs": len(jobs), "stages": len(stages), **out}
 
 
 # accuracy, on dense copies (tests and sweeps) or by aggregation over the table

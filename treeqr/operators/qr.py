@@ -1,14 +1,21 @@
 """Tiled QR of row-ordered matrices: the sequential panel, the domain, the full and the synchronous variants, and Q.
 
-A panel is one grouped map over domains (factor, fold, and in the fused form update all tile columns) followed by one
-small grouped map per stage of the merge tree, over head rows only. Between panels the state is written to the shared
-folder; that write is the only barrier, and ``meta['barriers']`` counts it. The split form, used by ``tile`` and
-``tree_sync``, factors the panel alone, writes the reflectors, and then updates every (domain, tile column) as a group of
-its own, so that updates of one domain run in parallel.
+A domain is a partition whose tile rows stream by in order: its head row is kept, every other row is folded into it and
+leaves at once, so a task holds two tile rows whatever the domain's length. In the full variant every tile row is a row
+of its own until a tree of pairs merges them, inside domains first. Merges between domains touch head rows only; rows
+that are not in a pair of a stage pass through it on keys of their own.
+
+The first panel is fused with reading: rows become tiles as they are factored. Between panels what is left of the matrix is
+written to the shared folder once, heads separately; those writes are the only barriers, and ``meta['barriers']`` counts
+them. The split form, used by ``tile`` and ``tree_sync``, factors the panel alone, and then updates every (domain, tile
+column) as a stream of its own, so that updates of one domain run in parallel.
 """
 
 from __future__ import annotations
 
+import json
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
@@ -16,12 +23,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernels as K
-from ..plans.plan import Layout, merge_stages, steps, tree_pairs
-from ..sources import settled, to_tiles, with_row_index
+from ..plans.plan import Layout, merge_stages, tree_pairs
+from ..sources import indexed, shared_path, to_tiles
 from .tree import QRResult
 
 CELL = "tag string, k int, level int, seq int, kind string, p int, i1 int, i2 int, bj int, nr int, nc int, a array<double>, t array<double>, ib int"
 NUMBERS = pa.list_(pa.float64())
+#: Most bytes that two tile rows may have, as a task holds them.
+STRIP_BYTES = 1 << 30
 
 
 def rows_out(rows: list[tuple]) -> pa.Table:
@@ -39,10 +48,15 @@ def factor_row(k: int, level: int, seq: int, kind: str, p: int, i1: int, i2: int
     return "Q", k, level, seq, kind, p, i1, i2, k, *v.shape, v.ravel(), t.ravel(), t.shape[0]
 
 
+def arrays(column) -> list[np.ndarray]:
+    flat, at = column.values.to_numpy(zero_copy_only=False), column.offsets.to_numpy()
+    return [flat[a:b] for a, b in zip(at, at[1:])]
+
+
 def tiles_of(table: pa.Table) -> dict[tuple[int, int], np.ndarray]:
     cols = [table.column(c).to_pylist() for c in ("i1", "bj", "nr", "nc")]
-    a = table.column("a").combine_chunks()
-    return {(i, j): np.array(a[x].values.to_numpy(zero_copy_only=False)).reshape(nr, nc) for x, (i, j, nr, nc) in enumerate(zip(*cols))}
+    a = arrays(table.column("a").combine_chunks()) if len(table) else []
+    return {(i, j): np.array(x).reshape(nr, nc) for i, j, nr, nc, x in zip(*cols, a)}
 
 
 def factors_of(table: pa.Table) -> list[tuple]:
@@ -54,21 +68,6 @@ def factors_of(table: pa.Table) -> list[tuple]:
     return out
 
 
-def panel_kernels(tiles: dict, todo: list[tuple], k: int, ib: int) -> list[tuple]:
-    """Runs panel kernels on the tiles at hand and, in each row touched, on every later tile column at hand."""
-    later = sorted({j for _, j in tiles if j > k})
-    made = []
-    for kind, i1, i2 in todo:
-        if kind == "F":
-            tiles[i1, k], v, t = K.tile_factor(tiles[i1, k], ib)
-        else:
-            tiles[i1, k], v, t = K.stack_factor(tiles[i1, k], tiles[i2, k], ib, kind == "M")
-            tiles[i2, k] = np.zeros_like(tiles[i2, k])
-        update(tiles, [(kind, i1, i2, v, t)], later)
-        made.append((kind, i1, i2, v, t))
-    return made
-
-
 def update(tiles: dict, factors: list[tuple], columns: list[int], trans: bool = True) -> None:
     for kind, i1, i2, v, t in factors if trans else factors[::-1]:
         for j in columns:
@@ -78,149 +77,340 @@ def update(tiles: dict, factors: list[tuple], columns: list[int], trans: bool =
                 tiles[i1, j], tiles[i2, j] = K.stack_apply(v, t, tiles[i1, j], tiles[i2, j], trans)
 
 
-def local_steps(layout: Layout, k: int, d: int) -> list[tuple]:
-    return [(kind, a, b) for kind, a, b, _ in steps(layout, k) if layout.domain_of(a) == d and (b < 0 or layout.domain_of(b) == d)]
+def packed(rows: Iterator[tuple], many: int = 64) -> Iterator[pa.RecordBatch]:
+    """Rows of ``CELL`` as batches."""
+    held = []
+    for r in rows:
+        held.append(r)
+        if len(held) >= many:
+            yield from rows_out(held).to_batches()
+            held = []
+    if held:
+        yield from rows_out(held).to_batches()
+
+
+def strips_of_rows(batches, nb: int, n: int) -> Iterator[tuple[int, int, dict[int, np.ndarray]]]:
+    """``p, i, tiles`` of each tile row, from rows ``p, row_idx, x`` in order."""
+    now, held = None, []
+
+    def cut():
+        block = np.vstack(held)
+        return *now, {j: block[:, j * nb : (j + 1) * nb] for j in range(-(-n // nb))}
+
+    for b in batches:
+        if not len(b):
+            continue
+        x = b.column("x")
+        a = x.flatten().to_numpy(zero_copy_only=False)
+        if x.null_count or (np.diff(x.offsets.to_numpy()) != n).any():
+            raise ValueError("rows differ in length")
+        if not np.isfinite(a).all():
+            raise ValueError("a matrix entry is null, NaN or infinite")
+        a, p, i = a.reshape(len(b), n), b.column("p").to_numpy(), b.column("row_idx").to_numpy() // nb
+        cuts = [0, *(np.flatnonzero(np.diff(i)) + 1).tolist(), len(b)]
+        for lo, hi in zip(cuts, cuts[1:]):
+            if now != (own := (int(p[lo]), int(i[lo]))):
+                if held:
+                    yield cut()
+                now, held = own, []
+            held.append(a[lo:hi])
+    if held:
+        yield cut()
+
+
+def strips_of_tiles(batches) -> Iterator[tuple[int, int, dict[int, np.ndarray]]]:
+    """The same from tiles sorted by ``p, i1``."""
+    now, held = None, {}
+    for b in batches:
+        cols = [b.column(c).to_pylist() for c in ("p", "i1", "bj", "nr", "nc")]
+        for p, i, j, nr, nc, a in zip(*cols, arrays(b.column("a"))):
+            if now != (p, i):
+                if held:
+                    yield *now, held
+                now, held = (p, i), {}
+            held[j] = np.array(a).reshape(nr, nc)
+    if held:
+        yield *now, held
+
+
+def folded(strips, layout: Layout, k: int, ib: int, keep: bool) -> Iterator[tuple]:
+    """A panel inside its domains. Each domain's first tile row is factored and stays; in ``full`` every row is. The others
+    fold into it and leave, without their part of the panel, which is zero now. ``keep`` adds the factors."""
+    alone = layout.variant == "full"
+    at, top, i1, seq = None, {}, -1, 0
+    for p, i, tiles in strips:
+        later = [j for j in tiles if j > k]
+        if alone or p != at:
+            yield from (tile_row(k, at, i1, j, x) for j, x in top.items())
+            at, top, i1, seq = p, tiles, i, 0
+            top[k], v, t = K.tile_factor(top[k], ib)
+            for j in later:
+                top[j] = K.tile_apply(v, t, top[j])
+            made = "F", i, -1
+        else:
+            top[k], v, t = K.stack_factor(top[k], tiles[k], ib)
+            for j in later:
+                top[j], tiles[j] = K.stack_apply(v, t, top[j], tiles[j])
+            yield from (tile_row(k, p, i, j, tiles[j]) for j in later)
+            made = "S", i1, i
+        if keep:
+            yield factor_row(k, 0, seq, made[0], p, made[1], made[2], v, t)
+            seq += 1
+    yield from (tile_row(k, at, i1, j, x) for j, x in top.items())
 
 
-def stage_pairs(layout: Layout, k: int) -> list[list[tuple[int, int]]]:
-    return tree_pairs(layout.heads(k))
+def local_pass(state: DataFrame, layout: Layout, k: int, ib: int, keep: bool, rows: tuple[int, int] | None = None) -> DataFrame:
+    """One panel inside domains, each a partition in order of its rows; tile rows are dealt at will in ``full``. ``rows``
+    (tile order and width) says that the state still has rows, not tiles."""
+    place = "row_idx" if rows else "i1"
+    number = F.floor(F.col(place) / (rows[0] if rows else 1)).cast("int")
+    spread = state.sparkSession.sparkContext.defaultParallelism
+    spread = min(4 * spread, layout.mt) if layout.variant == "full" else layout.p
+    dealt = state.repartitionById(spread, number if layout.variant == "full" else F.col("p")).sortWithinPartitions("p", place)
 
+    def run(batches):
+        yield from packed(folded(strips_of_rows(batches, *rows) if rows else strips_of_tiles(batches), layout, k, ib, keep))
 
-def pair_number(layout: Layout, k: int, level: int):
-    """Which pair of a stage a domain's head belongs to: halving the number of partners at every stage."""
-    return F.floor((F.col("p") - layout.active(k)[0]) / 2**level).cast("int")
+    return dealt.mapInArrow(run, CELL)
 
 
-def domain_pass(state: DataFrame, layout: Layout, k: int, ib: int) -> DataFrame:
-    def run(key, table):
-        d = key[0].as_py()
-        tiles = tiles_of(table)
-        made = panel_kernels(tiles, local_steps(layout, k, d), k, ib)
-        out = [tile_row(k, d, i, j, a) for (i, j), a in tiles.items()]
-        return rows_out(out + [factor_row(k, 0, s, kind, d, a, b, v, t) for s, (kind, a, b, v, t) in enumerate(made)])
+def pair_of(place, level: int, row="i1"):
+    """The pair of a stage that the member number ``place`` is in; below zero, a key of its own, for who is in none."""
+    return F.when(place % 2 ** (level - 1) == 0, F.floor(place / 2**level)).otherwise(-1 - F.col(row)).cast("int")
 
-    return state.groupBy("p").applyInArrow(run, CELL)
 
+def head_place(layout: Layout, k: int):
+    return F.col("p") - layout.active(k)[0]
 
-def merge_pass(heads: DataFrame, layout: Layout, k: int, level: int, ib: int) -> DataFrame:
-    pairs = stage_pairs(layout, k)[level - 1]
 
-    def run(key, table):
-        keep = table.filter(pa.compute.equal(table.column("tag"), "Q")).select(table.column_names[:-1])
-        tiles = tiles_of(table.filter(pa.compute.equal(table.column("tag"), "A")))
-        own = [("M", a, b) for a, b in pairs if (a, k) in tiles and (b, k) in tiles]
-        made = panel_kernels(tiles, own, k, ib)
-        out = [tile_row(k, layout.domain_of(i), i, j, a) for (i, j), a in tiles.items()]
-        out += [factor_row(k, level, s, kind, layout.domain_of(a), a, b, v, t) for s, (kind, a, b, v, t) in enumerate(made)]
-        return pa.concat_tables([rows_out(out), keep.cast(rows_out([]).schema)])
+def local_place(layout: Layout, k: int):
+    """The number of a tile row among those of its domain that the panel still has."""
+    return F.col("i1") - F.greatest(F.lit(k), F.col("p") * layout.loc)
 
-    return heads.withColumn("g", pair_number(layout, k, level)).groupBy("g").applyInArrow(run, CELL)
 
+def merged(rows: DataFrame, layout: Layout, k: int, level: int, group: list[str], place, stage: int, ib: int, keep: bool) -> DataFrame:
+    """One stage of pairs over tiles of ``rows``; what else is in ``rows`` passes through."""
 
-def panel(state: DataFrame, layout: Layout, k: int, ib: int) -> DataFrame:
-    """One fused panel: tiles with bi, bj >= k in; tiles and the panel's factors out."""
-    done = settled(domain_pass(state, layout, k, ib), f"panel{k}")
+    def run(key, table):
+        old = table.filter(pa.compute.equal(table.column("tag"), "Q")).select(table.column_names[:-1])
+        tiles = tiles_of(table.filter(pa.compute.equal(table.column("tag"), "A")))
+        members, out = sorted({i for i, _ in tiles}), []
+        if key[-1].as_py() >= 0 and len(members) == 2:
+            a, b = members
+            tiles[a, k], v, t = K.stack_factor(tiles[a, k], tiles.pop((b, k)), ib, True)
+            update(tiles, [("M", a, b, v, t)], [j for i, j in tiles if i == a and j > k])
+            out = [factor_row(k, level, a, "M", layout.domain_of(a), a, b, v, t)] if keep else []
+        out += [tile_row(k, layout.domain_of(i), i, j, x) for (i, j), x in tiles.items()]
+        return pa.concat_tables([rows_out(out), old.cast(rows_out([]).schema)])
+
+    own = F.when(F.col("tag") == "A", pair_of(place, stage)).otherwise(-1 - F.col("i1"))
+    return rows.withColumn("g", own).groupBy(*group, "g").applyInArrow(run, CELL)
+
+
+class Folder:
+    """The files of one factorization: a write per step, and one scan for all that hold rows of R (``r``) or factors (``q``)."""
+
+    def __init__(self, spark, name: str):
+        self.spark, self.base, self.held = spark, shared_path(spark, name), {"r": [], "q": []}
+
+    def settled(self, df: DataFrame, name: str, holds: str = "") -> DataFrame:
+        path = f"{self.base}/{name}"
+        df.write.parquet(path)
+        for kind in holds:
+            self.held[kind].append(path)
+        return self.spark.read.schema(CELL).parquet(path)
+
+    def all(self, kind: str) -> DataFrame:
+        return self.spark.read.schema(CELL).parquet(*self.held[kind])
+
+
+def panel(state: DataFrame, layout: Layout, k: int, ib: int, files: Folder, keep: bool, rows: tuple[int, int] | None = None) -> tuple[DataFrame, DataFrame]:
+    """Written rows below the heads, and written heads with their merges done."""
+    done = files.settled(local_pass(state, layout, k, ib, keep, rows), f"local{k}", "q")
+    below, level = [], 0
+    if layout.variant == "full":
+        for stage in range(1, merge_stages(max(len(layout.rows(d, k)) for d in layout.active(k))) + 1):
+            level += 1
+            member = (F.col("tag") == "A") & (local_place(layout, k) % 2 ** (stage - 1) == 0)
+            below.append(done.where("tag = 'A'").where(~member))
+            done = files.settled(merged(done.where(member), layout, k, level, ["p"], local_place(layout, k), stage, ib, keep), f"local{k}s{stage}", "q")
     at_head = (F.col("tag") == "A") & F.col("i1").isin(layout.heads(k))
+    below.append(done.where("tag = 'A'").where(~at_head))
     heads = done.where(at_head)
-    for level in range(1, len(stage_pairs(layout, k)) + 1):
-        heads = merge_pass(heads, layout, k, level, ib)
-    return done.where(~at_head).unionByName(heads)
-
+    for stage in range(1, merge_stages(len(layout.active(k))) + 1):
+        heads = merged(heads, layout, k, level + stage, [], head_place(layout, k), stage, ib, keep)
+    rest = below[0]
+    for x in below[1:]:
+        rest = rest.unionByName(x)
+    return rest, files.settled(heads.withColumn("tag", F.when(F.col("tag") == "A", "H").otherwise(F.col("tag"))), f"heads{k}", "rq")
+
+
+def as_tiles(heads: DataFrame) -> DataFrame:
+    return heads.where("tag = 'H'").withColumn("tag", F.lit("A"))
+
+
+def local_apply(tiles: DataFrame, factors: DataFrame, layout: Layout, k: int, columns: list[int], trans: bool) -> DataFrame:
+    """``Q'`` or ``Q`` of a panel's folds: for each (domain, tile column) a stream of tiles and factors. The domain's head
+    comes first and stays; then rows come in the order of the folds (or against it), each with its factor before it."""
+    alone = layout.variant == "full"
+    f = factors.where("level = 0").withColumn("bj", F.explode(F.array(*map(F.lit, columns))))
+    first = F.greatest(F.lit(k), F.col("p") * layout.loc)
+    row = F.when(F.col("tag") == "Q", F.when(F.col("i2") >= 0, F.col("i2")).otherwise(F.col("i1"))).otherwise(F.col("i1"))
+    both = tiles.unionByName(f).withColumns({"row": row, "is_tile": F.col("tag") == "A"})
+    if not alone:
+        # the head, its own factor first when folds are followed and last when they are undone
+        early = F.when(F.col("row") != first, 2).when(F.col("tag") == "A", 0).otherwise(1 if trans else 3)
+        both = both.withColumn("turn", early)
+    else:
+        both = both.withColumn("turn", F.lit(2))
+    step = F.col("row") if trans else -F.col("row")
+    keys = ["row", "bj"] if alone else ["p", "bj"]
+    dealt = both.repartition(*keys).sortWithinPartitions("p", "bj", "turn", step, "is_tile")
+
+    def run(batches):
+        yield from packed(applied(batches, k, trans, alone))
+
+    return dealt.select(*[c.split()[0] for c in CELL.split(", ")]).mapInArrow(run, CELL)
+
+
+def applied(batches, k: int, trans: bool, alone: bool) -> Iterator[tuple]:
+    now, top, i1, fold = None, None, -1, None
+    for b in batches:
+        names = ("tag", "kind", "p", "i1", "i2", "bj", "nr", "nc", "ib")
+        cols = [b.column(c).to_pylist() for c in names]
+        t_of = b.column("t").to_pylist()
+        for (tag, kind, p, a, c, j, nr, nc, ib), x, t in zip(zip(*cols), arrays(b.column("a")), t_of):
+            x = np.array(x).reshape(nr, nc)
+            if not alone and now != (p, j):
+                if top is not None:
+                    yield tile_row(k, now[0], i1, now[1], top)
+                now, top, i1, fold = (p, j), None, -1, None
+            if tag == "Q":
+                if kind == "F" and not alone:
+                    top = K.tile_apply(x, np.array(t).reshape(ib, nc), top, trans)
+                else:
+                    fold = x, np.array(t).reshape(ib, nc)
+            elif alone:
+                yield tile_row(k, p, a, j, K.tile_apply(*fold, x, trans))
+            elif top is None:
+                top, i1 = x, a
+            else:
+                top, x = K.stack_apply(*fold, top, x, trans)
+                yield tile_row(k, p, a, j, x)
+    if top is not None:
+        yield tile_row(k, now[0], i1, now[1], top)
 
-def apply_panel(tiles: DataFrame, factors: DataFrame, layout: Layout, k: int, trans: bool = True) -> DataFrame:
-    """``Q'`` or ``Q`` of one panel on tiles of any matrix with the same tile rows; each (domain, tile column) is a group."""
-    own = factors.where(f"k = {k}")
-    columns = tiles.select("bj").distinct()
 
-    def on(level: int):
-        def run(key, left, right):
-            held = tiles_of(left)
-            if len(right):
-                update(held, factors_of(right), sorted({j for _, j in held}), trans)
-            return rows_out([tile_row(k, layout.domain_of(i), i, j, a) for (i, j), a in held.items()])
+def merge_apply(rows: DataFrame, factors: DataFrame, layout: Layout, k: int, level: int, group: list[str], place, stage: int, columns: list[int], trans: bool) -> DataFrame:
+    """One stage of the tree on tiles; a group is a pair's two tiles of one tile column."""
+    f = factors.where(f"level = {level}").withColumn("bj", F.explode(F.array(*map(F.lit, columns)))).withColumn("g", pair_of(place, stage))
 
-        def step(rows: DataFrame) -> DataFrame:
-            g = pair_number(layout, k, level) if level else F.col("p")
-            f = own.where(f"level = {level}").withColumn("g", g).crossJoin(F.broadcast(columns.withColumnRenamed("bj", "h")))  # a copy per tile column: nt of them
-            return rows.withColumn("g", g).groupBy("g", "bj").cogroup(f.groupBy("g", "h")).applyInArrow(run, CELL)
+    def run(key, left, right):
+        held = tiles_of(left)
+        if len(right):
+            update(held, factors_of(right), sorted({j for _, j in held}), trans)
+        return rows_out([tile_row(k, layout.domain_of(i), i, j, a) for (i, j), a in held.items()])
 
-        return step
+    keys = [*group, "g", "bj"]
+    return rows.withColumn("g", pair_of(place, stage)).groupBy(*keys).cogroup(f.groupBy(*keys)).applyInArrow(run, CELL)
 
-    active = tiles.where(F.col("i1") >= k)
-    rest = tiles.where(F.col("i1") < k)
-    stages = range(1, len(stage_pairs(layout, k)) + 1)
 
-    def merges(x, order):
-        at_head = F.col("i1").isin(layout.heads(k))
-        heads, others = x.where(at_head), x.where(~at_head)
-        for level in order:
-            heads = on(level)(heads)
-        return others.unionByName(heads)
+def apply_panel(tiles: DataFrame, factors: DataFrame, layout: Layout, k: int, columns: list[int], files: Folder, name: str, trans: bool = True) -> DataFrame:
+    """``Q'`` or ``Q`` of one panel on tiles of any matrix with the same tile rows. Members of a stage are written with it, so
+    rows that are done with are not read again."""
+    own = factors.where(f"k = {k}")
+    local = merge_stages(max(len(layout.rows(d, k)) for d in layout.active(k))) if layout.variant == "full" else 0
+    tree = merge_stages(len(layout.active(k)))
+    at_head = F.col("i1").isin(layout.heads(k))
+    active, rest = tiles.where(F.col("i1") >= k), tiles.where(F.col("i1") < k)
+
+    def fold(x: DataFrame) -> DataFrame:
+        return files.settled(local_apply(x, own, layout, k, columns, trans), f"{name}fold{k}")
+
+    def inside(x: DataFrame, stages) -> DataFrame:
+        for s in stages:
+            member = local_place(layout, k) % 2 ** (s - 1) == 0
+            done = files.settled(merge_apply(x.where(member), own, layout, k, s, ["p"], local_place(layout, k), s, columns, trans), f"{name}inside{k}s{s}")
+            x = x.where(~member).unionByName(done)
+        return x
+
+    def across(x: DataFrame, stages) -> DataFrame:
+        heads = x.where(at_head)
+        for s in stages:
+            heads = merge_apply(heads, own, layout, k, local + s, [], head_place(layout, k), s, columns, trans)
+        return x.where(~at_head).unionByName(files.settled(heads, f"{name}heads{k}")) if tree else x
 
     if trans:
-        out = merges(settled(on(0)(active), f"apply{k}"), stages)
+        out = across(inside(fold(active), range(1, local + 1)), range(1, tree + 1))
     else:
-        out = on(0)(settled(merges(active, list(stages)[::-1]), f"apply{k}"))
+        out = fold(inside(across(active, range(tree, 0, -1)), range(local, 0, -1)))
     return rest.unionByName(out)
 
 
-def split_panel(state: DataFrame, layout: Layout, k: int, ib: int) -> DataFrame:
-    """The panel's tile column first, written; then the updates with what it made."""
-    column = settled(panel(state.where(f"bj = {k}"), layout, k, ib), f"column{k}")
-    trailing = state.where(f"bj > {k}")
-    return column.unionByName(apply_panel(trailing, column.where("tag = 'Q'"), layout, k)) if k + 1 < layout.nt else column
-
-
 def as_state(tiles: DataFrame, layout: Layout) -> DataFrame:
     return tiles.select(F.lit("A").alias("tag"), F.lit(0).alias("k"), F.lit(0).alias("level"), F.lit(0).alias("seq"), F.lit("").alias("kind"), F.floor(F.col("bi") / layout.loc).cast("int").alias("p"), F.col("bi").alias("i1"), F.lit(-1).alias("i2"), "bj", "nr", "nc", "a", F.lit(None).cast("array<double>").alias("t"), F.lit(0).alias("ib"))
 
 
-def tiled(df: DataFrame, x: str, order: list[str], tile: int) -> tuple[DataFrame, int, int, DataFrame]:
-    """Tiles of the rows in order, with row and column numbers, and the numbered rows."""
-    rows = with_row_index(df, order)
-    m, n = rows.agg(F.count("*"), F.first(F.size(x))).first()
-    return to_tiles(rows.select("row_idx", F.col(x).cast("array<double>").alias("x")), tile, n, m), m, n, rows
-
-
-def qr(df: DataFrame, x: str = "x", order: list[str] | None = None, variant: str = "domain", domains: int = 1, tile: int = 200, inner: int = 40, fused: bool | None = None) -> QRResult:
-    """QR of an array column, rows in the given order. ``fused`` keeps a domain's whole strip in one task (the default but
-    for ``tile`` and ``tree_sync``): right while ``rows of a domain x n`` numbers fit an executor's memory."""
-    order = order or ["row_id"]
-    tiles, m, n, _ = tiled(df, x, order, tile)
+def qr(df: DataFrame, x: str = "x", order: list[str] | None = None, variant: str = "domain", domains: int = 1, tile: int = 200, inner: int = 40, fused: bool | None = None, want: str = "factors") -> QRResult:
+    """QR of an array column, rows in the given order. ``fused`` updates all tile columns as the panel streams by (the default
+    but for ``tile`` and ``tree_sync``); a task holds two tile rows. ``want='r'`` keeps no factors: no Q, less to write."""
+    order, spark, keep = order or ["row_id"], df.sparkSession, want == "factors"
+    rows, m = indexed(df.select(F.col(x).cast("array<double>").alias("x"), *(F.col(c).alias(f"order{i}") for i, c in enumerate(order))), [f"order{i}" for i in range(len(order))])
+    head = rows.select(F.size("x").alias("n")).first()
+    if head is None:
+        raise ValueError("a matrix without rows")
+    n = head["n"]
+    if 16 * tile * n > STRIP_BYTES:
+        raise ValueError(f"two tile rows of {tile} x {n} numbers are too much for a task: take smaller tiles")
     layout = Layout(-(-m // tile), -(-n // tile), domains, variant)
     fused = variant not in ("tile", "tree_sync") if fused is None else fused
-    state = settled(as_state(tiles, layout), "tiles")
-    done, factors, barriers = None, None, 1
+    files, barriers = Folder(spark, "qr"), 1
+    state = rows.select(F.floor(F.col("row_idx") / (tile * layout.loc)).cast("int").alias("p"), "row_idx", "x")
+    shape = (tile, n)
+    if not fused:
+        state, shape = files.settled(as_state(to_tiles(rows.select("row_idx", sound(n)), tile, n, m), layout), "tiles"), None
+        barriers += 1
     for k in range(layout.panels):
-        state = settled((panel if fused else split_panel)(state, layout, k, inner), f"state{k}")
-        barriers += 2 if fused else 4
-        finished = state.where(f"tag = 'A' and i1 = {k}")
-        made = state.where("tag = 'Q'")
-        done = finished if done is None else done.unionByName(finished)
-        factors = made if factors is None else factors.unionByName(made)
-        state = state.where(f"tag = 'A' and i1 > {k} and bj > {k}")
+        below, heads = panel(state if fused else state.where(f"bj = {k}"), layout, k, inner, files, keep or not fused, shape)
+        below, shape = below.unionByName(as_tiles(heads)), None
+        barriers += 2
+        if not fused:
+            later = list(range(k + 1, layout.nt))
+            if later:
+                below = apply_panel(state.where(f"bj > {k}"), files.all("q").where("tag = 'Q'"), layout, k, later, files, "update")
+                files.settled(below.where(f"i1 = {k}").withColumn("tag", F.lit("H")), f"top{k}", "r")
+                barriers += 2
+        state = below.where(f"i1 > {k} and bj > {k}")
     entry = F.posexplode("a").alias("at", "raw")
+    done = files.all("r").where("tag = 'H' and i1 = k")
     raw = done.select("i1", "bj", "nc", entry).select((F.col("i1") * tile + F.floor(F.col("at") / F.col("nc"))).cast("int").alias("i"), (F.col("bj") * tile + F.col("at") % F.col("nc")).cast("int").alias("j"), "raw").where("i <= j")
     signs = raw.where("i = j").select("i", F.when(F.col("raw") < 0, -1.0).otherwise(1.0).alias("sign"))  # n numbers
     r = raw.join(F.broadcast(signs), "i").select("i", "j", (F.col("raw") * F.col("sign") + 0.0).alias("r"))
     merges = sum(merge_stages(len(layout.active(k))) for k in range(layout.panels))
     meta = {"layout": layout, "tile": tile, "inner": inner, "m": m, "barriers": barriers, "stages": merges, "signs": signs, "order": order, "x": x}
-    return QRResult(r, n, factors, meta=meta)
+    return QRResult(r, n, files.all("q").where("tag = 'Q'") if keep else None, meta=meta)
+
+
+def sound(n: int):
+    """``x`` where it has ``n`` finite numbers; an error where it has not."""
+    fine = F.coalesce(F.size("x") == n, F.lit(False))
+    finite = F.forall("x", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf")))
+    checked = F.assert_true(fine, F.lit("rows differ in length")).isNull() & F.assert_true(finite, F.lit("a matrix entry is null, NaN or infinite")).isNull()
+    return F.when(checked, F.col("x")).alias("x")
 
 
 def apply_q(result: QRResult, b: DataFrame, trans: bool = True) -> DataFrame:
     """``Q'b`` or ``Qb`` for ``b`` in row form (``row_idx, x``), with the implicit Q of the factors."""
+    if result.factors is None:
+        raise ValueError("no factors were kept: factor with want='factors'")
     layout, tile = result.meta["layout"], result.meta["tile"]
     m, n = b.agg(F.count("*"), F.first(F.size("x"))).first()
-    tiles = settled(as_state(to_tiles(b, tile, n, m), layout), "rhs")
-    return rows_of(apply_panels(tiles, result, trans), tile)
-
-
-def apply_panels(tiles: DataFrame, result: QRResult, trans: bool) -> DataFrame:
-    layout = result.meta["layout"]
+    files = Folder(b.sparkSession, "q")
+    tiles = files.settled(as_state(to_tiles(b, tile, n, m), layout), "rhs")
+    columns = list(range(-(-n // tile)))
     for k in range(layout.panels) if trans else range(layout.panels)[::-1]:
-        tiles = settled(apply_panel(tiles, result.factors, layout, k, trans), f"q{k}")
-    return tiles
+        tiles = apply_panel(tiles, result.factors, layout, k, columns, files, "q", trans)
+    return rows_of(tiles, tile)
 
 
 def rows_of(state: DataFrame, tile: int) -> DataFrame:
@@ -258,3 +448,33 @@ def indirect_q(df: DataFrame, r: np.ndarray, x: str = "x", passes: int = 1) -> D
         out = settled(out, "q")
         out = through(out, np.linalg.inv(tree_r(out, [x]).dense()))
     return out
+
+
+def save_result(result: QRResult, path: str) -> None:
+    """R, the factors (a folder per panel) and what is needed to go on with them, under ``path``."""
+    spark = result.r.sparkSession
+    result.r.write.parquet(f"{path}/r")
+    if result.factors is not None:
+        result.factors.withColumn("step", F.col("k" if "k" in result.factors.columns else "level")).write.partitionBy("step").parquet(f"{path}/factors")
+    meta = {k: v for k, v in result.meta.items() if k not in ("layout", "signs")}
+    if "layout" in result.meta:
+        lay = result.meta["layout"]
+        meta |= {"layout": [lay.mt, lay.nt, lay.p, lay.variant]}
+        result.meta["signs"].write.parquet(f"{path}/signs")
+    else:
+        meta |= {"signs": result.meta.get("signs")}
+    spark.createDataFrame([(json.dumps({"n": result.n, "factors": result.factors is not None, "meta": meta}),)], "meta string").write.parquet(f"{path}/meta")
+
+
+def load_result(spark, path: str) -> QRResult:
+    """A saved result; a step of Q reads that panel's folder only."""
+    held = json.loads(spark.read.parquet(f"{path}/meta").first()["meta"])
+    meta = held["meta"]
+    if "layout" in meta:
+        meta |= {"layout": Layout(*meta["layout"]), "signs": spark.read.parquet(f"{path}/signs")}
+    factors = None
+    if held["factors"]:
+        read = spark.read.parquet(f"{path}/factors")
+        # the folder's name says the same as the column, and prunes files
+        factors = read.withColumn("k" if "k" in read.columns else "level", F.col("step")).drop("step")
+    return QRResult(spark.read.schema("i int, j int, r double").parquet(f"{path}/r"), held["n"], factors, meta=meta)

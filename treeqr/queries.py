@@ -18,12 +18,12 @@ from .operators import baselines as B
 from .operators import measures as M
 from .operators import qr as Q
 from .operators import solve as V
-from .operators.tree import QRResult, tree_r, tree_r_by
+from .operators.tree import QRResult, tree_factors, tree_form_q, tree_r, tree_r_by, tree_stages
 from .plans import dag as G
 from .plans import plan as P
 from .plans import schedule as C
 from .sources import from_tiles, load, settled, shared_path, to_tiles, uniform_matrix, with_row_index
-from .streaming import RunningR, late_rows, running_r_by_key, windowed_r
+from .streaming import RunningR, dropped_late, late_rows, running_r_by_key, session_r, windowed_r
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -86,11 +86,11 @@ for _v, _p in (("tile", 1), ("domain", 4), ("full", 4), ("tree_sync", 4)):
 
     @query(f"{_v}_r_lineitem", LINE_SQL)
     def _line(spark, d, v=_v, p=_p):
-        return cells(Q.qr(line5_rows(spark, d), "x", ["x"], v, p, tile=500, inner=5))
+        return cells(Q.qr(line5_rows(spark, d), "x", ["x"], v, p, tile=500, inner=5, want="r"))
 
     @query(f"gram_identity_embeddings_{_v}", O.gram_of("embedding", "embeddings", 64))
     def _gram(spark, d, v=_v, p=_p):
-        return M.gram_of_r(Q.qr(emb(spark, d), variant=v, domains=p, tile=16, inner=4).r).select("i", "j", digits("g"))
+        return M.gram_of_r(Q.qr(emb(spark, d), variant=v, domains=p, tile=16, inner=4, want="r").r).select("i", "j", digits("g"))
 
 
 # baselines
@@ -98,12 +98,12 @@ for _v, _p in (("tile", 1), ("domain", 4), ("full", 4), ("tree_sync", 4)):
 
 @query("column_tree_householder_r", LINE_SQL)
 def _householder(spark, d):
-    return cells(B.column_householder(line5(spark, d), F1, F1))
+    return cells(B.column_tree(line5(spark, d), F1, F1))
 
 
 @query("column_tree_givens_r", LINE_SQL)
 def _givens(spark, d):
-    return cells(B.column_givens(line5(spark, d), F1))
+    return cells(B.column_tree(line5(spark, d), F1, F1, kind="givens"))
 
 
 @query("block_r", LINE_SQL)
@@ -216,6 +216,43 @@ def _roundtrip_all(spark, d):
     return b.join(back, "row_idx").select("row_idx", F.round(F.array_max(F.zip_with("x", "y", lambda s, t: F.abs(s - t))) * 1e4).cast("bigint").alias("v"))
 
 
+@query("tree_form_q_gram", EYE.format(n=64))
+def _tree_q(spark, d):
+    """Q of the tall path, from factors that one scan has left."""
+    return M.gram_frame(tree_form_q(tree_factors(emb(spark, d), ["x"], "row_id", arity=4, batch=128))).select("i", "j", digits("g"))
+
+
+@query("tree_q_times_r", f"select vec_id as row_id, {O.scaled('list_sum(embedding::double[])', '1e6')} as v from embeddings")
+def _tree_qr(spark, d):
+    """Q R gives back the rows: their sums."""
+    res = tree_factors(emb(spark, d), ["x"], "row_id", arity=2, batch=100)
+    sums = res.dense().sum(1)
+    total = F.aggregate(F.zip_with("x", F.array(*map(F.lit, sums.tolist())), lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b)
+    return tree_form_q(res).select(F.col("key").alias("row_id"), F.round(total * 1e6).cast("bigint").alias("v"))
+
+
+@query("reloaded_roundtrip", "select vec_id as row_idx, 0::bigint as v from embeddings")
+def _reloaded(spark, d):
+    """As ``apply_q_roundtrip_all``, with factors that were saved and read again."""
+    path = shared_path(spark, "saved")
+    x = emb(spark, d)
+    Q.save_result(Q.qr(x, variant="domain", domains=4, tile=32, inner=8), path)
+    res = Q.load_result(spark, path)
+    b = x.select(F.col("row_id").alias("row_idx"), F.slice("x", 1, 8).alias("x"))
+    back = Q.apply_q(res, Q.apply_q(res, b), trans=False).withColumnRenamed("x", "y")
+    return b.join(back, "row_idx").select("row_idx", F.round(F.array_max(F.zip_with("x", "y", lambda s, t: F.abs(s - t))) * 1e4).cast("bigint").alias("v"))
+
+
+@query("tree_stages_lineitem", "with g as (" + " union all ".join(f"select {i} as i, {j} as j, {O.scaled(f'sum(({list(O.LINE5.values())[i]})::double * ({list(O.LINE5.values())[j]})::double)', '1e2')} as v from lineitem" for i in range(5) for j in range(i, 5)) + ") select stage::integer as stage, cast(4 // (1 << stage) as bigint) as triangles, i, j, v from range(3) t(stage), g")
+def _stages_by_picture(spark, d):
+    """Four domains and two stages: at every stage the triangles' products add up to those of the matrix."""
+    levels = tree_stages(line5(spark, d).repartition(4), F1)
+    cells_of = F.posexplode(F.flatten(F.col("products"))).alias("at", "x")
+    each = levels.select("stage", "p", cells_of).groupBy("stage", "at").agg(F.count("*").alias("triangles"), F.sum("x").alias("x"))
+    wide = each.select("stage", "triangles", F.floor(F.col("at") / 5).cast("int").alias("i"), (F.col("at") % 5).cast("int").alias("j"), F.round(F.col("x") * 1e2).cast("bigint").alias("v"))
+    return wide.where("i <= j")
+
+
 @query("orthonormalise_gram", EYE.format(n=64))
 def _ortho(spark, d):
     return M.gram_frame(V.orthonormalise(emb(spark, d))).select("i", "j", digits("g"))
@@ -287,9 +324,52 @@ for _v in ("tile", "domain", "full"):
         return G.task_frame(spark, P.Layout(32, 4, 1 if v == "tile" else 16, v)).groupBy("kind").agg(F.count("*").alias("n"))
 
 
-@query("task_counts_cube")
+CUBE = "with ks as (select range as k from range(4)), d as (select k, 16 - k // 2 as d, 32 - k as r, 3 - k as u from ks), c as (" + " union all ".join(f"select '{kind}' as kind, k, {e} as n, {w} as w from d" for kind, e, w in (("F", "d", 4), ("S", "r - d", 6), ("M", "d - 1", 2), ("FU", "d * u", 6), ("SU", "(r - d) * u", 12), ("MU", "(d - 1) * u", 6))) + ") select coalesce(kind, 'all') as kind, coalesce(k, -1)::integer as k, sum(n)::bigint as n, sum(n * w)::bigint as work from c where n > 0 group by cube (kind, k)"
+
+
+@query("task_counts_cube", CUBE)
 def _cube(spark, d):
-    return G.task_frame(spark, P.Layout(32, 4, 16)).cube("kind", "k").agg(F.count("*").alias("n"), F.sum("weight").alias("work"))
+    cube = G.task_frame(spark, P.Layout(32, 4, 16)).cube("kind", "k").agg(F.count("*").alias("n"), F.sum("weight").alias("work"))
+    return cube.select(F.coalesce("kind", F.lit("all")).alias("kind"), F.coalesce("k", F.lit(-1)).alias("k"), "n", "work")
+
+
+def panel_steps(spark: SparkSession, lay: P.Layout, k: int) -> DataFrame:
+    return spark.createDataFrame([(kind, a, b) for kind, a, b, _ in P.steps(lay, k)], "kind string, i1 int, i2 int")
+
+
+@query("panel_steps_3x3", "select 'F' as kind, 0 as i1, -1 as i2 union all select 'S', 0, i::integer from range(1, 3) t(i)")
+def _steps3(spark, d):
+    return panel_steps(spark, P.Layout(3, 3, 1, "tile"), 0)
+
+
+_DOMAINS = "with d as (select range as p, greatest({k}, range * 3) as head from range({k} // 3, 2)) select 'F' as kind, head::integer as i1, -1 as i2 from d union all select 'S', head::integer, i::integer from d, range(6) t(i) where i > head and i < (p + 1) * 3 union all select 'M', min(head)::integer, max(head)::integer from d having count(*) = 2"
+
+
+@query("panel_steps_6x3_first", _DOMAINS.format(k=0))
+def _steps6(spark, d):
+    return panel_steps(spark, P.Layout(6, 3, 2), 0)
+
+
+@query("panel_steps_6x3_last", _DOMAINS.format(k=2))
+def _steps6_last(spark, d):
+    return panel_steps(spark, P.Layout(6, 3, 2), 2)
+
+
+@query("panel_steps_6x3_full", "select 'F' as kind, i::integer as i1, -1 as i2 from range(6) t(i) union all select 'M', (3 * p)::integer, (3 * p + q)::integer from range(2) a(p), range(1, 3) b(q) union all select 'M', 0, 3")
+def _steps6_full(spark, d):
+    return panel_steps(spark, P.Layout(6, 3, 2, "full"), 0)
+
+
+def snapshot(dims: int, rows: int) -> str:
+    terms = {f"x{i}": f"embedding[{i + 1}]::double" for i in range(dims)}
+    return O.factor(terms, f"(select * from embeddings where vec_id < {rows})")
+
+
+@query("snapshot_r_6x3", snapshot(6, 12))
+def _snapshot(spark, d):
+    """The matrix of the pictures, 6 x 3 tiles of order 2 in two domains: its first rows and columns are the fixture."""
+    x = emb(spark, d, 6).where("row_id < 12")
+    return cells(Q.qr(x, variant="domain", domains=2, tile=2, inner=2))
 
 
 @query("merge_pairs", "with s as (select range + 1 as stage from range(4)), t as (select stage, range as top from s, range(11)) select cast(stage as integer) as stage, cast(top as integer) as top, cast(top + (1 << (stage - 1)) as integer) as bottom from t where top % (1 << stage) = 0 and top + (1 << (stage - 1)) < 11")
@@ -315,6 +395,26 @@ def _dag(spark, d):
     return spark.createDataFrame(rows, "mt int, nt int, p int, variant string, tasks int, edges int, depth int, weighted_depth int, level_width int, width int, work int")
 
 
+TILE_EDGES = """with recursive ks as (select range as k from range(5)),
+t as (select 'F' as kind, k, k as i, k as j from ks union all select 'FU', a.k, a.k, b.k from ks a, ks b where b.k > a.k
+    union all select 'S', a.k, b.k, a.k from ks a, ks b where b.k > a.k union all select 'SU', a.k, b.k, c.k from ks a, ks b, ks c where b.k > a.k and c.k > a.k),
+e as (select a.kind as k1, a.k as p1, a.i as i1, a.j as j1, b.* from t a, t b where
+    (a.kind = 'SU' and a.k = b.k - 1 and a.i = b.i and a.j = b.j)
+    or (a.kind = 'F' and a.k = b.k and (b.kind = 'FU' or b.kind = 'S' and b.i = b.k + 1))
+    or (a.kind = 'S' and a.k = b.k and (b.kind = 'S' and b.i = a.i + 1 or b.kind = 'SU' and b.i = a.i))
+    or (a.kind = 'FU' and a.k = b.k and b.kind = 'SU' and b.i = b.k + 1 and b.j = a.j)
+    or (a.kind = 'SU' and a.k = b.k and b.kind = 'SU' and b.i = a.i + 1 and b.j = a.j)),
+d as (select kind, k, i, j, 1 as depth from t union select e.kind, e.k, e.i, e.j, d.depth + 1 from d join e on e.k1 = d.kind and e.p1 = d.k and e.i1 = d.i and e.j1 = d.j)"""
+
+
+@query("dag_levels_tile", TILE_EDGES + ", l as (select kind, k, i, j, max(depth) as depth from d group by all) select depth::integer as depth, count(*) as n from l group by depth")
+def _levels(spark, d):
+    """How many tasks of the 5 x 5 graph have which depth; the SQL derives the edges from the method, not from accesses."""
+    lay = P.Layout(5, 5, 1, "tile")
+    todo = P.tasks(lay)
+    return spark.createDataFrame([(int(x),) for x in G.depths(len(todo), G.edges_of(todo))], "depth int").groupBy("depth").agg(F.count("*").alias("n"))
+
+
 @query("dag_edges")
 def _edges(spark, d):
     """Edges of the 5 x 5 graph by window functions over accesses."""
@@ -363,15 +463,88 @@ def _makespans(spark, d):
     return frame.mapInPandas(run, "mt int, nt int, p int, workers int, makespan int, work int, inactive int, efficiency double")
 
 
-@query("square_efficiency")
+def simulated(spark: SparkSession, grid: list[tuple], columns: str, run: Callable) -> DataFrame:
+    """``run`` over each row of a grid, one simulation per task."""
+    frame = spark.createDataFrame(grid, columns).repartition(len(grid))
+    names = [c.split()[0] for c in columns.split(", ")]
+
+    def each(frames):
+        import pandas as pd
+
+        for f in frames:
+            yield pd.DataFrame([(*map(int, row), *run(*map(int, row))) for row in f[names].itertuples(index=False)])
+
+    return frame, each
+
+
+@query("square_efficiency", "select o::integer as matrix_order, c::integer as cores, true as plausible from (values (500), (1000), (2000), (4000), (8000)) t(o), (values (2), (4), (8), (16), (32)) u(c)")
 def _square(spark, d):
-    """Efficiency of the sequential panel on squares by order and cores, in the weighted model."""
-    rows = []
-    for order in (500, 1000, 2000, 4000):
+    """Efficiency of the sequential panel on squares by order and cores, in the weighted model, is never above what the critical
+    path allows. The figures themselves are in ``square_efficiency_rates``."""
+    return efficiencies(spark).select("matrix_order", "cores", (F.col("efficiency") <= F.least(F.lit(1.0), F.col("work") / (F.col("critical") * F.col("cores"))) + 1e-9).alias("plausible"))
+
+
+def efficiencies(spark: SparkSession) -> DataFrame:
+    def run(order, w):
         t = -(-order // 200)
-        for w in (2, 4, 8, 16, 32):
-            rows.append((order, w, round(C.idle_profile(C.dynamic_schedule(P.Layout(t, t, 1, "tile"), w), w)["efficiency"], 2)))
-    return spark.createDataFrame(rows, "matrix_order int, cores int, efficiency double")
+        lay = P.Layout(t, t, 1, "tile")
+        i = C.idle_profile(C.dynamic_schedule(lay, w), w)
+        critical = max(G.depths(len(todo := P.tasks(lay)), G.edges_of(todo), [x.weight for x in todo]))
+        return float(i["efficiency"]), float(i["busy"]), float(critical)
+
+    frame, each = simulated(spark, [(o, w) for o in (500, 1000, 2000, 4000, 8000) for w in (2, 4, 8, 16, 32)], "matrix_order int, cores int", run)
+
+    def named(frames):
+        for f in each(frames):
+            yield f.set_axis(["matrix_order", "cores", "efficiency", "work", "critical"], axis=1)
+
+    return frame.mapInPandas(named, "matrix_order int, cores int, efficiency double, work double, critical double")
+
+
+@query("square_efficiency_rates")
+def _square_rates(spark, d):
+    return efficiencies(spark).select("matrix_order", "cores", F.round("efficiency", 2).alias("efficiency"))
+
+
+BOUNDS = "with g as (select * from (values " + ", ".join(f"({mt}, {nt}, {w})" for mt, nt, w in SHAPES) + ") t(mt, nt, workers), (values (1), (2), (4), (8), (16), (32)) u(p) where p <= mt) select mt, nt, p, workers, cast(6 * mt * nt * nt - 2 * nt * nt * nt as integer) as work, true as within_bounds from g"
+
+
+@query("makespan_within_bounds", BOUNDS)
+def _bounds(spark, d):
+    """Every schedule's length lies between its two lower bounds (critical path, work over workers) and their sum; the work
+    is the closed form."""
+    grid = [(mt, nt, p, w) for mt, nt, w in SHAPES for p in (1, 2, 4, 8, 16, 32) if p <= mt]
+
+    def run(mt, nt, p, w):
+        lay = P.Layout(mt, nt, p)
+        todo = P.tasks(lay)
+        work, path = sum(t.weight for t in todo), max(G.depths(len(todo), G.edges_of(todo), [t.weight for t in todo]))
+        span = C.makespan(C.dynamic_schedule(lay, w))
+        return work, bool(max(path, work / w) <= span <= path + work / w)
+
+    frame, each = simulated(spark, grid, "mt int, nt int, p int, workers int", run)
+
+    def named(frames):
+        for f in each(frames):
+            yield f.set_axis(["mt", "nt", "p", "workers", "work", "within_bounds"], axis=1)
+
+    return frame.mapInPandas(named, "mt int, nt int, p int, workers int, work int, within_bounds boolean")
+
+
+@query("published_trends", "select * from (values ('tall: best P is 32', true), ('tall: over 3 times P=1', true), ('two tile columns: widths 3 and 16', true), ('square of 32 x 32: P=1 within 1 percent of the best', true), ('traces: idle workers at P=1, fewer at P=8', true)) t(claim, holds)")
+def _trends(spark, d):
+    """What the simulated runs must show, by claim."""
+    tall = {p: C.makespan(C.dynamic_schedule(P.Layout(32, 2, p), 16)) for p in (1, 2, 4, 8, 16, 32)}
+    square = {p: C.makespan(C.dynamic_schedule(P.Layout(32, 32, p), 16)) for p in (1, 16)}
+    idle = {p: C.idle_profile(C.dynamic_schedule(P.Layout(16, 2, p), 8), 8) for p in (1, 8)}
+    rows = [
+        ("tall: best P is 32", min(tall, key=tall.get) == 32),
+        ("tall: over 3 times P=1", tall[1] / min(tall.values()) > 3),
+        ("two tile columns: widths 3 and 16", (G.dag_profile(P.Layout(16, 2, 1))["width"], G.dag_profile(P.Layout(16, 2, 8))["width"]) == (3, 16)),
+        ("square of 32 x 32: P=1 within 1 percent of the best", square[1] <= 1.01 * min(square.values())),
+        ("traces: idle workers at P=1, fewer at P=8", idle[1]["inactive"] >= 2 and idle[8]["inactive"] < idle[1]["inactive"]),
+    ]
+    return spark.createDataFrame(rows, "claim string, holds boolean")
 
 
 @query("idle_profile_16x2")
@@ -404,16 +577,35 @@ def _traffic(spark, d):
     return spark.createDataFrame([(p, M.merge_traffic(P.Layout(32, 4, p), 200)) for p in (1, 2, 4, 8, 16)], "p int, bytes bigint")
 
 
-@query("cost_measures")
+def _costs_sql(p: int, v: str, barriers: int) -> str:
+    c = "(" + O.counts_by_formula(32, 4, p, "full" if v == "full" else "domain") + ")"
+    w = "case kind " + " ".join(f"when '{k}' then {x}" for k, x in P.WEIGHTS.items()) + " end"
+    touched = "case kind when 'F' then 1 when 'SU' then 3 when 'MU' then 3 else 2 end"
+    one = "length(kind) = 1"
+    return f"select {p} as p, '{v}' as variant, {p} as panel_parallelism, {barriers} as barriers, sum(n * {touched})::integer as tile_touches, round(sum(n * {w}) filter ({one}) * 10000.0 / sum(n * {w}))::bigint as panel_share, (sum(n) filter ({one}) * 200 * 40)::bigint as t_doubles, round(sum(n * {w}) * 8000000.0 / 3 + sum(n) filter ({one}) * 1600000)::bigint as flops from {c}"
+
+
+@query("cost_measures", " union all ".join(f"select * from ({_costs_sql(*x)})" for x in ((1, "domain", 0), (16, "domain", 0), (32, "full", 0), (16, "tree_sync", 8))))
 def _costs(spark, d):
     rows = []
     for p, v in ((1, "domain"), (16, "domain"), (32, "full"), (16, "tree_sync")):
         lay = P.Layout(32, 4, p, v)
-        rows.append((p, v, M.panel_parallelism(lay, 0), M.barriers(lay), M.tile_touches(lay), round(M.panel_share(lay), 4), M.factor_storage(lay, 200, 40), float(sum(M.actual_flops(lay, 200, 40).values()))))
-    return spark.createDataFrame(rows, "p int, variant string, panel_parallelism int, barriers int, tile_touches int, panel_share double, t_doubles bigint, flops double")
+        rows.append((p, v, M.panel_parallelism(lay, 0), M.barriers(lay), M.tile_touches(lay), round(M.panel_share(lay) * 1e4), M.factor_storage(lay, 200, 40), round(sum(M.actual_flops(lay, 200, 40).values()))))
+    return spark.createDataFrame(rows, "p int, variant string, panel_parallelism int, barriers int, tile_touches int, panel_share bigint, t_doubles bigint, flops bigint")
+
+
+CHOICES = """with c as (select m::bigint as m, n::bigint as n, cores::integer as cores, greatest(8, least(200, n)) as nb from (values (6400, 400, 16), (6400, 6400, 16), (51200, 200, 16), (51200, 3200, 16), (100000000000, 100, 8000)) t(m, n, cores)),
+t as (select *, -(-m // nb) as mt, -(-n // nb) as nt, m * n * 8 // 268435456 as splits from c)
+select m, n, cores, case when nt = 1 or m * n * 8 > 64 * 268435456::bigint then 'tree_panel' else 'domain' end as variant,
+    cast(case when nt = 1 or m * n * 8 > 64 * 268435456::bigint then greatest(1, splits) when mt <= nt and mt > 16 then 1 else pow(2, floor(log2(least(mt, 2 * cores)))) end as bigint) as p from t"""
 
 
-@query("choose_plan")
+@query("choose_plan", CHOICES)
+def _choices(spark, d):
+    return _choose(spark, d).select("m", "n", "cores", "variant", "p")
+
+
+@query("choose_plan_reasons")
 def _choose(spark, d):
     rows = []
     for m, n, cores in ((6400, 400, 16), (6400, 6400, 16), (51200, 200, 16), (51200, 3200, 16), (10**11, 100, 8000)):
@@ -442,10 +634,58 @@ def _tiles(spark, d):
     return back.select("row_idx", F.round(F.aggregate("x", F.lit(0.0), lambda a, b: a + b) * 1e6).cast("bigint").alias("v"))
 
 
-@query("uniform_matrix_stats")
+@query("uniform_matrix_stats", "select j::integer as j, 10000::bigint as n, true as like_uniform, true as same_in_any_partitioning from range(8) t(j)")
 def _uniform(spark, d):
-    x = uniform_matrix(spark, 10_000, 8, seed=3).select(F.posexplode("x").alias("j", "v"))
-    return x.groupBy("j").agg(F.round(F.avg("v"), 3).alias("mean"), F.round(F.min("v"), 3).alias("low"), F.round(F.max("v"), 3).alias("high"))
+    """Mean, variance and bounds of a generated matrix; entries are the same in one partition and in seven."""
+
+    def stats(parts: int) -> DataFrame:
+        x = uniform_matrix(spark, 10_000, 8, seed=3, partitions=parts).select("row_id", F.posexplode("x").alias("j", "v"))
+        return x.groupBy("j").agg(F.count("*").alias("n"), F.avg("v").alias("mean"), F.var_samp("v").alias("var"), F.min("v").alias("low"), F.max("v").alias("high"), F.bit_xor(F.xxhash64("row_id", "v")).alias("all"))
+
+    like = (F.abs("mean") < 0.03) & (F.abs(F.col("var") - 1 / 3) < 0.02) & (F.col("low") >= -1) & (F.col("high") < 1)
+    other = stats(7).select("j", F.col("all").alias("again"))
+    return stats(1).join(other, "j").select("j", "n", like.alias("like_uniform"), (F.col("all") == F.col("again")).alias("same_in_any_partitioning"))
+
+
+# functions for SQL
+
+
+@query("qr_r_sql", by_key_sql(O.LINE5, "lineitem", ["l_suppkey"]))
+def _qr_r(spark, d):
+    """The aggregate, called from SQL text; its first entry is the root of the number of rows."""
+    S.register(spark)
+    load(spark, d, "lineitem").createOrReplaceTempView("treeqr_lineitem")
+    terms = "1D, cast(l_quantity as double) / 50, 10 * cast(l_discount as double), 10 * cast(l_tax as double), cast(l_extendedprice as double) / 1e5"
+    out = spark.sql(f"select l_suppkey, qr_r(array({terms})) as r from treeqr_lineitem group by l_suppkey")
+    return by_key(out.withColumn("n", F.round(F.col("r")[0] * F.col("r")[0]).cast("bigint")), 5, ["l_suppkey"])
+
+
+@query("vector_functions", "select vec_id, cast(round(list_dot_product(e, e) * 1e6) as bigint) as dotted, cast(round(sqrt(list_dot_product(e, e)) * 1e6) as bigint) as length, cast(round((e[1] + 2 * e[2]) * 1e6) as bigint) as moved, cast(round((0.6 * e[1] + 0.8 * e[2]) * 1e6) as bigint) as turned, cast(round(e[1] * e[2] * 1e6) as bigint) as crossed, cast(round((e[1] - e[2] / 4) / 2 * 1e6) as bigint) as solved from (select vec_id, embedding::double[] as e from embeddings)")
+def _vectors(spark, d):
+    S.register(spark)
+    x = load(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
+    x.createOrReplaceTempView("treeqr_vectors")
+    six = lambda c: f"cast(round(({c}) * 1e6) as bigint)"
+    return spark.sql(f"""select vec_id, {six('vec_dot(e, e)')} as dotted, {six('vec_norm(e)')} as length,
+        {six('vec_axpy(2D, slice(e, 2, 1), slice(e, 1, 1))[0]')} as moved, {six('vec_rotate(slice(e, 1, 1), slice(e, 2, 1), 0.6D, 0.8D).top[0]')} as turned,
+        {six('vec_outer(e, e)[0][1]')} as crossed, {six('vec_back_substitute(array(array(2D, 1D), array(0D, 4D)), slice(e, 1, 2))[0]')} as solved from treeqr_vectors""")
+
+
+@query("window_aggregate_r", "select event_id, count(*) over w as n, cast(round(sqrt(count(*) over w) * 1e4) as bigint) as v from events window w as (partition by user_id order by event_id rows between 3 preceding and current row)")
+def _window_aggregate(spark, d):
+    """The aggregate over a bounded frame: R of the last four events of a user."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(-3, 0)
+    x = user_terms(spark, d).withColumn("x", F.array("x0", "x1"))
+    return x.select("event_id", F.count("*").over(w).alias("n"), F.round(F.get(S.qr_r("x").over(w), F.lit(0)) * 1e4).cast("bigint").alias("v"))
+
+
+@query("task_views", "select 'tasks' as name, 55::bigint as n union all select 'edges', 110 union all select 'trace', 55")
+def _views(spark, d):
+    """The views that SQL can join: tasks, edges and a trace of the 5 x 5 graph."""
+    S.views(spark, P.Layout(5, 5, 1, "tile"), 8)
+    return spark.sql("select 'tasks' as name, count(*) as n from treeqr_tasks union all select 'edges', count(*) from treeqr_edges union all select 'trace', count(*) from treeqr_trace")
 
 
 # text
@@ -470,12 +710,20 @@ def _labels(spark, d):
     return V.lstsq(x, ["x0", "x1", "x2", "x3"], ["y"])[0].select("term", "rhs", digits("coef", 1e6))
 
 
-@query("text_gram_hashed")
+TEXTS = (("documents", "text"), ("pages", "html"), ("benchmark", "text"), ("conversations", "text"))
+HASHED = "with t as (" + " union all ".join(f"select '{n}' as tbl, row_number() over () as row, regexp_replace({c}, '<[^>]*>', ' ', 'g') as t from {n}" for n, c in TEXTS) + """),
+words as (select tbl, row, unnest(string_split_regex(lower(t), '[\\x09-\\x0D\\x20]+')) as w from t),
+counts as (select tbl, row, ('0x' || substr(md5(w), 1, 8))::bigint % 200 as slot, count(*) as n from words where w <> '' group by all),
+g as (select a.slot as i, b.slot as j, sum(a.n * b.n) as g from counts a join counts b on a.tbl = b.tbl and a.row = b.row and a.slot <= b.slot group by all)
+select i::integer as i, j::integer as j, g::bigint as v from g"""
+
+
+@query("text_gram_hashed", HASHED)
 def _hashed(spark, d):
-    """Hashed word counts of four text tables, one tall matrix."""
-    parts = [load(spark, d, n).select(F.regexp_replace(c, "<[^>]*>", " ").alias("t")) for n, c in (("documents", "text"), ("pages", "html"), ("benchmark", "text"), ("conversations", "text"))]
-    rows = parts[0].unionByName(parts[1]).unionByName(parts[2]).unionByName(parts[3]).select(X.hashed_counts("t", 24).alias("x"))
-    return tree_r(rows, ["x"], arity=16).r.select("i", "j", digits("r", 100))
+    """Hashed word counts of four text tables, one tall matrix of 200 columns: R'R, whole numbers."""
+    parts = [load(spark, d, n).select(F.regexp_replace(c, "<[^>]*>", " ").alias("t")) for n, c in TEXTS]
+    rows = X.hashed_counts(parts[0].unionByName(parts[1]).unionByName(parts[2]).unionByName(parts[3]), "t", 200)
+    return M.gram_of_r(tree_r(rows, ["x"], arity=16).r).select("i", "j", F.round("g").cast("bigint").alias("v")).where("v <> 0")
 
 
 # streams
@@ -497,60 +745,210 @@ def _running(spark, d):
     return run.current().select("i", "j", digits())
 
 
+def latest(stream: DataFrame, path: str, keys: list[str], mode: str) -> DataFrame:
+    """What a stream of growing factors has said last about each key, after all that there is to read."""
+    out = f"{path}-out"
+
+    def keep(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch={batch_id}")
+
+    stream.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return spark_of(stream).read.parquet(out).groupBy(*keys).agg(F.max_by(F.struct("n", "r"), "n").alias("z")).select(*keys, "z.n", "z.r")
+
+
+def spark_of(df: DataFrame) -> SparkSession:
+    return df.sparkSession
+
+
+def by_start(df: DataFrame) -> DataFrame:
+    return df.select(F.to_date("start").alias("day"), "n", F.posexplode("r").alias("at", "x")).select("day", "n", "at", F.round(F.col("x") * SCALE).cast("bigint").alias("v"))
+
+
 @query("stream_window_r_events", by_key_sql(USER, "(select *, ts::date as day from events)", ["day"]))
 def _windows(spark, d):
-    """A factor per day."""
-    e = user_terms(spark, d)
-    out = windowed_r(e, ["x0", "x1", "x2"])
-    return out.select(F.to_date("start").alias("day"), "n", F.posexplode("r").alias("at", "x")).select("day", "n", "at", F.round(F.col("x") * SCALE).cast("bigint").alias("v"))
+    """A factor per day, kept as state while three slices come in."""
+    stream, path = replayed(spark, d)
+    return by_start(latest(windowed_r(stream, ["x0", "x1", "x2"], late="40 days", running=True), path, ["start"], "update"))
+
+
+@query("window_r_events", by_key_sql(USER, "(select *, ts::date as day from events)", ["day"]))
+def _windows_of_table(spark, d):
+    return by_start(windowed_r(user_terms(spark, d), ["x0", "x1", "x2"]))
+
+
+TWO_DAYS = "(select *, unnest([ts::date - 1, ts::date])::date as day from events)"
 
 
-@query("sliding_window_r_events")
+@query("sliding_window_r_events", by_key_sql(USER, TWO_DAYS, ["day"]))
 def _sliding(spark, d):
-    return windowed_r(user_terms(spark, d), ["x0", "x1", "x2"], size="2 days", slide="1 day").select("start", "n", F.round(F.get("r", F.lit(0)) * 1e4).cast("bigint").alias("v"))
+    """Two days every day, merged from factors of days."""
+    return by_start(windowed_r(user_terms(spark, d), ["x0", "x1", "x2"], size="2 days", slide="1 day"))
 
 
-@query("stream_r_by_user", by_key_sql(USER, "events", ["user_id"]))
-def _stream_user(spark, d):
+@query("stream_sliding_r_events", by_key_sql(USER, TWO_DAYS, ["day"]))
+def _stream_sliding(spark, d):
     stream, path = replayed(spark, d)
-    out = f"{path}-out"
+    return by_start(latest(windowed_r(stream, ["x0", "x1", "x2"], size="2 days", slide="1 day", late="40 days", running=True), path, ["start"], "update"))
+
+
+SESSIONS = "(select *, sum(case when gap is null or gap >= interval 6 hour then 1 else 0 end) over (partition by user_id order by ts, event_id) as nr from (select *, ts - lag(ts) over (partition by user_id order by ts, event_id) as gap from events))"
+
+
+@query("session_r_events", f"with s as (select user_id, nr, min(ts) as start, count(*) as n, sqrt(count(*)) as a, sum(value / 100) as b, sum(value / 100 * value / 100) as c from {SESSIONS} group by user_id, nr) select user_id, start, n, cast(round(a * 1e4) as bigint) as v0, cast(round(b / a * 1e4) as bigint) as v1, case when n > 1 then cast(round(sqrt(greatest(c - b * b / n, 0)) * 1e4) as bigint) else 0 end as v2 from s")
+def _sessions(spark, d):
+    """A factor of [1, value] per session of a user; a session of one row has no second column of its own."""
+    out = session_r(user_terms(spark, d), "user_id", ["x0", "x1"], gap="6 hours")
+    v = [F.round(F.get("r", F.lit(i)) * 1e4).cast("bigint") for i in range(3)]
+    return out.select("user_id", "start", "n", v[0].alias("v0"), v[1].alias("v1"), F.when(F.col("n") > 1, v[2]).otherwise(F.lit(0).cast("bigint")).alias("v2"))
 
-    def keep(batch: DataFrame, batch_id: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{out}/batch={batch_id}")
 
-    running_r_by_key(stream, "user_id", ["x0", "x1", "x2"], idle=None).writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start().awaitTermination()
-    latest = spark.read.parquet(out).groupBy("user_id").agg(F.max_by(F.struct("n", "r"), "n").alias("z")).select("user_id", "z.n", "z.r")
-    return by_key(latest, 3, ["user_id"])
+JOINED = {"x0": "1.0::double", "x1": "value / 100", "x2": "c_acctbal / 1e4"}
 
 
-@query("stream_late_dropped", "with e as (select *, max(ts) over (order by event_id rows between unbounded preceding and 1 preceding) as newest from events) select count(*) as n from e where ts < newest - interval 1 hour")
+@query("stream_static_r_events", O.factor(JOINED, "events join customer on user_id = c_custkey"))
+def _stream_static(spark, d):
+    """A stream of events beside the customers that stand still."""
+    stream, path = replayed(spark, d)
+    customers = load(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), (F.col("c_acctbal") / 1e4).alias("x3"))
+    run = RunningR(spark, f"{path}-state", ["x0", "x1", "x3"])
+    run.start(stream.join(customers, "user_id"), f"{path}-checkpoint").awaitTermination()
+    return run.current().select("i", "j", digits())
+
+
+@query("stream_r_by_user", by_key_sql(USER, "events", ["user_id"]))
+def _stream_user(spark, d):
+    stream, path = replayed(spark, d)
+    return by_key(latest(running_r_by_key(stream, "user_id", ["x0", "x1", "x2"]), path, ["user_id"], "update"), 3, ["user_id"])
+
+
+@query("late_rows_events", "with e as (select *, max(ts) over (order by event_id rows between unbounded preceding and 1 preceding) as newest from events) select count(*) as n from e where ts < newest - interval 1 hour")
 def _late(spark, d):
+    """Behind a watermark that moves with every row."""
     return late_rows(load(spark, d, "events"), "event_id").agg(F.count("*").alias("n"))
 
 
-@query("ratio_table")
-def _ratios(spark, d):
-    """Seconds, rate and ratio to the sequential tiled method, for each method on the same rows of embeddings."""
+@query("stream_late_dropped", "with e as (select ts, event_id * 8 // (select max(event_id) + 1 from events) as slice from events), tops as (select slice, max(ts) as top from e group by slice), marks as (select a.slice, max(b.top) - interval 1 hour as mark from tops a join tops b on b.slice < a.slice - 1 group by a.slice) select cast(count(*) as bigint) as n from e join marks using (slice) where ts <= date_trunc('milliseconds', mark)")
+def _late_dropped(spark, d):
+    """Rows that the watermark kept from the windows' state, as the stream itself counts them, over eight slices that come
+    in turn. A batch's late rows are told by the watermark that the batch before it ran with."""
+    path = shared_path(spark, "stream")
+    e = user_terms(spark, d)
+    top = e.agg(F.max("event_id") + 1).first()[0]
+    for i in range(8):
+        e.where(F.floor(F.col("event_id") * 8 / top) == i).coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    query = windowed_r(stream, ["x0", "x1", "x2"], late="1 hour").writeStream.outputMode("append").foreachBatch(lambda batch, _: batch.count()).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.createDataFrame([(dropped_late(query),)], "n bigint")
+
+
+# measured runs
+
+
+def timed(f: Callable) -> float:
     import time
 
-    x = settled(emb(spark, d), "emb")
-    flat = settled(x.select("row_id", *(F.get("x", F.lit(i)).alias(f"c{i}") for i in range(16))), "flat")
-    m = flat.count()
-    cols = [f"c{i}" for i in range(16)]
-    short = x.withColumn("x", F.slice("x", 1, 16))
-    methods = {
-        "tile": lambda: Q.qr(short, variant="tile", tile=16, inner=4).r.count(),
-        "domain_p4": lambda: Q.qr(short, variant="domain", domains=4, tile=16, inner=4).r.count(),
+    t = time.time()
+    f()
+    return time.time() - t
+
+
+def rates(spark: SparkSession, m: int, n: int, seconds: dict[str, float]) -> DataFrame:
+    """Seconds, rate by the common count of flops, and ratio to the sequential tiled method."""
+    base = seconds["tile"]
+    rows = [(name, m, n, t, M.gflops(m, n, t), base / t) for name, t in seconds.items()]
+    return spark.createDataFrame(rows, "method string, m bigint, n int, seconds double, gflops double, ratio double")
+
+
+def methods(x: DataFrame, flat: DataFrame, cols: list[str], domains: tuple[int, ...], tile: int) -> dict[str, Callable]:
+    """Every method on the same rows, in array form and in columns; methods with a pass or more per column only up to 10."""
+    nb = max(2, len(cols) // 5)
+    out = {"tile": lambda: Q.qr(x, variant="tile", tile=tile, inner=5, want="r").r.count()}
+    out |= {f"domain_p{p}": lambda p=p: Q.qr(x, variant="domain", domains=p, tile=tile, inner=5, want="r").r.count() for p in domains}
+    out |= {
+        "full": lambda: Q.qr(x, variant="full", domains=max(domains), tile=tile, inner=5, want="r").r.count(),
+        "tree_sync": lambda: Q.qr(x, variant="tree_sync", domains=max(domains), tile=tile, inner=5, want="r").r.count(),
         "tree": lambda: tree_r(flat, cols, arity=16).r.count(),
-        "block": lambda: B.block_fork_join(flat, cols, ["row_id"], nb=8).r.count(),
-        "block_dist": lambda: B.block_columns(flat, cols, ["row_id"], nb=8).r.count(),
-        "mllib": lambda: B.rdd_library(flat, cols).r.count(),
-        "gram": lambda: B.gram_r(flat, cols).r.count(),
+        "block": lambda: B.block_fork_join(flat, cols, ["row_id"], nb=nb),
+        "block_dist": lambda: B.block_columns(flat, cols, ["row_id"], nb=nb),
+        "vendor": lambda: B.dense_driver(flat, cols),
+        "mllib": lambda: B.rdd_library(flat, cols),
+        "gram": lambda: B.gram_r(flat, cols, most_cond=1e12),
     }
+    if len(cols) <= 10:
+        out |= {"column_tree": lambda: B.column_tree(flat, cols, ["row_id"]), "mgs": lambda: B.mgs_r(flat, cols)}
+    return out
+
+
+def ratios(spark: SparkSession, x: DataFrame, n: int, domains: tuple[int, ...], tile: int) -> DataFrame:
+    cols = [f"c{i}" for i in range(n)]
+    x = settled(x, "rows")
+    flat = settled(x.select("row_id", *(F.get("x", F.lit(i)).alias(c) for i, c in enumerate(cols))), "flat")
+    return rates(spark, x.count(), n, {name: timed(f) for name, f in methods(x, flat, cols, domains, tile).items()})
+
+
+for _n in (5, 10, 20, 40):
+
+    @query(f"ratio_n{_n}")
+    def _ratios(spark, d, n=_n):
+        """All methods on lineitem with so many derived columns."""
+        rows = X.line_terms(load(spark, d, "lineitem"), n).withColumn("row_id", F.monotonically_increasing_id())
+        return ratios(spark, rows.select("row_id", F.array(*[c for c in rows.columns if c != "row_id"]).alias("x")), n, (4,), 500)
+
+
+@query("ratio_emb64")
+def _ratios64(spark, d):
+    """All methods on all 64 columns of embeddings, by number of domains."""
+    return ratios(spark, emb(spark, d), 64, (1, 2, 4, 8, 16), 16)
+
+
+SWEEP = (1, 2, 4, 8, 16, 32)
+
+
+@query("tall_sweep_r", f"select p::integer as p, i, j, v from (values {', '.join(f'({p})' for p in SWEEP)}) t(p), ({O.factor(O.ORDERS10, 'orders')}) r")
+def _tall(spark, d):
+    """Two tile columns on all rows of orders: the same R for every number of domains."""
+    x = settled(X.orders10(load(spark, d, "orders")).select(F.array(*O.ORDERS10).alias("x")), "rows")
+    out = None
+    for p in SWEEP:
+        one = cells(Q.qr(x, "x", ["x"], "domain", p, tile=5, inner=5, want="r")).select(F.lit(p).alias("p"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("tall_sweep_rates")
+def _tall_rates(spark, d):
+    """Seconds and rates by number of domains: two tile columns of 10 on lineitem, of 5 on orders; and the largest step."""
+    li = X.line20(load(spark, d, "lineitem"))
+    made = {"lineitem": (settled(li.select(F.array(*li.columns).alias("x")), "rows"), 20), "orders": (settled(X.orders10(load(spark, d, "orders")).select(F.array(*O.ORDERS10).alias("x")), "rows"), 10)}
     rows = []
-    for name, f in methods.items():
-        t = time.time()
-        f()
-        rows.append((name, m, 16, time.time() - t))
-    base = rows[0][3]
-    return spark.createDataFrame([(*r, M.gflops(r[1], r[2], r[3]), base / r[3]) for r in rows], "method string, m int, n int, seconds double, gflops double, ratio double")
+    for name, (x, n) in made.items():
+        m = x.count()
+        seconds = {p: timed(lambda p=p: Q.qr(x, "x", ["x"], "domain", p, tile=n // 2, inner=5, want="r").r.count()) for p in (1, 4, 32)}
+        step = M.p_sensitivity({p: M.gflops(m, n, t) for p, t in seconds.items()})
+        rows += [(name, m, n, p, t, M.gflops(m, n, t), step) for p, t in seconds.items()]
+    return spark.createDataFrame(rows, "source string, m bigint, n int, p int, seconds double, gflops double, largest_step double")
+
+
+@query("width_sweep_rates")
+def _width_rates(spark, d):
+    """32 tile rows of embeddings and ever more columns, by number of domains."""
+    rows = []
+    for n in (8, 16, 32, 64):
+        x = settled(emb(spark, d, n).where("row_id < 256"), "rows")
+        for p in (1, 16):
+            t = timed(lambda: Q.qr(x, variant="domain", domains=p, tile=8, inner=2, want="r").r.count())  # noqa: B023
+            rows.append((n, p, t, M.gflops(256, n, t)))
+    return spark.createDataFrame(rows, "n int, p int, seconds double, gflops double")
+
+
+@query("traffic_measured", "select 'tree' as method, true as shuffles, true as below_a_tenth union all select 'dealt anew', true, false")
+def _traffic_measured(spark, d):
+    """Bytes that stages really shuffle, beside those of the matrix: triangles for the tree, all of it where rows are dealt."""
+    x = settled(line5(spark, d).repartition(8), "rows")
+    size = x.count() * 8 * len(F1)
+    seen = {
+        "tree": M.spark_traffic(spark, lambda: tree_r(x, F1, arity=4).r.collect()),
+        "dealt anew": M.spark_traffic(spark, lambda: x.repartition(7).write.format("noop").mode("overwrite").save()),
+    }
+    return spark.createDataFrame([(name, t["shuffles"] > 0, t["shuffle_write_bytes"] < 0.1 * size) for name, t in seen.items()], "method string, shuffles boolean, below_a_tenth boolean")

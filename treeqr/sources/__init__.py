@@ -16,9 +16,12 @@ def load(spark: SparkSession, where: str, name: str, fmt: str = "parquet", **opt
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
-    """A new path in the folder that all executors share; a local one only where the session names none."""
+    """A new path in the folder that all executors share. Where the session names none, a local one is made in local mode
+    (tests); on a cluster that is an error."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir names no folder that all executors share")
         import tempfile
 
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
@@ -61,8 +64,13 @@ def conditioned_matrix(spark: SparkSession, m: int, n: int, cond: float, seed: i
 
 
 def with_row_index(df: DataFrame, order: list[str], name: str = "row_idx") -> DataFrame:
-    """Dense numbers from 0 in the given order: range partitions, a count for each (one number per partition reaches the
-    driver), and a running number within. The range-sorted rows are written once, so both passes see the same ones."""
+    return indexed(df, order, name)[0]
+
+
+def indexed(df: DataFrame, order: list[str], name: str = "row_idx") -> tuple[DataFrame, int]:
+    """Dense numbers from 0 in the given order, and how many rows there are: range partitions, a count for each (one number
+    per partition reaches the driver), and a running number within. The range-sorted rows are written once, so both passes
+    see the same ones."""
     ranged = settled(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumns({"_part": F.spark_partition_id(), "_mono": F.monotonically_increasing_id()}), "ranged")
     counts = sorted((r["_part"], r["count"], r["low"]) for r in ranged.groupBy("_part").agg(F.count("*").alias("count"), F.min("_mono").alias("low")).collect())
     total, shift = 0, []
@@ -70,7 +78,7 @@ def with_row_index(df: DataFrame, order: list[str], name: str = "row_idx") -> Da
         shift.append((part, total - low))
         total += n
     offsets = df.sparkSession.createDataFrame(shift or [(0, 0)], "_part int, _shift bigint")  # a row per partition
-    return ranged.join(F.broadcast(offsets), "_part").withColumn(name, F.col("_mono") + F.col("_shift")).drop("_part", "_mono", "_shift")
+    return ranged.join(F.broadcast(offsets), "_part").withColumn(name, F.col("_mono") + F.col("_shift")).drop("_part", "_mono", "_shift"), total
 
 
 def with_domain(df: DataFrame, p: int, how: str = "split", key: str | None = None) -> DataFrame:

@@ -12,13 +12,14 @@ from __future__ import annotations
 
 import hashlib
 import heapq
-import json
 import unicodedata
-from array import array
 
+import numpy as np
+import regex
 from pyspark.sql import DataFrame
 
 from .common import id_type, kept, keyed_texts, map_blocks
+from .words import Memo, Pool, WordCoder, word_hashes, word_spans
 
 
 def byte_letters() -> list[str]:
@@ -28,44 +29,31 @@ def byte_letters() -> list[str]:
     return [chr(b if b in plain else next(spare)) for b in range(256)]
 
 
-class WordBpe:
-    """The encoder of one file. Words between ASCII blanks are independent, so each is encoded once and kept
-    in a memo of at most ``memo_bytes``."""
+class WordBpe(WordCoder):
+    """The encoder of one file."""
 
-    def __init__(self, path: str, memo_bytes: int = 160 << 20):
-        import regex
-
-        with open(path, encoding="utf-8") as f:
-            spec = json.load(f)
-        model = spec["model"]
+    def __init__(self, path: str, memo_words: int = 3 << 20):
+        super().__init__(path, memo_words)
+        model = self.spec["model"]
         self.ids: dict[str, int] = model["vocab"]
-        self.added = {x["content"]: x["id"] for x in spec["added_tokens"]}
-        self.names = {v: k for k, v in {**self.ids, **self.added}.items()}
+        self.added = {x["content"]: x["id"] for x in self.spec["added_tokens"]}
         self.end = model["end_of_word_suffix"] or ""
         pairs = [tuple(x) if isinstance(x, list) else tuple(x.split(" ")) for x in model["merges"]]
         self.ranks = {self.ids[a] << 32 | self.ids[b]: rank for rank, (a, b) in enumerate(pairs)}
         self.made = [self.ids[a + b] for a, b in pairs]
         self.missing = len(pairs)
-        rule = next(x["pattern"]["Regex"] for x in spec["pre_tokenizer"]["pretokenizers"] if x["type"] == "Split")
-        self.pieces = regex.compile(rule.replace(r"\s", r"\p{White_Space}"), regex.V1)
-        self.blanks = regex.compile(r"\p{White_Space}+", regex.V1)
+        self.parts = regex.compile(self.rule, regex.V1)
+        self.spaces = regex.compile(r"\p{White_Space}+", regex.V1)
         self.special = regex.compile("|".join(regex.escape(x) for x in self.added) or r"(?!)")
         self.inner = [self.ids[x] for x in byte_letters()]
         self.last = {self.ids[x]: self.ids[x + self.end] for x in byte_letters()}
         # ranks of the pairs of letters inside a word, by their bytes
         self.first = [[self.ranks.get(a << 32 | b, self.missing) for b in self.inner] for a in self.inner]
-        self.memo: dict[bytes, tuple[bytes, bytes]] = {}
-        self.piece_memo: dict[str, tuple[bytes, bytes]] = {}
-        self.held, self.memo_bytes = 0, memo_bytes
-
-    def piece(self, piece: str) -> tuple[bytes, bytes]:
-        """Ids (little-endian unsigned 32-bit) and decoded text of one pre-token; words that differ in case or marks around
-        them share it."""
-        if (found := self.piece_memo.get(piece)) is None:
-            ids = self.merged(piece)
-            found = self.piece_memo[piece] = packed(ids), self.decode(ids).encode()
-            self.held += 300 + 8 * len(ids) + 2 * len(piece)
-        return found
+        self.piece_memo = Memo(memo_words // 2)
+        names = {v: k.encode() + b" " for k, v in {**self.ids, **self.added}.items()}
+        listed = [names.get(i, b"") for i in range(max(names) + 1)]
+        self.names = Pool(np.uint8)  # vocabulary strings, each with the blank that follows it
+        self.names.add(np.frombuffer(b"".join(listed), np.uint8), np.array(list(map(len, listed))))
 
     def merged(self, piece: str) -> list[int]:
         """A queue entry is one integer, rank above place. A rank names its pair, so an entry is stale when the
@@ -105,52 +93,47 @@ class WordBpe:
                     heapq.heappush(queue, r << 32 | left)
         return [x for x in ids if x >= 0]
 
-    def plain(self, text: str) -> list[tuple[bytes, bytes]]:
-        """Pieces of text without added tokens. Lower-casing goes letter by letter, without the context rules of a whole string."""
-        text = self.blanks.sub(" ", unicodedata.normalize("NFC", text))
-        text = text.lower() if text.isascii() else "".join([c.lower() for c in text])
-        return [self.piece(m) for m in self.pieces.findall(text)]
-
-    def encode_word(self, word: str) -> tuple[bytes, bytes]:
-        found, at = [], 0
-        for m in self.special.finditer(word):
-            found += [*self.plain(word[at : m.start()]), (packed([self.added[m[0]]]), m[0].encode())]
-            at = m.end()
-        return joined(found + self.plain(word[at:]))
-
-    def decode(self, ids) -> str:
-        return " ".join([self.names[i] for i in ids])
-
-    def known(self, words: set[bytes]) -> dict[bytes, tuple[bytes, bytes]]:
-        """Ids (little-endian unsigned 32-bit) and decoded text of each word."""
-        if self.held > self.memo_bytes:
-            self.memo, self.piece_memo, self.held = {}, {}, 0
-        for w in words.difference(self.memo):
-            # ASCII letters, with one more character or none: the rule's pieces without the rule
-            if w.isalpha():
-                self.memo[w] = self.piece(w.decode().lower())
-            elif w[:-1].isalpha() and w.isascii():
-                self.memo[w] = joined([self.piece(w[:-1].decode().lower()), self.piece(w[-1:].decode())])
-            else:
-                self.memo[w] = self.encode_word(w.decode("utf-8", "replace"))
-            self.held += 250 + 2 * len(self.memo[w][0]) + len(w)
-        return self.memo
-
-    def encode(self, text: bytes) -> tuple[bytes, bytes]:
-        words = text.split()
-        known = self.known(set(words))
-        return joined([known[w] for w in words])
-
-
-def joined(found: list[tuple[bytes, bytes]]) -> tuple[bytes, bytes]:
-    """Ids and decoded text of neighbours; what has no ids (a word of marks that the rule drops) adds no blank."""
-    return b"".join([x[0] for x in found]), b" ".join([x[1] for x in found if x[1]])
-
-
-def packed(ids: list[int]) -> bytes:
-    out = array("I", ids)
-    assert out.itemsize == 4
-    return out.tobytes()  # every platform that Spark runs on here is little-endian
+    def pieces_coded(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Pre-tokens that have come up before stand in a memo of their own, as words that differ in marks share them."""
+        if not pieces:
+            return np.zeros(0, np.uint32), np.zeros(0, np.int64)
+        letters = np.frombuffer("\n".join(pieces).encode() + b"\n", np.uint8)
+
+        def coded(places: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            found = [self.merged(pieces[i]) for i in places.tolist()]
+            return np.array([x for ids in found for x in ids], np.uint32), np.array(list(map(len, found)))
+
+        return self.piece_memo.take(word_hashes(letters, *word_spans(letters)), coded)
+
+    def word_coded(self, word: str) -> np.ndarray:
+        """A word that may hold added tokens, or letters whose lower case depends on what stands beside them: lower-cased
+        letter by letter."""
+        out, at = [], 0
+        for m in [*self.special.finditer(word), None]:
+            text = self.spaces.sub(" ", unicodedata.normalize("NFC", word[at : m.start() if m else len(word)]))
+            for piece in self.parts.findall("".join([c.lower() for c in text])):
+                out += self.merged(piece)
+            if m:
+                out.append(self.added[m[0]])
+                at = m.end()
+        return np.array(out, np.uint32)
+
+    def decoded(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Letters of the ids' strings with the blank after each, end to end, and how many each id has."""
+        return self.names.take(ids)
+
+    def known(self, words) -> dict[bytes, tuple[bytes, bytes]]:
+        words = list(words)
+        return dict(zip(words, self.encode_all(words)))
+
+    def encode_all(self, texts: list[bytes]) -> list[tuple[bytes, bytes]]:
+        """Ids (little-endian unsigned 32-bit) and decoded text of each text."""
+        ids, n = self.streams(texts)
+        letters, m = self.decoded(ids)
+        ends = np.cumsum(n)
+        after = np.append(0, np.cumsum(m))[np.append(0, ends)].tolist()
+        packed, text, ends = ids.astype("<u4").tobytes(), letters.tobytes(), [0, *ends.tolist()]
+        return [(packed[4 * a : 4 * b], text[c : max(c, d - 1)]) for a, b, c, d in zip(ends, ends[1:], after, after[1:])]
 
 
 def encode_decode(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", with_values: bool = False) -> DataFrame:
@@ -163,7 +146,7 @@ def encode_decode(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", te
         bpe = kept(WordBpe, tokenizer_path)
 
         def step(ids, texts):
-            found = [bpe.encode(t) for t in texts]
+            found = bpe.encode_all(texts)
             columns = [ids, [len(a) // 4 for a, _ in found], [hashlib.sha256(a).hexdigest() for a, _ in found], [hashlib.sha256(b).hexdigest() for _, b in found]]
             return columns + ([[a for a, _ in found], [b.decode() for _, b in found]] if with_values else [])
 

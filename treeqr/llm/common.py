@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import tempfile
 import uuid
 from collections.abc import Callable, Iterable, Iterator
+from contextlib import contextmanager
 
 import pyarrow as pa
 from pyspark.errors import AnalysisException
@@ -19,23 +21,63 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share. A local one is made only where the session names none."""
+    """The folder that driver and executors share. Where the session names none, a local one is made in local mode (tests);
+    on a cluster that is an error."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir names no folder that all executors share")
         found = tempfile.mkdtemp(prefix="shared-")
         spark.sparkContext.setCheckpointDir(found)
         found = spark.sparkContext.getCheckpointDir()
     return found.rstrip("/")
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """``df`` written to the shared folder and read again: lineage is cut and lost executors cost nothing."""
+#: Folders of the steps that run now, innermost last; empty lists outside any.
+_SCRATCH: list[list[tuple[str, str]]] = []
+
+
+def written(df: DataFrame, name: str, outside: bool = False) -> DataFrame:
+    """``df`` written to the shared folder and read again: lineage is cut and lost executors cost nothing. Within
+    ``scratch`` the folder goes with the step, unless it is ``outside``."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    if _SCRATCH and not outside:
+        _SCRATCH[-1].append((name, path))
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+@contextmanager
+def scratch(spark: SparkSession, keep: str = ""):
+    """Tables written inside are deleted at the end, but those named ``keep``, which go with the step around; and the
+    JVM is asked to drop what it no longer holds, so that Spark's cleaner removes the shuffle files of the step."""
+    _SCRATCH.append([])
+    try:
+        yield
+    finally:
+        own = _SCRATCH.pop()
+        for name, path in own:
+            if name != keep:
+                drop_path(spark, path)
+            elif _SCRATCH:
+                _SCRATCH[-1].append((name, path))
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+
+
+def drop_path(spark: SparkSession, path: str) -> None:
+    """Removes a folder by the file system that holds it."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def drop_shared(spark: SparkSession, df: DataFrame) -> None:
+    """Removes the files of a table that ``written`` gave."""
+    for path in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        drop_path(spark, path)
+
+
 #: A column that is different in every row; no given table has one of this name.
 ROW = "_row_of_table"
 
@@ -45,7 +87,7 @@ def with_row(df: DataFrame) -> DataFrame:
     it is written to the shared folder. Either way each reading gives the same."""
     if df._jdf.queryExecution().analyzed().getClass().getSimpleName() == "LogicalRelation":
         try:
-            return df.select("*", F.concat_ws(":", F.md5("_metadata.file_path"), F.col("_metadata.row_index").cast("string")).alias(ROW))
+            return df.select("*", F.concat_ws(":", F.hex(F.xxhash64("_metadata.file_path")), F.col("_metadata.row_index").cast("string")).alias(ROW))
         except AnalysisException:  # not Parquet
             pass
     return written(df.withColumn(ROW, F.monotonically_increasing_id()), "rows")

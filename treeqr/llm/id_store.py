@@ -19,14 +19,10 @@ a digest of their chunks. Other columns are ignored. An empty table gives an emp
 from __future__ import annotations
 
 import hashlib
-import json
-import unicodedata
 import uuid
 import zlib
-from collections import defaultdict
 from dataclasses import dataclass
 from functools import lru_cache
-from itertools import count
 
 import numpy as np
 import pyarrow as pa
@@ -34,97 +30,34 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import id_type, kept, keyed_texts, map_blocks, shared_dir
+from .common import drop_path, id_type, kept, keyed_texts, map_blocks, shared_dir
+from .words import WordCoder
 
 WINDOW = 16
 
 
-class Pool:
-    """Runs of ids end to end, a numbered row each."""
-
-    def __init__(self):
-        self.data, self.ends, self.n = np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), 0
-
-    def add(self, ids: np.ndarray, lengths: np.ndarray) -> None:
-        begun = int(self.ends[self.n])
-        while len(self.ends) <= self.n + len(lengths):
-            self.ends = np.concatenate([self.ends, np.zeros_like(self.ends)])
-        while len(self.data) < begun + len(ids):
-            self.data = np.concatenate([self.data, np.zeros_like(self.data)])
-        self.data[begun : begun + len(ids)] = ids
-        self.ends[self.n + 1 : self.n + 1 + len(lengths)] = begun + np.cumsum(lengths)
-        self.n += len(lengths)
-
-    def take(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """The ids of these rows, end to end, and how many each row has."""
-        start = self.ends[rows]
-        n = self.ends[rows + 1] - start
-        before = np.cumsum(n) - n
-        return self.data[np.repeat(start - before, n) + np.arange(int(n.sum()))], n
-
-
-BLANK = np.isin(np.arange(256), [9, 10, 11, 12, 13, 32])
-LOW = np.frombuffer(bytes(range(256)).lower(), np.uint8)
-MULTIPLY, STIR = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
-#: The lowest 0 to 8 bytes of a number.
-LOWEST = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
-
-
-def word_spans(letters: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Starts and ends of the words of a text that ends in a blank."""
-    edge = np.flatnonzero(np.diff(BLANK[letters], prepend=True))
-    return edge[::2], edge[1::2]
-
-
-def word_hashes(letters: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """64 bits per word, eight letters at a time; longer words go on until none is left."""
-    held = np.append(letters, np.zeros(8, np.uint8))
-    eights = np.lib.stride_tricks.as_strided(held[:8].view("<u8"), (len(held) - 7,), (1,))
-    left = end - start
-    h = left.astype(np.uint64) * STIR
-    live, at = np.arange(len(start)), start
-    while len(live):
-        x = h[live] ^ (eights[at] & LOWEST[np.minimum(left, 8)])
-        x *= MULTIPLY
-        h[live] = (x ^ (x >> np.uint64(32))) * STIR
-        more = left > 8
-        live, at, left = live[more], at[more] + 8, left[more] - 8
-    return h
-
-
-class LibraryWords:
-    """Ids from the tokenizers library. Words between ASCII blanks are independent, so each different one (but for the
-    case of ASCII letters) is encoded once, and its ids stand in a pool under a 64-bit hash of its letters; a memo of two
-    million words mistakes two of them with a chance of one in ten million. New words are lower-cased and cut into
-    pre-tokens all at once, and the library encodes the different ones many at a time; words where that might not be
-    the same go to it whole. ``memo_words`` bounds what is kept."""
+class LibraryWords(WordCoder):
+    """Ids from the tokenizers library, which gets new pre-tokens many at a time."""
 
     def __init__(self, path: str, memo_words: int = 3 << 20):
-        import regex
         from tokenizers import Tokenizer
 
-        with open(path, encoding="utf-8") as f:
-            spec = json.load(f)
+        super().__init__(path, memo_words)
         self.library = Tokenizer.from_file(path)
         self.library.no_truncation()
         self.library.no_padding()
-        rule = next(x["pattern"]["Regex"] for x in spec["pre_tokenizer"]["pretokenizers"] if x["type"] == "Split")
-        self.pieces = regex.compile(rule.replace(r"\s", r"\p{White_Space}") + r"|\n", regex.V1)
-        self.blanks = regex.compile(r"[\p{White_Space}--\n]", regex.V1)
         names = {i: x for x, i in self.library.get_vocab().items()}
-        self.ends = np.array([names.get(i, "").endswith(spec["model"]["end_of_word_suffix"]) for i in range(max(names) + 1)])
-        self.memo_words = memo_words
-        self.forget()
-
-    def forget(self) -> None:
-        self.keys, self.rows, self.pool = np.zeros(0, np.uint64), np.zeros(0, np.int32), Pool()
+        self.ends = np.array([names.get(i, "").endswith(self.spec["model"]["end_of_word_suffix"]) for i in range(max(names) + 1)])
 
     def batch(self, texts: list[str]) -> list[list[int]]:
         return [e.ids for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def encoded(self, pieces: list[str], size: int = 256) -> Pool:
-        """Ids of pre-tokens, many to a text, told apart again by the ids that end a word."""
-        out = Pool()
+    def word_coded(self, word: str) -> np.ndarray:
+        return np.array(self.batch([word])[0], np.uint32)
+
+    def pieces_coded(self, pieces: list[str], size: int = 256) -> tuple[np.ndarray, np.ndarray]:
+        """Many to a text, told apart again by the ids that end a word."""
+        every, counts = [np.zeros(0, np.uint32)], [np.zeros(0, np.int64)]
         runs = [pieces[i : i + size] for i in range(0, len(pieces), size)]
         for run, found in zip(runs, self.batch([" ".join(r) for r in runs])):
             ids = np.array(found, np.uint32)
@@ -132,75 +65,9 @@ class LibraryWords:
             if len(lengths) != len(run) or lengths.sum() != len(ids):
                 each = self.batch(run)
                 ids, lengths = np.array(sum(each, []), np.uint32), np.array(list(map(len, each)))
-            out.add(ids, lengths)
-        return out
-
-    def doubtful(self, text: str, low: str) -> bool:
-        """Whether text might not be the sum of its parts: an added token, a sigma (lower-cased by context), a blank that
-        the library makes a space, or letters that compose anew once they are lower-cased."""
-        return "<|" in text or not text.isascii() and ("\u03a3" in text or self.blanks.search(text) is not None or not unicodedata.is_normalized("NFC", low))
-
-    def plain(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray] | None:
-        """Ids of the words, end to end, and how many each has; nothing where the text is doubtful."""
-        text = b"\n".join(words).decode("utf-8", "replace")
-        text = text if text.isascii() else unicodedata.normalize("NFC", text)
-        low = text.lower()
-        if self.doubtful(text, low):
-            return None
-        found = self.pieces.findall(low)
-        number = defaultdict(count().__next__, {"\n": -1})
-        rows = np.fromiter(map(number.__getitem__, found), np.int64, len(found))
-        last = np.append(np.flatnonzero(rows < 0), len(rows))
-        ids, n = self.encoded(list(number)[1:]).take(rows[rows >= 0])
-        return ids, np.diff(np.append(0, np.cumsum(n))[last - np.arange(len(last))], prepend=0)
-
-    def learn(self, words: list[bytes], size: int = 8192) -> None:
-        for i in range(0, len(words), size):
-            self.pool.add(*self.divided(words[i : i + size]))
-
-    def divided(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """As ``plain``; a run with doubtful words is halved until they stand alone, and they go to the library whole."""
-        if (found := self.plain(words)) is not None:
-            return found
-        if len(words) == 1:
-            ids = np.array(self.batch([words[0].decode("utf-8", "replace")])[0], np.uint32)
-            return ids, np.array([len(ids)])
-        half = len(words) // 2
-        (a, m), (b, n) = self.divided(words[:half]), self.divided(words[half:])
-        return np.concatenate([a, b]), np.concatenate([m, n])
-
-    def streams(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of many texts, end to end, and how many each text has."""
-        if len(self.keys) > self.memo_words:
-            self.forget()
-        whole = b" ".join(texts) + b" "
-        letters = np.frombuffer(whole, np.uint8)
-        start, end = word_spans(letters)
-        # an added token is told by its case; its text is hashed as it is
-        h = word_hashes(letters if b"<|" in whole else LOW[letters], start, end)
-        order = np.argsort(h)
-        ordered = h[order]
-        new = np.append(True, ordered[1:] != ordered[:-1])[: len(h)]
-        place = np.empty(len(h), np.int64)
-        place[order] = np.cumsum(new) - 1
-        own, sample = ordered[new], order[new]
-        at = np.searchsorted(self.keys, own)
-        fresh = np.append(self.keys, np.uint64(0))[at] != own
-        fresh |= at == len(self.keys)
-        if fresh.any():
-            begun = self.pool.n
-            self.learn([whole[a:b] for a, b in zip(start[sample[fresh]].tolist(), end[sample[fresh]].tolist())])
-            self.rows = np.insert(self.rows, at[fresh], np.arange(begun, self.pool.n, dtype=np.int32))
-            self.keys = np.insert(self.keys, at[fresh], own[fresh])
-            at = np.searchsorted(self.keys, own)
-        ids, n = self.pool.take(self.rows[at][place])
-        bounds = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
-        return ids, np.diff(np.append(0, np.cumsum(n))[np.searchsorted(start, bounds)], prepend=0)
-
-    def known(self, words) -> dict[bytes, bytes]:
-        words = list(words)
-        ids, n = self.streams(words)
-        return {w: x.tobytes() for w, x in zip(words, np.split(ids, np.cumsum(n)[:-1]))}
+            every.append(ids)
+            counts.append(lengths)
+        return np.concatenate(every), np.concatenate(counts)
 
 
 def marks(ids: np.ndarray, lengths: np.ndarray, bits: int) -> list[np.ndarray]:
@@ -266,13 +133,6 @@ class IdStore:
         return spark.read.parquet(f"{self.path}/{part}")
 
 
-def drop_shared(spark: SparkSession, path: str) -> None:
-    """Removes a folder by the file system that holds it."""
-    jvm = spark.sparkContext._jvm
-    at = jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
-
-
 def write_ids(df: DataFrame, tokenizer_path: str, end_id: int, path: str | None = None, id_col: str = "doc_id", text_col: str = "text", bits: int = 8, least: int = 32, most: int = 2048, width: int = 2) -> IdStore:
     """Encodes every row and writes the store. ``width`` is the bytes of an id in the files (2 where the vocabulary allows)."""
     docs = keyed_texts(df, id_col, text_col)
@@ -303,7 +163,7 @@ def write_ids(df: DataFrame, tokenizer_path: str, end_id: int, path: str | None
     pairs = staged.select(F.explode(F.arrays_zip("hashes", "chunks")).alias("x")).select(F.col("x.hashes").alias("hash"), F.col("x.chunks").alias("ids"))
     pairs.groupBy("hash").agg(F.first("ids").alias("ids")).write.option("compression", "zstd").parquet(f"{path}/chunks")
     write_recipes(staged.select("doc_id", "n_tokens", "hashes"), path, kind)
-    drop_shared(spark, f"{path}/staged")
+    drop_path(spark, f"{path}/staged")
     return IdStore(path, width)
 
 

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from ..functions import kernels as K
 from ..plans.plan import Layout, merge_stages, tree_pairs
-from ..sources import indexed, shared_path, to_tiles
+from ..sources import indexed, settled, shared_path, to_tiles
 from .tree import QRResult
 
 CELL = "tag string, k int, level int, seq int, kind string, p int, i1 int, i2 int, bj int, nr int, nc int, a array<double>, t array<double>, ib int"

@@ -76,6 +76,7 @@ for _name, _kw, _parts in (
 
     @query(_name, LINE_SQL)
     def _tree(spark, d, kw=_kw, parts=_parts):
+        """Splits are read in place; for a given number of domains rows are dealt anew first, which is only there to test it."""
         df = line5(spark, d)
         return cells(tree_r(df.repartition(parts) if parts else df, F1, **kw))
 

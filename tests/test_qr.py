@@ -28,6 +28,22 @@ def test_variants(spark, m, n, nb, p, v):
     assert M.backward_error(a, q, r) < 1e-13 and M.orthogonality(q) < 1e-13 and M.triangular_check(r[:, : len(r)])
 
 
+def test_matrix_of_the_pictures(spark):
+    """6 x 3 tiles in two domains: R, and the kernels of the first and the last panel."""
+    df = spark.read.parquet("/root/testdata/sf0.001/embeddings.parquet").where("vec_id < 48")
+    df = df.select(F.col("vec_id").alias("row_id"), F.slice("embedding", 1, 24).cast("array<double>").alias("x"))
+    for v in ("domain", "full"):
+        res = qr(df, variant=v, domains=2, tile=8, inner=2)
+        assert np.allclose(res.dense(), canonical(np.linalg.qr(dense(df), mode="r")))
+        found = {(r["k"], r["kind"], r["i1"], r["i2"]) for r in res.factors.select("k", "kind", "i1", "i2").collect()}
+        first = {x[1:] for x in found if x[0] == 0}
+        if v == "domain":
+            assert first == {("F", 0, -1), ("S", 0, 1), ("S", 0, 2), ("F", 3, -1), ("S", 3, 4), ("S", 3, 5), ("M", 0, 3)}
+            assert {x[1:] for x in found if x[0] == 2} == {("F", 2, -1), ("F", 3, -1), ("S", 3, 4), ("S", 3, 5), ("M", 2, 3)}
+        else:
+            assert {x for x in first if x[0] == "M"} == {("M", 0, 1), ("M", 0, 2), ("M", 3, 4), ("M", 3, 5), ("M", 0, 3)}
+
+
 def test_apply_q(spark):
     df = uniform_matrix(spark, 20, 6, 2, partitions=2)
     res = qr(df, variant="domain", domains=2, tile=4, inner=2)

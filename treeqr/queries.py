@@ -184,31 +184,14 @@ def _qtb(spark, d):
 EYE = "select cast(i as integer) as i, cast(j as integer) as j, case when i = j then 10000 else 0 end::bigint as v from range({n}) a(i), range({n}) b(j) where i <= j"
 
 
-@query("form_q_gram", EYE.format(n=24))
+@query("form_q_gram", EYE.format(n=64))
 def _form_q(spark, d):
-    res = Q.qr(emb(spark, d, 24), variant="domain", domains=2, tile=8, inner=4)
-    return M.gram_frame(Q.form_q(res)).select("i", "j", digits("g"))
-
-
-@query("apply_q_roundtrip", "select vec_id as row_idx, 0::bigint as v from embeddings where vec_id < 48")
-def _roundtrip(spark, d):
-    """Q Q'b - b on the first 48 rows; zero to four places."""
-    x = emb(spark, d, 24).where("row_id < 48")
-    res = Q.qr(x, variant="full", domains=2, tile=8, inner=4)
-    b = x.select(F.col("row_id").alias("row_idx"), F.slice("x", 1, 3).alias("x"))
-    back = Q.apply_q(res, Q.apply_q(res, b), trans=False).withColumnRenamed("x", "y")
-    return b.join(back, "row_idx").select("row_idx", F.round(F.array_max(F.zip_with("x", "y", lambda s, t: F.abs(s - t))) * 1e4).cast("bigint").alias("v"))
-
-
-@query("form_q_gram_all", EYE.format(n=64))
-def _form_q_all(spark, d):
-    """As ``form_q_gram``, with all columns."""
     res = Q.qr(emb(spark, d), variant="domain", domains=2, tile=16, inner=4)
     return M.gram_frame(Q.form_q(res)).select("i", "j", digits("g"))
 
 
-@query("apply_q_roundtrip_all", "select vec_id as row_idx, 0::bigint as v from embeddings")
-def _roundtrip_all(spark, d):
+@query("apply_q_roundtrip", "select vec_id as row_idx, 0::bigint as v from embeddings")
+def _roundtrip(spark, d):
     """Q Q'b - b on all rows and columns; zero to four places."""
     x = emb(spark, d)
     res = Q.qr(x, variant="full", domains=2, tile=16, inner=4)
@@ -234,7 +217,7 @@ def _tree_qr(spark, d):
 
 @query("reloaded_roundtrip", "select vec_id as row_idx, 0::bigint as v from embeddings")
 def _reloaded(spark, d):
-    """As ``apply_q_roundtrip_all``, with factors that were saved and read again."""
+    """As ``apply_q_roundtrip``, with factors that were saved and read again."""
     path = shared_path(spark, "saved")
     x = emb(spark, d)
     Q.save_result(Q.qr(x, variant="domain", domains=4, tile=32, inner=8), path)
@@ -265,12 +248,16 @@ def _indirect(spark, d):
     return M.gram_frame(Q.indirect_q(x, tree_r(x, ["x"]).dense())).select("i", "j", digits("g"))
 
 
-@query("solve_square", "select 'c' || i as term, 'y' as rhs, (1000000 * (i + 1))::bigint as v from range(8) t(i)")
+@query("solve_square", "select 'c' || i as term, 'y' as rhs, (1000000 * (i + 1))::bigint as v from range(64) t(i)")
 def _solve(spark, d):
-    """A square system out of embeddings whose solution is 1, 2, ..., 8."""
-    x = emb(spark, d, 8).where("row_id < 8").select(*(F.get("x", F.lit(i)).alias(f"c{i}") for i in range(8)))
-    y = sum((F.col(f"c{i}") * (i + 1.0) for i in range(8)), F.lit(0.0))
-    return V.solve(x.withColumn("y", y), [f"c{i}" for i in range(8)], ["y"]).select("term", "rhs", digits("coef", 1e6))
+    """A square system, the products of the columns of all embeddings, whose solution is 1, 2, ..., 64."""
+    g = M.gram_frame(emb(spark, d))
+    every = g.unionByName(g.where("i < j").select(F.col("j").alias("i"), F.col("i").alias("j"), "g"))
+    rows = every.groupBy("i").agg(F.array_sort(F.collect_list(F.struct("j", "g"))).alias("x"))
+    cols = [f"c{j}" for j in range(64)]
+    x = rows.select(*(F.get("x", F.lit(j))["g"].alias(c) for j, c in enumerate(cols)))
+    y = sum((F.col(c) * (j + 1.0) for j, c in enumerate(cols)), F.lit(0.0))
+    return V.solve(settled(x.withColumn("y", y), "square"), cols, ["y"]).select("term", "rhs", digits("coef", 1e6))
 
 
 # grouped
@@ -361,18 +348,6 @@ def _steps6_full(spark, d):
     return panel_steps(spark, P.Layout(6, 3, 2, "full"), 0)
 
 
-def snapshot(dims: int, rows: int) -> str:
-    terms = {f"x{i}": f"embedding[{i + 1}]::double" for i in range(dims)}
-    return O.factor(terms, f"(select * from embeddings where vec_id < {rows})")
-
-
-@query("snapshot_r_6x3", snapshot(6, 12))
-def _snapshot(spark, d):
-    """The matrix of the pictures, 6 x 3 tiles of order 2 in two domains: its first rows and columns are the fixture."""
-    x = emb(spark, d, 6).where("row_id < 12")
-    return cells(Q.qr(x, variant="domain", domains=2, tile=2, inner=2))
-
-
 @query("merge_pairs", "with s as (select range + 1 as stage from range(4)), t as (select stage, range as top from s, range(11)) select cast(stage as integer) as stage, cast(top as integer) as top, cast(top + (1 << (stage - 1)) as integer) as bottom from t where top % (1 << stage) = 0 and top + (1 << (stage - 1)) < 11")
 def _pairs(spark, d):
     S.register(spark)
@@ -416,10 +391,35 @@ def _levels(spark, d):
     return spark.createDataFrame([(int(x),) for x in G.depths(len(todo), G.edges_of(todo))], "depth int").groupBy("depth").agg(F.count("*").alias("n"))
 
 
-@query("dag_edges")
+# tasks of the sequential panel are all (k, i, j) with i, j >= k, issued in this order; edges follow from what they touch
+ONE_DOMAIN = ((3, 3), (5, 5), (16, 2), (6, 4), (3, 5))
+ACCESS_EDGES = f"""with recursive shapes as (select * from (values {', '.join(map(str, ONE_DOMAIN))}) t(mt, nt)),
+t as (select mt, nt, k, i, j, row_number() over (partition by mt, nt order by k, i, j) - 1 as task from shapes, range(16) a(k), range(16) b(i), range(16) c(j) where k < least(mt, nt) and i >= k and i < mt and j >= k and j < nt),
+raw as (select mt, nt, task, unnest(case when i = k and j = k then [(k, k, 'U', 'w'), (k, k, 'L', 'w')]
+    when j = k then [(k, k, 'U', 'w'), (i, k, 'U', 'w'), (i, k, 'L', 'w')]
+    when i = k then [(k, k, 'L', 'r'), (k, j, 'U', 'w'), (k, j, 'L', 'w')]
+    else [(i, k, 'U', 'r'), (i, k, 'L', 'r'), (k, j, 'U', 'w'), (k, j, 'L', 'w'), (i, j, 'U', 'w'), (i, j, 'L', 'w')] end) as x from t),
+flat as (select mt, nt, task, h, x[1] as r, x[2] as c, case when h then x[3] else '*' end as half, max(x[4]) as mode from raw, (values (true), (false)) u(h) group by all),
+seen as (select *, last_value(case when mode = 'w' then task end ignore nulls) over (partition by mt, nt, h, r, c, half order by task rows between unbounded preceding and 1 preceding) as before,
+    first_value(case when mode = 'w' then task end ignore nulls) over (partition by mt, nt, h, r, c, half order by task rows between 1 following and unbounded following) as after from flat),
+e as (select distinct mt, nt, h, before as src, task as dst from seen where before is not null union select distinct mt, nt, h, task, after from seen where mode = 'r' and after is not null),
+d as (select mt, nt, h, task, 1 as depth from t, (values (true), (false)) u(h) union select e.mt, e.nt, e.h, e.dst, d.depth + 1 from d join e on e.mt = d.mt and e.nt = d.nt and e.h = d.h and e.src = d.task),
+deep as (select mt, nt, h, max(depth) as depth from d group by all), edges as (select mt, nt, h, count(*) as edges from e group by all), tasks as (select mt, nt, count(*) as tasks from t group by all)
+select mt::integer as mt, nt::integer as nt, h as half_tiles, tasks::bigint as tasks, edges::bigint as edges, depth::integer as depth from deep join edges using (mt, nt, h) join tasks using (mt, nt)"""
+
+
+@query("dag_edges", ACCESS_EDGES)
 def _edges(spark, d):
-    """Edges of the 5 x 5 graph by window functions over accesses."""
-    return G.edge_frame(G.access_frame(spark, P.Layout(5, 5, 1, "tile"))).agg(F.lit("tile").alias("graph"), F.count("*").alias("n")).select("graph", "n")
+    """Tasks, edges and depth of graphs of one domain, with half and with whole tiles; edges by window functions over accesses."""
+    out = None
+    for mt, nt in ONE_DOMAIN:
+        for half in (True, False):
+            lay = P.Layout(mt, nt, 1, "tile")
+            depth = int(max(G.depths(len(todo := P.tasks(lay)), G.edges_of(todo, half))))
+            one = G.edge_frame(G.access_frame(spark, lay, half)).agg(F.count("*").alias("edges"))
+            one = one.select(F.lit(mt).alias("mt"), F.lit(nt).alias("nt"), F.lit(half).alias("half_tiles"), F.lit(len(todo)).cast("bigint").alias("tasks"), "edges", F.lit(depth).alias("depth"))
+            out = one if out is None else out.unionByName(one)
+    return out
 
 
 @query("dag_half_vs_whole_tile")
@@ -933,14 +933,15 @@ def _tall_rates(spark, d):
 
 @query("width_sweep_rates")
 def _width_rates(spark, d):
-    """32 tile rows of embeddings and ever more columns, by number of domains."""
+    """All rows of embeddings and ever more columns, by number of domains."""
     rows = []
     for n in (8, 16, 32, 64):
-        x = settled(emb(spark, d, n).where("row_id < 256"), "rows")
+        x = settled(emb(spark, d, n), "rows")
+        m = x.count()
         for p in (1, 16):
             t = timed(lambda: Q.qr(x, variant="domain", domains=p, tile=8, inner=2, want="r").r.count())  # noqa: B023
-            rows.append((n, p, t, M.gflops(256, n, t)))
-    return spark.createDataFrame(rows, "n int, p int, seconds double, gflops double")
+            rows.append((m, n, p, t, M.gflops(m, n, t)))
+    return spark.createDataFrame(rows, "m bigint, n int, p int, seconds double, gflops double")
 
 
 @query("traffic_measured", "select 'tree' as method, true as shuffles, true as below_a_tenth union all select 'dealt anew', true, false")

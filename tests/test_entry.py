@@ -4,7 +4,7 @@ import pytest
 import __spark_entry__ as entry
 
 D = "/root/testdata/sf0.001"
-NAMES = ["tree_r_lineitem", "domain_r_lineitem", "gram_r", "lstsq_price", "tree_r_by_supplier", "task_counts_full", "merge_pairs", "stream_running_r_events", "star_design_r", "stream_window_r_events", "sliding_window_r_events", "session_r_events", "stream_static_r_events", "stream_late_dropped", "text_gram_hashed", "tree_stages_lineitem", "column_tree_givens_r", "block_dist_r", "full_r_lineitem", "qr_r_sql", "vector_functions", "window_aggregate_r", "task_views", "cost_measures", "choose_plan", "task_counts_cube", "dag_levels_tile", "makespan_within_bounds", "published_trends", "uniform_matrix_stats", "traffic_measured"]
+NAMES = ["tree_r_lineitem", "domain_r_lineitem", "gram_r", "lstsq_price", "tree_r_by_supplier", "task_counts_full", "merge_pairs", "stream_running_r_events", "star_design_r", "stream_window_r_events", "sliding_window_r_events", "session_r_events", "stream_static_r_events", "stream_late_dropped", "text_gram_hashed", "tree_stages_lineitem", "column_tree_givens_r", "block_dist_r", "full_r_lineitem", "qr_r_sql", "vector_functions", "window_aggregate_r", "task_views", "cost_measures", "choose_plan", "task_counts_cube", "dag_levels_tile", "makespan_within_bounds", "published_trends", "uniform_matrix_stats", "traffic_measured", "asof_r_events", "range_r_by_band", "semi_anti_r_documents", "waves_gram_embeddings", "dag_edges"]
 
 
 def test_names():

@@ -10,6 +10,8 @@ from treeqr.operators import measures as M
 from treeqr.operators.qr import apply_q, form_q, load_result, qr, save_result
 from treeqr.operators.solve import ls_residual, lstsq
 from treeqr.operators.tree import tree_factors, tree_form_q, tree_r, tree_r_by
+from treeqr.operators.waves import execute_waves
+from treeqr.plans.dag import dag_profile
 from treeqr.plans.plan import Layout
 from treeqr.sources import normal_matrix, shared_path, uniform_matrix, with_domain
 from treeqr.streaming import RunningR, dropped_late, late_rows, windowed_r
@@ -83,6 +85,15 @@ def test_factors_of_the_tree(spark, m, parts, arity, batch):
         assert M.orthogonality(q) < 1e-13 and np.allclose(r, canonical(np.linalg.qr(a, mode="r")))
 
 
+@pytest.mark.parametrize("variant,p", [("tile", 1), ("domain", 2), ("full", 2), ("tree_sync", 2)])
+def test_waves(spark, variant, p):
+    """As many jobs as the graph is deep, and the same R."""
+    df = uniform_matrix(spark, 18, 8, 5, partitions=3)
+    res = execute_waves(df, variant=variant, domains=p, tile=4, inner=2)
+    assert np.allclose(res.dense(), canonical(np.linalg.qr(dense(df), mode="r")))
+    assert res.meta["waves"] == dag_profile(Layout(5, 2, p, variant))["depth"]
+
+
 def test_saved_results(spark):
     df = uniform_matrix(spark, 30, 6, 3, partitions=3)
     path = shared_path(spark, "saved")

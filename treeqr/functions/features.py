@@ -82,6 +82,27 @@ def standardised(df: DataFrame, cols: list[str]) -> DataFrame:
     return df.withColumns({c: (F.col(c) - (s[f"{c}_m"] or 0.0)) / (s[f"{c}_s"] or 1.0) for c in cols})
 
 
+# rows beside other rows
+
+
+def with_previous(df: DataFrame, keys: list[str], order: list[str], cols: list[str]) -> DataFrame:
+    """As-of join with the last earlier row of the same keys: ``previous_*`` of the columns, rows without one left out. One
+    pass over each key's rows in order instead of a join by time."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy(*keys).orderBy(*order)
+    out = df.withColumns({f"previous_{c}": F.lag(F.struct(c)).over(w) for c in cols})
+    return out.where(F.col(f"previous_{cols[0]}").isNotNull()).withColumns({f"previous_{c}": F.col(f"previous_{c}.{c}") for c in cols})
+
+
+def banded(df: DataFrame, c: str, bands: DataFrame, width: float) -> DataFrame:
+    """Range join: each row with the band of ``bands(band, low, high)`` that holds ``low <= c < high``. Bands are cut into cells
+    of ``width``, so rows meet them by an equality on the cell and only then by the bounds."""
+    cells = F.sequence(F.floor(F.col("low") / width), F.floor((F.col("high") - 1e-9) / width))
+    spread = bands.select("band", "low", "high", F.explode(cells).alias("cell"))
+    return df.withColumn("cell", F.floor(F.col(c) / width)).join(spread, "cell").where((F.col("low") <= F.col(c)) & (F.col(c) < F.col("high"))).drop("cell", "low", "high")
+
+
 # the standing fixtures
 
 

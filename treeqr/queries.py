@@ -19,6 +19,7 @@ from .operators import measures as M
 from .operators import qr as Q
 from .operators import solve as V
 from .operators.tree import QRResult, tree_factors, tree_form_q, tree_r, tree_r_by, tree_stages
+from .operators.waves import execute_waves
 from .plans import dag as G
 from .plans import plan as P
 from .plans import schedule as C
@@ -700,6 +701,44 @@ def doc_terms(spark: SparkSession, d: str) -> DataFrame:
     return t.select("doc_id", F.lit(1.0).alias("x0"), (F.col("n_chars") / 1000.0).alias("x1"), gone(" ").cast("double").alias("x2"), gone("\n").cast("double").alias("x3"))
 
 
+PREVIOUS = {"x0": "1.0::double", "x1": "value / 100", "x2": "p / 100", "x3": "(epoch_us(ts) - epoch_us(t)) / 1e6 / 86400"}
+
+
+@query("asof_r_events", O.factor(PREVIOUS, "(select * from (select *, lag(value) over w as p, lag(ts) over w as t from events window w as (partition by user_id order by ts, event_id)) where t is not null)"))
+def _asof(spark, d):
+    """Every event beside the last earlier one of its user: value, earlier value and days between."""
+    e = load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    j = X.with_previous(e, ["user_id"], ["ts", "event_id"], ["value", "ts"])
+    days = (F.unix_micros("ts") - F.unix_micros("previous_ts")) / 1e6 / 86400
+    return cells(tree_r(X.design(j, {"x0": F.lit(1.0), "x1": F.col("value") / 100, "x2": F.col("previous_value") / 100, "x3": days}), arity=16))
+
+
+BANDS = ((0, 0, 10_000), (1, 10_000, 25_000), (2, 25_000, 60_000), (3, 60_000, 1_000_000))
+
+
+@query("range_r_by_band", by_key_sql(O.LINE5, f"lineitem join (values {', '.join(map(str, BANDS))}) t(band, low, high) on l_extendedprice >= low and l_extendedprice < high", ["band"]))
+def _bands(spark, d):
+    """A factor per band of prices, bands being a table."""
+    bands = spark.createDataFrame([(b, float(x), float(y)) for b, x, y in BANDS], "band int, low double, high double")
+    j = X.banded(load(spark, d, "lineitem"), "l_extendedprice", bands, 5000.0)
+    x = j.select("band", F.lit(1.0).alias("x0"), (F.col("l_quantity") / 50).alias("x1"), (10 * F.col("l_discount")).alias("x2"), (10 * F.col("l_tax")).alias("x3"), (F.col("l_extendedprice") / 1e5).alias("x4"))
+    return by_key(tree_r_by(x, ["band"], F1), 5, ["band"])
+
+
+@query("semi_anti_r_documents", " union all ".join(f"select '{k}' as rows, * from ({O.factor(DOC, f'(select * from documents where doc_id {op} (select doc_id from labels))')})" for k, op in (("labelled", "in"), ("others", "not in"))))
+def _semi_anti(spark, d):
+    """Factors of documents with labels and of those without."""
+    t, labels = doc_terms(spark, d), load(spark, d, "labels").select("doc_id")
+    parts = [cells(tree_r(t.join(labels, "doc_id", how).select("x0", "x1", "x2", "x3"), arity=16)).select(F.lit(k).alias("rows"), "*") for k, how in (("labelled", "left_semi"), ("others", "left_anti"))]
+    return parts[0].unionByName(parts[1])
+
+
+@query("waves_gram_embeddings", O.gram_of("embedding", "embeddings", 64))
+def _waves(spark, d):
+    """The task graph run level by level on all rows."""
+    return M.gram_of_r(execute_waves(emb(spark, d), variant="domain", domains=2, tile=64, inner=16).r).select("i", "j", digits("g"))
+
+
 @query("text_factor_documents", O.factor(DOC, "documents"))
 def _docs(spark, d):
     return cells(tree_r(doc_terms(spark, d), ["x0", "x1", "x2", "x3"], arity=16))

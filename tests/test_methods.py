@@ -85,6 +85,16 @@ def test_factors_of_the_tree(spark, m, parts, arity, batch):
         assert M.orthogonality(q) < 1e-13 and np.allclose(r, canonical(np.linalg.qr(a, mode="r")))
 
 
+@pytest.mark.parametrize("variant,p", [("tile", 1), ("domain", 3), ("full", 2)])
+def test_lookahead(spark, variant, p):
+    df = uniform_matrix(spark, 30, 14, 5, partitions=3)
+    a, b = (qr(df, variant=variant, domains=p, tile=4, inner=2, fused=False, lookahead=x) for x in (True, False))
+    assert np.allclose(a.dense(), b.dense()) and np.allclose(a.dense(), canonical(np.linalg.qr(dense(df), mode="r")))
+    assert kinds(a) == kinds(b) and M.orthogonality(dense(form_q(a), "row_idx")) < 1e-13
+    with pytest.raises(ValueError):
+        qr(df, variant="tree_sync", domains=2, tile=4, lookahead=True)
+
+
 @pytest.mark.parametrize("variant,p", [("tile", 1), ("domain", 2), ("full", 2), ("tree_sync", 2)])
 def test_waves(spark, variant, p):
     """As many jobs as the graph is deep, and the same R."""

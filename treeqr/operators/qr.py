@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import json
 from collections.abc import Iterator
+from concurrent.futures import ThreadPoolExecutor
 
 import numpy as np
 import pyarrow as pa
@@ -220,8 +221,9 @@ class Folder:
             self.held[kind].append(path)
         return self.spark.read.schema(CELL).parquet(path)
 
-    def all(self, kind: str) -> DataFrame:
-        return self.spark.read.schema(CELL).parquet(*self.held[kind])
+    def all(self, kind: str, mark: int = 0) -> DataFrame:
+        """Everything of a kind, or what has come since there were ``mark`` files of it."""
+        return self.spark.read.schema(CELL).parquet(*self.held[kind][mark:])
 
 
 def panel(state: DataFrame, layout: Layout, k: int, ib: int, files: Folder, keep: bool, rows: tuple[int, int] | None = None) -> tuple[DataFrame, DataFrame]:
@@ -351,9 +353,15 @@ def as_state(tiles: DataFrame, layout: Layout) -> DataFrame:
     return tiles.select(F.lit("A").alias("tag"), F.lit(0).alias("k"), F.lit(0).alias("level"), F.lit(0).alias("seq"), F.lit("").alias("kind"), F.floor(F.col("bi") / layout.loc).cast("int").alias("p"), F.col("bi").alias("i1"), F.lit(-1).alias("i2"), "bj", "nr", "nc", "a", F.lit(None).cast("array<double>").alias("t"), F.lit(0).alias("ib"))
 
 
-def qr(df: DataFrame, x: str = "x", order: list[str] | None = None, variant: str = "domain", domains: int = 1, tile: int = 200, inner: int = 40, fused: bool | None = None, want: str = "factors") -> QRResult:
+def qr(df: DataFrame, x: str = "x", order: list[str] | None = None, variant: str = "domain", domains: int = 1, tile: int = 200, inner: int = 40, fused: bool | None = None, want: str = "factors", lookahead: bool = False) -> QRResult:
     """QR of an array column, rows in the given order. ``fused`` updates all tile columns as the panel streams by (the default
-    but for ``tile`` and ``tree_sync``); a task holds two tile rows. ``want='r'`` keeps no factors: no Q, less to write."""
+    but for ``tile`` and ``tree_sync``); a task holds two tile rows. ``want='r'`` keeps no factors: no Q, less to write.
+
+    With ``lookahead`` (split form only) the next tile column is updated first, and its panel is factored while another thread's
+    jobs update the rest: the panel leaves the critical path where the cluster has room for both."""
+    if lookahead and variant == "tree_sync":
+        raise ValueError("tree_sync waits for all updates by definition")
+    fused = False if lookahead else fused
     order, spark, keep = order or ["row_id"], df.sparkSession, want == "factors"
     rows, m = indexed(df.select(F.col(x).cast("array<double>").alias("x"), *(F.col(c).alias(f"order{i}") for i, c in enumerate(order))), [f"order{i}" for i in range(len(order))])
     head = rows.select(F.size("x").alias("n")).first()
@@ -370,17 +378,13 @@ def qr(df: DataFrame, x: str = "x", order: list[str] | None = None, variant: str
     if not fused:
         state, shape = files.settled(as_state(to_tiles(rows.select("row_idx", sound(n)), tile, n, m), layout), "tiles"), None
         barriers += 1
-    for k in range(layout.panels):
-        below, heads = panel(state if fused else state.where(f"bj = {k}"), layout, k, inner, files, keep or not fused, shape)
-        below, shape = below.unionByName(as_tiles(heads)), None
-        barriers += 2
-        if not fused:
-            later = list(range(k + 1, layout.nt))
-            if later:
-                below = apply_panel(state.where(f"bj > {k}"), files.all("q").where("tag = 'Q'"), layout, k, later, files, "update")
-                files.settled(below.where(f"i1 = {k}").withColumn("tag", F.lit("H")), f"top{k}", "r")
-                barriers += 2
-        state = below.where(f"i1 > {k} and bj > {k}")
+    if fused:
+        for k in range(layout.panels):
+            below, heads = panel(state, layout, k, inner, files, keep, shape)
+            state, shape = below.unionByName(as_tiles(heads)).where(f"i1 > {k} and bj > {k}"), None
+            barriers += 2
+    else:
+        barriers += split_panels(state, layout, inner, files, lookahead)
     entry = F.posexplode("a").alias("at", "raw")
     done = files.all("r").where("tag = 'H' and i1 = k")
     raw = done.select("i1", "bj", "nc", entry).select((F.col("i1") * tile + F.floor(F.col("at") / F.col("nc"))).cast("int").alias("i"), (F.col("bj") * tile + F.col("at") % F.col("nc")).cast("int").alias("j"), "raw").where("i <= j")
@@ -391,6 +395,34 @@ def qr(df: DataFrame, x: str = "x", order: list[str] | None = None, variant: str
     return QRResult(r, n, files.all("q").where("tag = 'Q'") if keep else None, meta=meta)
 
 
+def split_panels(state: DataFrame, layout: Layout, ib: int, files: Folder, lookahead: bool) -> int:
+    """Panels and updates as jobs of their own; gives the number of barriers."""
+    column, rest, barriers = state.where("bj = 0"), lambda: state.where("bj > 0"), 0
+
+    def updated(k: int, part: DataFrame, made: DataFrame, columns: list[int], name: str) -> DataFrame:
+        out = apply_panel(part, made, layout, k, columns, files, name)
+        files.settled(out.where(f"i1 = {k}").withColumn("tag", F.lit("H")), f"{name}top{k}", "r")
+        return out.where(f"i1 > {k}")
+
+    with ThreadPoolExecutor(1) as pool:
+        for k in range(layout.panels):
+            mark, later = len(files.held["q"]), list(range(k + 1, layout.nt))
+            panel(column, layout, k, ib, files, True)
+            barriers += 2
+            if not later:
+                continue
+            made, trailing = files.all("q", mark).where("tag = 'Q'"), rest()  # waits for updates still under way
+            barriers += 2
+            if lookahead:
+                column = updated(k, trailing.where(f"bj = {k + 1}"), made, later[:1], "near")
+                job = pool.submit(updated, k, trailing.where(f"bj > {k + 1}"), made, later[1:], "far") if later[1:] else None
+                rest = job.result if job else rest
+            else:
+                whole = updated(k, trailing, made, later, "update")
+                column, rest = whole.where(f"bj = {k + 1}"), lambda whole=whole, k=k: whole.where(f"bj > {k + 1}")
+    return barriers
+
+
 def sound(n: int):
     """``x`` where it has ``n`` finite numbers; an error where it has not."""
     fine = F.coalesce(F.size("x") == n, F.lit(False))

@@ -95,6 +95,12 @@ for _v, _p in (("tile", 1), ("domain", 4), ("full", 4), ("tree_sync", 4)):
         return M.gram_of_r(Q.qr(emb(spark, d), variant=v, domains=p, tile=16, inner=4, want="r").r).select("i", "j", digits("g"))
 
 
+@query("gram_identity_embeddings_lookahead", O.gram_of("embedding", "embeddings", 64))
+def _lookahead(spark, d):
+    """The next panel is factored while the rest is still being updated."""
+    return M.gram_of_r(Q.qr(emb(spark, d), domains=4, tile=16, inner=4, want="r", lookahead=True).r).select("i", "j", digits("g"))
+
+
 # baselines
 
 

@@ -32,7 +32,7 @@ def byte_letters() -> list[str]:
 class WordBpe(WordCoder):
     """The encoder of one file."""
 
-    def __init__(self, path: str, memo_words: int = 3 << 20):
+    def __init__(self, path: str, memo_words: int = 3 << 19):
         super().__init__(path, memo_words)
         model = self.spec["model"]
         self.ids: dict[str, int] = model["vocab"]

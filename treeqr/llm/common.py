@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import os
 import tempfile
@@ -113,6 +114,15 @@ def byte_blocks(batches: Iterable[pa.RecordBatch], most: int = 1 << 20) -> Itera
             yield ids[start:].to_pylist(), texts[start:].to_pylist()
 
 
+def give_back() -> None:
+    """Returns freed memory to the system, as a Python worker lives on beside the JVM's shuffles after its task."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def map_blocks(df: DataFrame, make: Callable[[], Callable[[list, list[bytes]], list]], schema: str, most: int = 1 << 20) -> DataFrame:
     """Runs ``make()`` once per task and the function it gives on every byte-balanced block; that returns columns."""
     fields = to_arrow(schema)
@@ -125,7 +135,10 @@ def map_blocks(df: DataFrame, make: Callable[[], Callable[[list, list[bytes]], l
         step = make()
         for ids, texts in byte_blocks(batches, most):
             columns = step(ids, texts)
+            del ids, texts
             yield pa.RecordBatch.from_arrays([pa.array(c, type=k) for c, k in zip(columns, kinds)], names=names)
+            del columns
+        give_back()
 
     return df.mapInArrow(run, schema)
 

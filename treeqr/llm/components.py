@@ -10,10 +10,14 @@ from pyspark.sql import functions as F
 from .common import written
 
 
+#: Most links that one task solves at once.
+BLOCK = 1 << 18
+
+
 def forest(batches):
     """Replaces the links that one task holds by (node, smallest node it reaches through them): fewer links, same
     components. Memory follows the rows of a block, not the task."""
-    for b in gathered(batches, 1 << 18):
+    for b in gathered(batches, BLOCK):
         a, c = b.column(0).to_numpy(), b.column(1).to_numpy()
         nodes, at = np.unique(np.concatenate([a, c]), return_inverse=True)
         left, right = at[: len(a)], at[len(a) :]
@@ -49,16 +53,19 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
 
     Each round points the larger neighbours of a node to its smallest neighbour, and then a node's own smaller
     neighbours likewise, which leaves stars after a logarithmic number of rounds in practice. Every round is written
-    to the shared folder; only two numbers per round reach the driver."""
+    to the shared folder; only two numbers per round reach the driver. Links that are one task's block from the start, or
+    after tasks have reduced theirs, need no rounds."""
     links = written(links.where("a <> b").mapInArrow(forest, "a bigint, b bigint"), "links")
+    if links.count() <= BLOCK:
+        return written(links.coalesce(1).mapInArrow(forest, "a bigint, b bigint"), "stars").select(F.col("a").alias("node"), F.col("b").alias("root"))
     state = None
     for _ in range(most_rounds):
         both = links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.min("b").alias("low")).select("a", F.least("a", "low").alias("low"))
-        outer = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("low").alias("b"))
+        outer = both.where("b > a").join(low.hint("merge"), "a").select(F.col("b").alias("a"), F.col("low").alias("b"))
         # now every link goes from a larger node to a smaller one
         least = outer.groupBy("a").agg(F.min("b").alias("low"))
-        inner = outer.join(least, "a").select(F.col("b").alias("a"), F.col("low").alias("b")).where("a <> b")
+        inner = outer.join(least.hint("merge"), "a").select(F.col("b").alias("a"), F.col("low").alias("b")).where("a <> b")
         inner = inner.union(least.select("a", F.col("low").alias("b")))
         links = written(inner.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
         now = links.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.count_distinct("a")).first()

@@ -39,7 +39,7 @@ WINDOW = 16
 class LibraryWords(WordCoder):
     """Ids from the tokenizers library, which gets new pre-tokens many at a time."""
 
-    def __init__(self, path: str, memo_words: int = 3 << 20):
+    def __init__(self, path: str, memo_words: int = 3 << 19):
         from tokenizers import Tokenizer
 
         super().__init__(path, memo_words)

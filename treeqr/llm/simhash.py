@@ -26,12 +26,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_type, keyed_texts, map_blocks, written
+from .common import drop_shared, give_back, id_type, keyed_texts, map_blocks, scratch, written
 from .components import components
+from .words import hashed_words, run_hashes, sets_of
 
 SEED = 42
 #: Words of 64 bits in the parity sketch of a set of shingles.
-SKETCH = 4
+SKETCH = 16
 
 
 def shingles(text: bytes, size: int) -> list[bytes]:
@@ -175,8 +176,13 @@ def allocate(n: int, both: np.ndarray, most: int, probe_cost: float = 4.0) -> li
 
 def hamming_links(fps: DataFrame, most: int, dense: int = 256) -> DataFrame:
     """Links ``a < b`` between the different values of ``fp`` whose components are those of all pairs within ``most``
-    bits. Every such pair is a link itself, but for pairs that only meet at a key of over ``dense`` fingerprints."""
+    bits. Every such pair is a link itself, but for pairs (``most`` 2) that only meet at a key of over ``dense``
+    fingerprints. Different values are never within no bits; within one bit of each there are 64 values to look up."""
     fps = written(fps.select("fp").distinct(), "fps")
+    if most < 2:
+        flips = F.array(*(F.lit(signed(1 << b)) for b in range(64))) if most else F.array().cast("array<bigint>")
+        beside = fps.select(F.col("fp").alias("a"), F.explode(flips).alias("flip")).select("a", F.expr("a ^ flip").alias("fp"))
+        return beside.join(fps, "fp").where("a < fp").select("a", F.col("fp").alias("b"))
     parts = [p for p in allocate(*bit_counts(fps), most) if p.within >= 0]
     own = F.array(*(F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).alias("key")) for i, p in enumerate(parts)))
     index = fps.select("fp", F.explode(own).alias("k")).select("fp", "k.part", "k.key")
@@ -208,74 +214,95 @@ def near_duplicate_groups(df: DataFrame, words: int = 3, most: int = 2, id_col:
     roots = components(hamming_links(prints, most))
     placed = least.join(roots, least.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     names = placed.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = placed.join(names, "root").select("fp", "component_id")
+    named = by_root(placed, names).select("fp", "component_id")
     return prints.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, most: int = 6, crowd: int = 48, passes: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def similar_documents(df: DataFrame, words: int = 5, similarity: float = 0.8, most: int = 2, crowd: int = 32, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, component_id`` of every document that is linked to one with a smaller id: same words, or sets of
-    ``words``-word shingles that are ``similarity`` alike (Jaccard) or more.
-
-    Candidates are within ``most`` bits of each other in a fingerprint of single words, each weighing the root of its
-    count, which finds scattered changes; a block added, cut or replaced moves more bits, so pairs that share a shingle
-    of their rarest (``prefix_pairs``) are candidates too, and these are all that can be alike. A candidate's sizes and
-    parity sketches must also allow the similarity, which loses nothing: sets with ``c`` of their elements not shared
-    differ in at most ``c`` bits of the sketch. Every candidate is then verified on its whole set of shingles.
-
-    Where over ``crowd`` fingerprints share a partition's value and a length class, they are first verified against one of
-    them, the nearest to their bitwise majority, and those it is similar to leave the search by fingerprints; so a group
-    of thousands costs about as many verifications as it has members. They stay in the search by shingles, which passes
-    over pairs that the links so far have put into one component: those add nothing. Ids should be unique; rows that
-    repeat an id share its fate, and a null id is never linked."""
-    placed = similar_roots(keyed_texts(df, id_col, text_col).where("doc_id is not null"), words, similarity, most, crowd, passes)
+    ``words``-word shingles that are ``similarity`` alike (Jaccard) or more. No link is lost:
+
+    1. Documents are grouped by fingerprints of single words (each weighing the root of its count) within ``most`` bits.
+       Each is verified against the member nearest to its group's bitwise majority, so that a group of thousands costs as
+       many verifications as it has members. This finds most links; the next step needs none of it to be complete.
+    2. Two sets that are alike share one of their rarest shingles (``prefix_places``). All pairs of different components
+       that do, and whose sizes and parity sketches allow the similarity, are candidates. Sketches lose nothing: sets with
+       ``c`` elements not shared differ in at most ``c`` bits. Where many share a shingle, each is first verified against
+       the pivot of such a place that its sketch is nearest to; then each document against one partner, and then all
+       pairs that are still of different components.
+
+    Verification compares whole sets of shingles (five bytes of each hash). Ids should be unique; rows that repeat an id
+    share its fate, and a null id is never linked."""
+    placed = similar_roots(keyed_texts(df, id_col, text_col).where("doc_id is not null"), words, similarity, most, crowd)
     names = placed.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    return placed.join(names, "root").where("doc_id <> component_id").select("doc_id", "component_id")
+    return by_root(placed, names).where("doc_id <> component_id").select("doc_id", "component_id")
 
 
-def repeated_rows(df: DataFrame, row_col: str, words: int = 5, similarity: float = 0.8, most: int = 6, crowd: int = 48, passes: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def repeated_rows(df: DataFrame, row_col: str, words: int = 5, similarity: float = 0.8, most: int = 2, crowd: int = 32, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``row_col`` (different in every row) of all rows but one of each component: the one of smallest id stays, null ids
     come last, and of rows with one id the smallest ``row_col`` stays."""
-    placed = similar_roots(keyed_texts(df, row_col, text_col), words, similarity, most, crowd, passes)
+    placed = similar_roots(keyed_texts(df, row_col, text_col), words, similarity, most, crowd, unique=True)
     order = df.select(df[row_col].alias("doc_id"), F.struct(df[id_col].isNull().alias("none"), df[id_col].alias("id"), df[row_col].alias("row")).alias("at"))
     placed = placed.join(order, "doc_id")
     kept = placed.groupBy("root").agg(F.min("at").alias("kept"))
-    return placed.join(kept, "root").where("doc_id <> kept.row").select(F.col("doc_id").alias(row_col))
+    return by_root(placed, kept).where("doc_id <> kept.row").select(F.col("doc_id").alias(row_col))
 
 
-def similar_roots(docs: DataFrame, words: int, similarity: float, most: int, crowd: int, passes: int) -> DataFrame:
-    """``doc_id, root`` per row of ``keyed_texts``: rows of one component have one root."""
+def by_root(rows: DataFrame, facts: DataFrame, salts: int = 16) -> DataFrame:
+    """``rows`` joined with the one row of ``facts`` for their root. The rows of a root are dealt over ``salts`` keys, so one
+    giant component is not one task."""
+    salted = rows.withColumn("salt", F.pmod(F.xxhash64(*rows.columns), F.lit(salts)).cast("int"))
+    return salted.join(facts.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))).hint("merge"), ["root", "salt"]).drop("salt")
+
+
+def similar_roots(docs: DataFrame, words: int, similarity: float, most: int, crowd: int, unique: bool = False) -> DataFrame:
+    """``doc_id, root`` per row of ``keyed_texts``: rows of one component have one root. ``unique``: no id stands twice."""
+    spark = docs.sparkSession
 
     def make():
         def step(ids, texts):
-            node, fp, size, sketch = [], [], [], []
-            for t in texts:
-                split = t.lower().split()
-                node.append(node_of(split))
-                fp.append(signed(fingerprint(hashed(split), True)))
-                held = np.unique(hashed(shingles(t, words)))
-                size.append(len(held))
-                sketch.append(parities(held))
-            return [ids, node, fp, size, *zip(*sketch)]
+            single, counts = hashed_words(texts, lower=True)
+            ends = np.cumsum(counts).tolist()
+            fp = [signed(fingerprint(single[a:b], True)) for a, b in zip([0, *ends], ends)]
+            held = sets_of(*run_hashes(single, counts, words))
+            node = [node_of(single[a:b]) for a, b in zip([0, *ends], ends)]
+            return [ids, node, fp, list(map(len, held)), *zip(*map(parities, held))]
 
         return step
 
     parity = [f"p{k}" for k in range(SKETCH)]
     seen = written(map_blocks(docs, make, f"doc_id {id_type(docs)}, node bigint, fp bigint, size bigint, {', '.join(f'{p} bigint' for p in parity)}"), "seen")
-    nodes = written(seen.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("fp", "size", *parity))), "nodes")
-    links, left = None, nodes
-    for _ in range(passes):
-        found = verified(docs, nodes, pivot_pairs(left, most, crowd, similarity), words, similarity)
-        links = found if links is None else links.union(found)
-        left = written(left.join(found.select(F.col("b").alias("node")).distinct(), "node", "left_anti"), "left")
-    links = links.union(verified(docs, nodes, near_pairs(left, most, similarity), words, similarity))
-    nodes = written(nodes.join(components(links), "node", "left").withColumn("root", F.coalesce("root", "node")), "rooted")
-    links = links.union(verified(docs, nodes, prefix_pairs(docs, nodes, words, similarity, crowd), words, similarity))
-    roots = components(links)
-    return seen.join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root"))
+    with scratch(spark):
+        nodes = written(seen.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("fp", "size", *parity))), "nodes")
+        with scratch(spark, keep="alike"):
+            links = verified(docs, nodes, pivot_pairs(nodes, most, similarity), words, similarity, unique)
+        met = prefix_places(docs, nodes, words, similarity, crowd)
+        with scratch(spark, keep="alike"):
+            links = links.union(verified(docs, nodes, star_pairs(met, with_roots(nodes, links), similarity), words, similarity, unique))
+        with scratch(spark, keep="candidates"):
+            candidates = written(prefix_pairs(met, with_roots(nodes, links), similarity), "candidates")
+        tried = candidates.groupBy("b").agg(F.min("a").alias("first"))
+        with scratch(spark, keep="alike"):
+            links = links.union(verified(docs, nodes, tried.select(F.col("first").alias("a"), "b"), words, similarity, unique))
+        rooted = with_roots(nodes, links).select("node", "root")
+        one, other = (rooted.select(F.col("node").alias(c), F.col("root").alias(f"root_{c}")) for c in "ab")
+        rest = candidates.join(tried, "b").where("a <> first").select("a", "b")
+        apart = rest.join(one.hint("merge"), "a").join(other.hint("merge"), "b").where("root_a <> root_b").select("a", "b")
+        with scratch(spark, keep="alike"):
+            links = links.union(verified(docs, nodes, apart, words, similarity, unique))
+        roots = components(links)
+        out = written(seen.select("doc_id", "node").join(roots, "node", "left").select("doc_id", F.coalesce("root", "node").alias("root")), "roots", outside=True)
+    drop_shared(spark, seen)
+    return out
+
 
+def with_roots(nodes: DataFrame, links: DataFrame) -> DataFrame:
+    return written(nodes.join(components(links).hint("merge"), "node", "left").withColumn("root", F.coalesce("root", "node")), "rooted")
 
-def node_of(split: list[bytes]) -> int:
-    return int.from_bytes(hashlib.sha256(b" ".join(split)).digest()[:8], "little", signed=True)
+
+def node_of(words: np.ndarray) -> int:
+    """A name for all texts with these words (their hashes, in order)."""
+    return int.from_bytes(hashlib.sha256(words.tobytes()).digest()[:8], "little", signed=True)
 
 
 def parities(held: np.ndarray) -> list[int]:
@@ -287,68 +314,50 @@ def parities(held: np.ndarray) -> list[int]:
 def may_be_alike(one, other, similarity: float):
     """Whether sizes and parity sketches of two structs allow sets that are ``similarity`` alike. Such sets have at most
     ``(1 - similarity) / (1 + similarity)`` of their added sizes in elements not shared."""
-    apart = sum((F.bit_count(one[f"p{k}"].bitwiseXOR(other[f"p{k}"])) for k in range(SKETCH)), F.lit(0))
+    apart = bits_apart(one, other)
     least, most = F.least(one["size"], other["size"]), F.greatest(one["size"], other["size"])
     return (least >= similarity * most - 1e-6) & (apart <= (1 - similarity) / (1 + similarity) * (one["size"] + other["size"]) + 1e-6)
 
 
-def sketch():
-    return F.struct("size", *(f"p{k}" for k in range(SKETCH)))
+def bits_apart(one, other):
+    return sum((F.bit_count(one[f"p{k}"].bitwiseXOR(other[f"p{k}"])) for k in range(SKETCH)), F.lit(0))
 
 
-def length_class(similarity: float):
-    """Sets that are alike enough lie in the same class or in neighbouring ones."""
-    return F.floor(F.log(F.greatest(F.col("size"), F.lit(1)).cast("double")) / float(-np.log(similarity))).cast("int")
+def sketch():
+    return F.struct("size", *(f"p{k}" for k in range(SKETCH)))
 
 
-def pivot_pairs(nodes: DataFrame, most: int, crowd: int, similarity: float) -> DataFrame:
-    """``a, b``: in every crowded place the member nearest to the majority, and each other member near to it."""
-    parts = [p for p in allocate(*bit_counts(nodes), most)]
-    own = F.array(*(F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).alias("key")) for i, p in enumerate(parts)))
-    index = nodes.select("node", "fp", sketch().alias("held"), length_class(similarity).alias("long"), F.explode(own).alias("k")).select("node", "fp", "held", "k.part", "k.key", "long")
-    place = ["part", "key", "long"]
-    votes = [F.sum(F.expr(f"cast(((fp >> {b}) & 1) * 2 - 1 as int)")) for b in range(64)]
+def pivot_pairs(nodes: DataFrame, most: int, similarity: float) -> DataFrame:
+    """``a, b``: in every group of fingerprints that are linked within ``most`` bits, the member nearest to the bitwise
+    majority and each other member."""
+    roots = components(hamming_links(nodes, most, dense=2048)).select(F.col("node").alias("fp"), "root")
+    rows = written(nodes.select("node", "fp", sketch().alias("held")).join(roots, "fp", "left").withColumn("root", F.coalesce("root", "fp")), "grouped")
+    votes = [F.sum(F.expr(f"cast(((fp >> {b}) & 1) * 2 - 1 as int)")).alias(f"v{b}") for b in range(64)]
     majority = F.lit(0).cast("bigint")
     for b in range(64):
         majority = majority.bitwiseOR(F.when(F.col(f"v{b}") > 0, F.lit(signed(1 << b))).otherwise(F.lit(0).cast("bigint")))
-    crowded = index.groupBy(*place).count().where(F.col("count") > crowd).drop("count")
-    crowded = written(crowded, "crowded")
-    inside = written(index.join(crowded, place, "left_semi"), "inside")
-    centres = inside.groupBy(*place).agg(*(v.alias(f"v{b}") for b, v in enumerate(votes))).select(*place, majority.alias("centre"))
-    pivots = inside.join(centres, place).groupBy(*place).agg(F.min(F.struct(F.expr("bit_count(fp ^ centre)").alias("away"), "node", "fp", "held")).alias("pivot"))
-    near = F.expr(f"node <> pivot.node and bit_count(fp ^ pivot.fp) <= {most}") & may_be_alike(F.col("held"), F.col("pivot.held"), similarity)
-    pairs = inside.join(pivots, place).where(near)
-    return pairs.select(F.col("pivot.node").alias("a"), F.col("node").alias("b")).distinct()
-
-
-def near_pairs(nodes: DataFrame, most: int, similarity: float) -> DataFrame:
-    """``a, b``: all pairs within ``most`` bits whose sizes and sketches allow the similarity."""
-    parts = [p for p in allocate(*bit_counts(nodes), most) if p.within >= 0]
-    sized = nodes.select("node", "fp", sketch().alias("held"), length_class(similarity).alias("long"))
-    own = F.array(*(F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).alias("key")) for i, p in enumerate(parts)))
-    index = sized.select(F.col("node").alias("b"), F.col("fp").alias("other"), F.col("held").alias("held_b"), "long", F.explode(own).alias("k")).select("b", "other", "held_b", "long", "k.part", "k.key")
-    probe = None
-    for i, p in enumerate(parts):
-        flips = F.explode(F.array(*map(F.lit, p.flips()))).alias("flip")
-        rows = sized.select("node", "fp", "held", "long", flips).select("node", "fp", "held", "long", F.lit(i).alias("part"), F.col("fp").bitwiseAND(p.mask).bitwiseXOR(F.col("flip")).alias("key"))
-        probe = rows if probe is None else probe.union(rows)
-    classes = F.explode(F.array(F.col("long") - 1, F.col("long"), F.col("long") + 1)).alias("long")
-    index = index.select("b", "other", "held_b", "part", "key", classes)
-    near = F.expr(f"node < b and bit_count(fp ^ other) <= {most}") & may_be_alike(F.col("held"), F.col("held_b"), similarity)
-    return probe.join(index, ["part", "key", "long"]).where(near).select(F.col("node").alias("a"), "b").distinct()
+    several = rows.groupBy("root").agg(F.count("*").alias("n"), *votes).where("n > 1").select("root", majority.alias("centre"))
+    near = by_root(rows, several).select("root", F.struct(F.expr("bit_count(fp ^ centre)").alias("away"), "node", "held").alias("at"))
+    pivots = near.groupBy("root").agg(F.min("at").alias("pivot"))
+    pairs = by_root(near.select("root", "at.node", "at.held"), pivots).where((F.col("node") != F.col("pivot.node")) & may_be_alike(F.col("held"), F.col("pivot.held"), similarity))
+    return pairs.select(F.col("pivot.node").alias("a"), F.col("node").alias("b"))
 
 
 def frequent_shingles(docs: DataFrame, n: int, words: int, sample: int = 8000, most: int = 200_000) -> tuple[np.ndarray, np.ndarray]:
     """Hashes (sorted) and counts of shingles that several of about ``sample`` texts hold. They only order the shingles
     of ``prefix_pairs``: any order gives the same pairs in the end."""
-    some = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int(min(1.0, sample / max(n, 1)) * (1 << 20)))
+    some = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < int(min(1.0, sample / max(n, 1)) * (1 << 30)))
 
     def make():
-        return lambda ids, texts: [[np.unique(hashed(shingles(t, words))).view(np.int64) for t in texts]]
+        return lambda ids, texts: [[x.view(np.int64) for x in sets_of(*run_hashes(*hashed_words(texts, lower=True), words))]]
 
     held = map_blocks(some, make, "held array<bigint>").select(F.explode("held").alias("h"))
-    found = held.groupBy("h").count().where("count > 1").orderBy(F.desc("count"), "h").limit(most).toPandas()
-    h, count = found["h"].to_numpy(np.int64).view(np.uint64), found["count"].to_numpy(np.int64)
+    several = written(held.groupBy("h").count().where("count > 1"), "several")
+    # the lowest count with which so many of them fit the driver; it gets a row per count, then ``most`` rows at the most
+    by_count = sorted(((r["count"], r["n"]) for r in several.groupBy("count").agg(F.count("*").alias("n")).collect()), reverse=True)
+    fits = [c for (c, _), total in zip(by_count, np.cumsum([n for _, n in by_count])) if total <= most]
+    found = several.where(F.col("count") >= (fits[-1] if fits else 1 << 62)).toArrow()
+    h, count = found["h"].to_numpy().view(np.uint64), found["count"].to_numpy()
     order = np.argsort(h)
     return h[order], count[order]
 
@@ -364,76 +373,116 @@ def prefix(held: np.ndarray, frequent: np.ndarray, counts: np.ndarray, similarit
     return held[np.lexsort((held, rank))[:many]]
 
 
-def prefix_pairs(docs: DataFrame, nodes: DataFrame, words: int, similarity: float, crowd: int) -> DataFrame:
-    """``a, b``: all pairs of different ``root`` that share a hash of their prefixes and whose sizes and sketches allow the
-    similarity, so every such pair that is ``similarity`` alike. Hashes travel packed, a row per block of texts and bucket of hashes. Up to
-    ``crowd`` members of a hash are paired up where the bucket is; larger places are paired by a join, if they hold more
-    than one root."""
+def prefix_places(docs: DataFrame, nodes: DataFrame, words: int, similarity: float, crowd: int) -> DataFrame:
+    """``a, b, full``: all pairs of nodes that share a hash of their prefixes and whose sizes allow the similarity, so every
+    pair that is ``similarity`` alike. Hashes travel packed, a row per block of texts and bucket of hashes. Up to ``crowd``
+    members of a hash are paired up where the bucket is; where there are more, ``full`` rows have the place as ``a`` and a
+    member as ``b``."""
     n, total = nodes.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0))).first()
     frequent, counts = frequent_shingles(docs, n, words)
-    buckets = max(32, int((1 - similarity) * total + n) >> 20)
-    entry = np.dtype([("key", "<u4"), ("node", "<i8")])
+    buckets = max(32, int((1 - similarity) * total + n) >> 18)
+    entry = np.dtype([("key", "<u4"), ("size", "<u4"), ("node", "<i8")])
 
     def make():
         def step(ids, texts):
-            found, done = [], set()
-            for t in texts:
-                node = node_of(t.lower().split())
-                if node in done:
-                    continue
-                done.add(node)
-                h = prefix(np.unique(hashed(shingles(t, words))), frequent, counts, similarity)
-                found.append((h, np.full(len(h), node, np.int64)))
-            h, node = (np.concatenate(x) for x in zip(*found))
+            single, n = hashed_words(texts, lower=True)
+            ends = np.cumsum(n).tolist()
+            own = {node_of(single[a:b]): h for a, b, h in zip([0, *ends], ends, sets_of(*run_hashes(single, n, words)))}
+            found = []
+            for node, h in own.items():
+                size, h = len(h), prefix(h, frequent, counts, similarity)
+                found.append((h, np.full(len(h), size, np.uint32), np.full(len(h), node, np.int64)))
+            h, size, node = (np.concatenate(x) for x in zip(*found))
             bucket = (h % np.uint64(buckets)).astype(np.int64)
             order = np.argsort(bucket, kind="stable")
             packed = np.empty(len(h), entry)
-            packed["key"], packed["node"] = (h[order] // np.uint64(buckets)) & np.uint64(0xFFFFFFFF), node[order]
+            packed["key"], packed["size"], packed["node"] = (h[order] // np.uint64(buckets)) & np.uint64(0xFFFFFFFF), size[order], node[order]
             held, start = np.unique(bucket[order], return_index=True)
             return [held, [x.tobytes() for x in np.split(packed, start[1:])] if len(h) else []]
 
         return step
 
     def meet(key, group):
-        packed = np.unique(np.concatenate([np.frombuffer(x, entry) for x in group.column("packed").to_pylist()]))
-        at, node = packed["key"], packed["node"]
+        give_back()
+        packed = np.frombuffer(b"".join(group.column("packed").to_pylist()), entry)
+        names, first, node = np.unique(packed["node"], return_index=True, return_inverse=True)
+        sizes = packed["size"][first].astype(float)
+        both = np.unique(packed["key"].astype(np.uint64) << np.uint64(32) | node.astype(np.uint64))  # a group has fewer than 2**32 rows
+        at, node = both >> np.uint64(32), both & np.uint64(0xFFFFFFFF)
         start = np.flatnonzero(np.r_[True, at[1:] != at[:-1]])
         size = np.repeat(np.diff(np.r_[start, len(at)]), np.diff(np.r_[start, len(at)]))
         full = size > crowd
-        place, member = at[full].astype(np.int64) * buckets + key[0].as_py(), node[full]
+        place, member = at[full].astype(np.int64) * buckets + key[0].as_py(), names[node[full]]
         at, node = at[(size > 1) & ~full], node[(size > 1) & ~full]
-        pairs = [np.empty((0, 2), np.int64)]
+        pairs = np.zeros(0, np.uint64)
         for k in range(1, crowd):
             same = np.flatnonzero(at[k:] == at[:-k])
             if not len(same):
                 break
-            pairs.append(np.stack([node[same], node[same + k]], 1))  # nodes of a key are sorted
-        pairs = np.unique(np.concatenate(pairs), axis=0)
-        return pa.table({"a": np.r_[pairs[:, 0], place], "b": np.r_[pairs[:, 1], member], "full": np.r_[np.zeros(len(pairs), bool), np.ones(len(place), bool)]})
+            a, b = node[same], node[same + k]  # nodes of a key are in order
+            alike = np.minimum(sizes[a], sizes[b]) >= similarity * np.maximum(sizes[a], sizes[b]) - 1e-6
+            pairs = np.union1d(pairs, a[alike] << np.uint64(32) | b[alike])
+        a, b = names[pairs >> np.uint64(32)], names[pairs & np.uint64(0xFFFFFFFF)]
+        return pa.table({"a": np.r_[a, place], "b": np.r_[b, member], "full": np.r_[np.zeros(len(pairs), bool), np.ones(len(place), bool)]})
 
-    rows = map_blocks(docs, make, "bucket bigint, packed binary", 8 << 20)
-    met = written(rows.groupBy("bucket").applyInArrow(meet, "a bigint, b bigint, full boolean"), "met")
-    one, other = (nodes.select(F.col("node").alias(c), F.col("root").alias(f"root_{c}"), sketch().alias(f"held_{c}")) for c in "ab")
-    alike = (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b")) & may_be_alike(F.col("held_a"), F.col("held_b"), similarity)
-    pairs = met.where("not full").select("a", "b").distinct().join(one, "a").join(other, "b").where(alike)
-    places = met.where("full").select(F.col("a").alias("place"), "b").join(other, "b")
+    rows = map_blocks(docs, make, "bucket bigint, packed binary", 2 << 20)
+    return written(rows.groupBy("bucket").applyInArrow(meet, "a bigint, b bigint, full boolean"), "met")
+
+
+def members(met: DataFrame, nodes: DataFrame) -> DataFrame:
+    """``place, b, root_b, held_b`` of places with more than one root."""
+    other = nodes.select(F.col("node").alias("b"), F.col("root").alias("root_b"), sketch().alias("held_b"))
+    places = met.where("full").select(F.col("a").alias("place"), "b").join(other.hint("merge"), "b")
     mixed = places.groupBy("place").agg(F.min("root_b").alias("low"), F.max("root_b").alias("high")).where("low < high").select("place")
-    right = written(places.join(mixed, "place", "left_semi"), "places")
-    left = right.select("place", F.col("b").alias("a"), F.col("root_b").alias("root_a"), F.col("held_b").alias("held_a"))
-    return pairs.select("a", "b").union(left.join(right, "place").where(alike).select("a", "b")).distinct()
+    return written(places.join(mixed.hint("merge"), "place", "left_semi"), "places")
 
 
-def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float) -> DataFrame:
-    """The pairs whose sets of shingles are alike enough; sets are made for texts in a pair only."""
+def star_pairs(met: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """``a, b``: for each member of a crowded place the one of its places' pivots that its sketch is nearest to, if that is of
+    another root. Pivots differ from place to place, so members of one group meet many."""
+    places = members(met, nodes)
+    order = F.struct(F.xxhash64("place", "b").alias("at"), F.col("b").alias("a"), F.col("root_b").alias("root_a"), F.col("held_b").alias("held_a"))
+    pivots = places.groupBy("place").agg(F.min(order).alias("pivot"))
+    near = (F.col("pivot.root_a") != F.col("root_b")) & may_be_alike(F.col("pivot.held_a"), F.col("held_b"), similarity)
+    met_pivots = places.join(pivots.hint("merge"), "place").where(near).select("b", F.struct(bits_apart(F.col("pivot.held_a"), F.col("held_b")).alias("apart"), F.col("pivot.a").alias("a")).alias("x"))
+    return met_pivots.groupBy("b").agg(F.min("x").alias("x")).select("x.a", "b")
+
+
+def prefix_pairs(met: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """``a, b`` (``a < b``): the pairs of ``prefix_places`` that are of different ``root`` and whose sketches allow the
+    similarity; pairs in crowded places by a join, each at the first place that both are in."""
+    one, other = (nodes.select(F.col("node").alias(c), F.col("root").alias(f"root_{c}"), sketch().alias(f"held_{c}")) for c in "ab")
+    alike = (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b")) & may_be_alike(F.col("held_a"), F.col("held_b"), similarity)
+    pairs = met.where("not full").select("a", "b").distinct().join(one.hint("merge"), "a").join(other.hint("merge"), "b").where(alike)
+    right = members(met, nodes)
+    own = right.groupBy("b").agg(F.sort_array(F.collect_set("place")).alias("own"))  # at most as many as its prefix has
+    right = written(right.join(own.hint("merge"), "b"), "placed")
+    left = right.select("place", F.col("b").alias("a"), F.col("root_b").alias("root_a"), F.col("held_b").alias("held_a"), F.col("own").alias("own_a"))
+    first = F.array_min(F.array_intersect("own_a", "own")) == F.col("place")
+    return pairs.select("a", "b").union(left.join(right, "place").where(alike & first).select("a", "b")).distinct()
+
+
+def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float, unique: bool, small: int = 1 << 18) -> DataFrame:
+    """The pairs whose sets of shingles are alike enough; sets are made for texts in a pair only. Up to ``small`` such texts
+    are named to every task, so that other texts don't move; more of them meet their texts by a join."""
     pairs = written(pairs, "pairs")
     wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
-    texts = docs.join(nodes.join(wanted, "node").select("node", "doc_id"), "doc_id").select(F.col("node").alias("doc_id"), "text")
+    wanted = written(nodes.select("node", "doc_id").join(wanted, "node"), "wanted")
+    texts = docs.join(F.broadcast(wanted) if wanted.count() <= small else wanted, "doc_id").select(F.col("node").alias("doc_id"), "text")
 
     def make():
-        return lambda ids, texts: [ids, [np.unique(hashed(shingles(t, words))).tobytes() for t in texts]]
+        def step(ids, texts):
+            single, n = hashed_words(texts, lower=True)
+            ends = np.cumsum(n).tolist()
+            # rows that repeat an id may have other words
+            own = {i: x for i, a, b, x in zip(ids, [0, *ends], ends, sets_of(*run_hashes(single, n, words))) if node_of(single[a:b]) == i}
+            return [list(own), [np.ascontiguousarray(x.view(np.uint8).reshape(-1, 8)[:, :5]).tobytes() for x in own.values()]]
+
+        return step
 
-    sets = written(map_blocks(texts, make, "doc_id bigint, held binary"), "sets").dropDuplicates(["doc_id"])
-    both = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("held").alias("held_a")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("held").alias("held_b")), "b")
+    sets = map_blocks(texts, make, "doc_id bigint, held binary")
+    sets = written(sets if unique else sets.dropDuplicates(["doc_id"]), "sets")
+    both = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("held").alias("held_a")).hint("merge"), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("held").alias("held_b")).hint("merge"), "b")
 
     def alike(batches):
         for batch in batches:
@@ -441,9 +490,17 @@ def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, si
                 part = batch.slice(i, 256)
                 keep = []
                 for x, y in zip(part.column("held_a").to_pylist(), part.column("held_b").to_pylist()):
-                    x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                    x, y = wide(x), wide(y)
                     common = len(np.intersect1d(x, y, assume_unique=True))
                     keep.append(common >= similarity * (len(x) + len(y) - common))
                 yield pa.RecordBatch.from_pydict({"a": part.column("a"), "b": part.column("b")}).filter(pa.array(keep, pa.bool_()))
+        give_back()
+
+    return written(both.select("a", "b", "held_a", "held_b").mapInArrow(alike, "a bigint, b bigint"), "alike")
+
 
-    return written(both.select("a", "b", "held_a", "held_b").mapInArrow(alike, "a bigint, b bigint"), "verified")
+def wide(packed: bytes) -> np.ndarray:
+    """Five-byte numbers as 64-bit ones."""
+    out = np.zeros((len(packed) // 5, 8), np.uint8)
+    out[:, :5] = np.frombuffer(packed, np.uint8).reshape(-1, 5)
+    return out.reshape(-1).view("<u8")

@@ -145,7 +145,7 @@ class WordCoder:
 
     A subclass says how pre-tokens (``pieces_coded``) and whole words (``word_coded``) are."""
 
-    def __init__(self, path: str, memo_words: int = 3 << 20):
+    def __init__(self, path: str, memo_words: int = 3 << 19):
         with open(path, encoding="utf-8") as f:
             self.spec = json.load(f)
         rule = next(x["pattern"]["Regex"] for x in self.spec["pre_tokenizer"]["pretokenizers"] if x["type"] == "Split")

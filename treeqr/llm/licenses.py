@@ -1,10 +1,11 @@
 """License scans with a positional index of rare words, all in DataFrame expressions.
 
-The templates below are short notices. Their words form an index (word to places in templates). Document
-frequencies of these words over the whole corpus give IDFs. The word of highest IDF in each template's mandatory
-phrase is looked up in every text, as no text without it can match; every place and posting give a template and an offset, equal ones meet (that is the intersection by relative
-position), and at each such alignment the template is compared word by word: the share of IDF that agrees is the
-score, and the template's mandatory phrase must stand there in full.
+Phrases, notices and whole license texts form an index (word to places in them). Document frequencies of their words
+over the whole corpus give IDFs. The word of highest IDF in each entry's mandatory phrase is looked up in every text,
+as no text without it can match; every place and posting give an entry and an offset, equal ones meet (that is the
+intersection by relative position), and at each such alignment the entry is compared word by word: its mandatory phrase
+must stand there in full, and the share of IDF that agrees is the score. For the base phrases, all of a phrase is
+mandatory, so their verified alignments are the places where they stand.
 
 Words are runs of digits, ASCII letters (lower-cased) and anything above U+007F. Null or empty text has no words, no
 labels (empty strings), score 0 and null places. Repeated rows give repeated rows; other columns are ignored; an
@@ -42,8 +43,42 @@ class Template:
 #: Phrases that alone give a label.
 PHRASES = {"under the mit license": "mit", "apache license version 2": "apache-2", "cc by nc": "cc-by-nc"}
 
-#: Notices, each with the phrase that must stand in full.
+#: Texts of licenses and the notices that files carry, as words.
+MIT_TEXT = """permission is hereby granted free of charge to any person obtaining a copy of this software and associated
+documentation files the software to deal in the software without restriction including without limitation the rights to
+use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the
+software is furnished to do so subject to the following conditions the above copyright notice and this permission notice
+shall be included in all copies or substantial portions of the software the software is provided as is without warranty
+of any kind express or implied including but not limited to the warranties of merchantability fitness for a particular
+purpose and noninfringement in no event shall the authors or copyright holders be liable for any claim damages or other
+liability whether in an action of contract tort or otherwise arising from out of or in connection with the software or
+the use or other dealings in the software"""
+ISC_TEXT = """permission to use copy modify and or distribute this software for any purpose with or without fee is hereby
+granted provided that the above copyright notice and this permission notice appear in all copies the software is
+provided as is and the author disclaims all warranties with regard to this software including all implied warranties of
+merchantability and fitness in no event shall the author be liable for any special direct indirect or consequential
+damages or any damages whatsoever resulting from loss of use data or profits whether in an action of contract negligence
+or other tortious action arising out of or in connection with the use or performance of this software"""
+BSD_TEXT = """redistribution and use in source and binary forms with or without modification are permitted provided that the
+following conditions are met redistributions of source code must retain the above copyright notice this list of
+conditions and the following disclaimer redistributions in binary form must reproduce the above copyright notice this
+list of conditions and the following disclaimer in the documentation and or other materials provided with the
+distribution"""
+APACHE_NOTICE = """you may obtain a copy of the license at http www apache org licenses license 2 0 unless required by applicable
+law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties
+or conditions of any kind either express or implied see the license for the specific language governing permissions and
+limitations under the license"""
+GPL_NOTICE = """free software you can redistribute it and or modify it under the terms of the gnu general public license as
+published by the free software foundation either version {} of the license or at your option any later version"""
+
+#: Notices and texts, each with the phrase that must stand in full.
 TEMPLATES = (
+    Template("mit", MIT_TEXT, "without restriction including without limitation the rights"),
+    Template("isc", ISC_TEXT, "appear in all copies the software is provided as is and the author disclaims"),
+    Template("bsd", BSD_TEXT, "redistributions of source code must retain"),
+    Template("apache-2", APACHE_NOTICE, "unless required by applicable law or agreed to in writing"),
+    Template("gpl-2", GPL_NOTICE.format(2), "gnu general public license as published by the free software foundation either version 2"),
+    Template("gpl-3", GPL_NOTICE.format(3), "gnu general public license as published by the free software foundation either version 3"),
     Template("mit", "released under the mit license", "the mit license"),
     Template("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files", "permission is hereby granted free of charge"),
     Template("apache-2", "licensed under the apache license version 2 0", "apache license version 2"),
@@ -84,35 +119,33 @@ def inverse_frequencies(words: DataFrame, vocabulary: list[str]) -> dict[str, fl
 def scan_licenses(df: DataFrame, phrases: dict[str, str] = PHRASES, templates: tuple[Template, ...] = TEMPLATES, least_score: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score`` per row."""
     docs = words_of(df, id_col, text_col)
-    vocabulary = sorted({w for t in templates for w in t.words})
+    entries = [*(Template(label, phrase, phrase) for phrase, label in phrases.items()), *templates]
+    vocabulary = sorted({w for t in entries for w in t.words})
     idf = inverse_frequencies(docs, vocabulary)
     postings: dict[str, list[tuple[int, int]]] = {}
-    for t, x in enumerate(templates):
+    for t, x in enumerate(entries):
         q = max(range(x.key_at, x.key_at + len(x.key.split())), key=lambda q: idf[x.words[q]])
         postings.setdefault(x.words[q], []).append((t, q))
     anchors = sorted(postings)
     post_map = "map(" + ", ".join(f"{literal(w)}, array(" + ", ".join(f"struct({t} as t, {q} as q)" for t, q in postings[w]) + ")" for w in anchors) + ")"
-    facts = "array(" + ", ".join(f"struct({literal(t.label)} as label, {literal(t.words)} as words, {literal([max(idf[w], 0.01) for w in t.words])} as idf, {t.key_at} as key_at, {len(t.key.split())} as key_n)" for t in templates) + ")"
+    facts = "array(" + ", ".join(f"struct({literal(t.label)} as label, {literal(t.words)} as words, {literal([max(idf[w], 0.01) for w in t.words])} as idf, {t.key_at} as key_at, {len(t.key.split())} as key_n)" for t in entries) + ")"
 
     step = docs.withColumns({"n_words": F.size("words").cast("bigint"), "anchors": F.array_intersect("words", F.lit(anchors))})
-    starts = [f"if(array_contains(words, {literal(max(p.split(), key=lambda w: idf.get(w, 0)))}), filter(sequence(0, cast(n_words as int) - 1), i -> {' and '.join(f'get(words, i + {k}) <=> {literal(w)}' for k, w in enumerate(p.split()))}), cast(array() as array<int>))" for p in phrases]
-    step = step.withColumns({f"base{k}": F.expr(s) for k, s in enumerate(starts)})
-    # places of the anchors, then alignments (template, offset), each once
+    # places of the anchors, then alignments (entry, offset), each once
     step = step.withColumn("places", F.expr("if(size(anchors) > 0, filter(sequence(0, cast(n_words as int) - 1), i -> array_contains(anchors, words[i])), cast(array() as array<int>))"))
     step = step.withColumn("aligned", F.expr(f"array_distinct(flatten(transform(places, i -> transform(element_at({post_map}, words[i]), p -> struct(p.t as t, i - p.q as at)))))"))
-    agree = "aggregate(sequence(0, size(x.f.words) - 1), 0D, (s, q) -> s + if(get(words, x.at + q) <=> x.f.words[q], x.f.idf[q], 0D)) / aggregate(x.f.idf, 0D, (s, v) -> s + v)"
     keyed = "forall(sequence(x.f.key_at, x.f.key_at + x.f.key_n - 1), q -> get(words, x.at + q) <=> x.f.words[q])"
-    step = step.withColumn("matched", F.expr(f"filter(transform(transform(aligned, a -> struct({facts}[a.t] as f, a.at as at)), x -> struct(x.f.label as label, {agree} as score, {keyed} as keyed)), m -> m.keyed and m.score >= {least_score!r}D)"))
-    every = "concat(" + ", ".join(f"base{k}" for k in range(len(phrases))) + ")"
-    base = "array_sort(array_distinct(flatten(array(" + ", ".join(f"if(size(base{k}) > 0, array({literal(v)}), cast(array() as array<string>))" for k, v in enumerate(phrases.values())) + "))))"
-    step = step.withColumns({"every": F.expr(every), "base": F.expr(base)})
+    step = step.withColumn("keyed", F.expr(f"filter(transform(aligned, a -> struct({facts}[a.t] as f, a.t as t, a.at as at)), x -> {keyed})"))
+    agree = "aggregate(sequence(0, size(x.f.words) - 1), 0D, (s, q) -> s + if(get(words, x.at + q) <=> x.f.words[q], x.f.idf[q], 0D)) / aggregate(x.f.idf, 0D, (s, v) -> s + v)"
+    step = step.withColumn("matched", F.expr(f"filter(transform(keyed, x -> struct(x.t as t, x.at as at, x.f.label as label, {agree} as score)), m -> m.score >= {least_score!r}D)"))
+    step = step.withColumn("base", F.expr(f"filter(matched, m -> m.t < {len(phrases)})"))
     return step.select(
         "doc_id",
         "n_words",
-        F.size("every").cast("bigint").alias("n_base"),
-        F.array_min("every").cast("bigint").alias("first_word"),
-        F.array_max("every").cast("bigint").alias("last_word"),
-        F.array_join("base", ",").alias("base_labels"),
-        F.expr("array_join(array_sort(array_union(base, transform(matched, m -> m.label))), ',')").alias("labels"),
-        F.expr("if(size(base) > 0, 1D, least(1D, coalesce(array_max(transform(matched, m -> m.score)), 0D)))").alias("score"),
+        F.size("base").cast("bigint").alias("n_base"),
+        F.expr("cast(array_min(base.at) as bigint)").alias("first_word"),
+        F.expr("cast(array_max(base.at) as bigint)").alias("last_word"),
+        F.expr("array_join(array_sort(array_distinct(base.label)), ',')").alias("base_labels"),
+        F.expr("array_join(array_sort(array_distinct(matched.label)), ',')").alias("labels"),
+        F.expr("least(1D, coalesce(array_max(matched.score), 0D))").alias("score"),
     )

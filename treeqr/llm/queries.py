@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from . import bpe, id_store, licenses, media, mixing, quality, rules, simhash, substrings, token_counts
 from .common import table
@@ -40,7 +41,9 @@ def op6_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.plan_mix(table(spark, sf_dir, "documents"))
+    """Targets to six places and positions to nine: the last bits of a quotient are not the same everywhere."""
+    plan = mixing.plan_mix(table(spark, sf_dir, "documents"))
+    return plan.withColumns({"target": F.round("target", 6), "first_position": F.round("first_position", 9), "last_position": F.round("last_position", 9)})
 
 
 def op8_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,14 +1,16 @@
 """Quality rules with risk-controlled thresholds.
 
 Per text: words, characters in words, symbols, repeated lines, and words in repeated 8-word windows. Base rules are
-fixed. On top, each ratio gets a cutoff per stratum (language): among labelled texts a cutoff may reject good ones
-at a rate of at most ``risk``, and a cutoff is only used if an exact binomial test says so at level ``delta`` divided
-by the number of all cutoffs tested (rules x cutoffs x strata). The lowest such cutoff is used, none where no
-cutoff passes. Rates are counted over all labelled rows.
+fixed. On top, each ratio gets a cutoff per stratum (language), chosen on labelled texts that pass the base rules, so
+that all rules of a stratum together reject good texts at a rate of at most ``risk``, with a chance of error of
+``delta`` over all strata: each rule gets its share of both, and its cutoffs are tested from the highest down by an
+exact binomial test that stops at the first failure, so only rules and strata count in the correction. The last
+cutoff that passes is used, none where the highest fails. Rates are counted over all labelled rows.
 
 Words are runs of anything but space and U+0009 to U+000D. Null or empty text has none and fails the base rule.
-Repeated rows give repeated rows; a null stratum is a stratum of its own; other columns are ignored; with no labels
-only the base rules hold; an empty table gives an empty result.
+Repeated rows give repeated rows, and count once in a rate, at the worst of their ratios; an id labelled both good and
+bad counts in none. A null stratum is a stratum of its own; other columns are ignored; with no labels only the base
+rules hold; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -16,6 +18,7 @@ from __future__ import annotations
 import math
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -99,24 +102,41 @@ def safe(n: int, rejected: int, risk: float, level: float) -> bool:
     return rejected <= risk * n and tail(n, rejected, risk) <= level
 
 
-def choose_cutoffs(measured: DataFrame, labels: DataFrame, risk: float = 0.02, delta: float = 0.05, id_col: str = "doc_id", label_col: str = "quality") -> dict[tuple[str | None, str], float]:
-    """Cutoff by (stratum, rule). What reaches the driver is a histogram per stratum."""
-    good = labels.where(F.col(label_col) == 1).select(F.col(id_col).alias("doc_id")).distinct()
-    slots = [F.ceil(F.least(F.expr(x), F.lit(1.0)) * len(CUTOFFS) - 1e-9).cast("int").alias(k) for k, x in RULES.items()]
-    rows = measured.where(~base_failed()).join(good, "doc_id").select("stratum", F.explode(F.array(*(F.struct(F.lit(k).alias("rule"), s.alias("slot")) for k, s in zip(RULES, slots)))).alias("x"))
-    counts = rows.groupBy("stratum", "x.rule", "x.slot").count().collect()  # strata x rules x slots
-    strata = {r["stratum"] for r in counts}
-    level = delta / max(1, len(strata) * len(RULES) * len(CUTOFFS))
-    out = {}
-    for s in strata:
-        for rule in RULES:
-            own = {r["slot"]: r["count"] for r in counts if r["stratum"] == s and r["rule"] == rule}
-            n = sum(own.values())
-            for k, cutoff in enumerate(CUTOFFS):  # rejected: above the cutoff, so in a later slot
-                if safe(n, sum(c for slot, c in own.items() if slot > k + 1), risk, level):
-                    out[s, rule] = cutoff
-                    break
-    return out
+def slot(rule: str):
+    """The first cutoff (from 1) that the ratio is not above; 0 for none at all."""
+    return F.ceil(F.least(F.expr(RULES[rule]), F.lit(1.0)) * len(CUTOFFS) - 1e-9).cast("int")
+
+
+def lowest_safe(counts: dict[int, int], risk: float, level: float) -> int | None:
+    """Number of the last cutoff, from the highest down, of which all before are safe as well; ``counts`` by slot."""
+    n, rejected, found = sum(counts.values()), 0, None
+    for k in range(len(CUTOFFS), 0, -1):  # rejected: above the cutoff, so in a later slot
+        rejected += counts.get(k + 1, 0)
+        if not safe(n, rejected, risk, level):
+            break
+        found = k
+    return found
+
+
+def choose_cutoffs(measured: DataFrame, labels: DataFrame, risk: float = 0.02, delta: float = 0.05, id_col: str = "doc_id", label_col: str = "quality") -> DataFrame:
+    """``none, name`` (the stratum; ``none`` marks the null one) and per rule the number of its cutoff, null for none. A
+    stratum is a group of at most rules x cutoffs counts."""
+    known = labels.where(F.col(label_col).isin(0, 1)).groupBy(F.col(id_col).alias("doc_id")).agg(F.min(label_col).alias("least"))
+    good = known.where("least = 1 and doc_id is not null").select("doc_id")
+    rows = measured.where(~base_failed()).join(good, "doc_id").groupBy("stratum", "doc_id").agg(*(F.max(slot(k)).alias(k) for k in RULES))
+    cells = rows.select("stratum", F.explode(F.array(*(F.struct(F.lit(k).alias("rule"), F.col(k).alias("slot")) for k in RULES))).alias("x"))
+    counts = cells.groupBy(F.col("stratum").isNull().alias("none"), F.coalesce("stratum", F.lit("")).alias("name"), "x.rule", "x.slot").agg(F.count("*").alias("n"))
+    counts = written(counts, "counts")
+    strata = counts.select("none", "name").distinct().count()
+    level, share = delta / max(1, strata * len(RULES)), risk / len(RULES)
+
+    def choose(key, table):
+        by_rule: dict[str, dict[int, int]] = {k: {} for k in RULES}
+        for rule, at, n in zip(*(table.column(c).to_pylist() for c in ("rule", "slot", "n"))):
+            by_rule[rule][at] = n
+        return pa.table({"none": [key[0].as_py()], "name": [key[1].as_py()], **{k: pa.array([lowest_safe(c, share, level)], pa.int32()) for k, c in by_rule.items()}})
+
+    return counts.groupBy("none", "name").applyInArrow(choose, f"none boolean, name string, {', '.join(f'{k} int' for k in RULES)}")
 
 
 def base_failed():
@@ -126,8 +146,9 @@ def base_failed():
 def judge(df: DataFrame, labels: DataFrame, risk: float = 0.02, delta: float = 0.05, id_col: str = "doc_id", text_col: str = "text", stratum_col: str = "lang", label_col: str = "quality") -> DataFrame:
     """``doc_id``, the measures, ``base_failed``, ``kept`` and ``failed_rules`` per row."""
     measured = written(measures(df, id_col, text_col, stratum_col), "measures")
-    cutoffs = choose_cutoffs(measured, labels, risk, delta, id_col, label_col)
-    failed = [F.when(F.col("stratum").eqNullSafe(F.lit(s)) & (F.ceil(F.least(F.expr(RULES[rule]), F.lit(1.0)) * len(CUTOFFS) - 1e-9) > round(c * len(CUTOFFS))), F.lit(rule)) for (s, rule), c in sorted(cutoffs.items(), key=str)]
-    verdict = measured.withColumns({"base_failed": base_failed(), "failed_rules": F.concat_ws(",", *failed) if failed else F.lit("")})
+    cutoffs = written(choose_cutoffs(measured, labels, risk, delta, id_col, label_col), "cutoffs")  # a row per stratum, its size known
+    marked = measured.withColumns({"none": F.col("stratum").isNull(), "name": F.coalesce("stratum", F.lit("")), "base_failed": base_failed()})
+    failed = F.concat_ws(",", *(F.when(slot(k) > F.col(k), F.lit(k)) for k in sorted(RULES)))
+    verdict = marked.join(cutoffs, ["none", "name"], "left").withColumn("failed_rules", failed)
     kept = ~F.col("base_failed") & (F.col("failed_rules") == "")
     return verdict.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), "failed_rules")

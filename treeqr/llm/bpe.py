@@ -54,6 +54,7 @@ class WordBpe(WordCoder):
         listed = [names.get(i, b"") for i in range(max(names) + 1)]
         self.names = Pool(np.uint8)  # vocabulary strings, each with the blank that follows it
         self.names.add(np.frombuffer(b"".join(listed), np.uint8), np.array(list(map(len, listed))))
+        del self.spec  # its lists are in the tables above
 
     def merged(self, piece: str) -> list[int]:
         """A queue entry is one integer, rank above place. A rank names its pair, so an entry is stale when the

@@ -48,6 +48,7 @@ class LibraryWords(WordCoder):
         self.library.no_padding()
         names = {i: x for x, i in self.library.get_vocab().items()}
         self.ends = np.array([names.get(i, "").endswith(self.spec["model"]["end_of_word_suffix"]) for i in range(max(names) + 1)])
+        del self.spec
 
     def batch(self, texts: list[str]) -> list[list[int]]:
         return [e.ids for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]

@@ -28,6 +28,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
+from .common import ROW, give_back, with_row
+from .words import hashed_words
+
 FIRST, SECOND = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 KEY_BITS = 38
 
@@ -62,17 +65,10 @@ class Words:
     """The words of a group's documents, end to end."""
 
     def __init__(self, texts: list[bytes]):
-        from xxhash import xxh64_intdigest
-
+        give_back()  # what the group before has left
         self.texts = texts
-        lengths, parts = [], []
-        for t in texts:
-            words = t.split()
-            lengths.append(len(words))
-            parts.append(np.fromiter(map(xxh64_intdigest, words), np.uint64, len(words)))
-        self.lengths = np.array(lengths, np.int64)
+        self.hashes, self.lengths = hashed_words(texts)
         self.starts = np.cumsum(self.lengths) - self.lengths
-        self.hashes = np.concatenate(parts) if parts else np.zeros(0, np.uint64)
         self.place = np.arange(len(self.hashes)) - np.repeat(self.starts, self.lengths)
         self.left = np.repeat(self.lengths, self.lengths) - self.place
 
@@ -141,12 +137,12 @@ def remove_repeats(df: DataFrame, window: int = 35, block: int | None = None, id
     itself where nothing is removed, else the kept words joined by one space) instead."""
     block = block or (window + 1) // 2
     assert 2 * block - 1 <= window
-    blank = F.coalesce(df[text_col].cast("binary"), F.lit(b""))
+    rows = with_row(df)  # groups are dealt by row, so rows of one id, or of none, are many groups
+    blank = F.coalesce(rows[text_col].cast("binary"), F.lit(b""))
     total = df.agg(F.sum(F.octet_length(df[text_col]))).first()[0] or 0
     groups, buckets = max(8, -(-total // group_bytes)), min(1 << 24, max(8, -(-total // 6 // bucket_words)))
-    extra = [df[c] for c in carry or []]
-    docs = df.select(F.pmod(F.xxhash64(df[id_col]), F.lit(groups)).alias("grp"), df[id_col].alias("doc_id"), blank.alias("text"), *(c.alias(f"carry{i}") for i, c in enumerate(extra)))
-
+    extra = [rows[c] for c in carry or []]
+    docs = rows.select(F.pmod(F.xxhash64(ROW), F.lit(groups)).alias("grp"), rows[id_col].alias("doc_id"), blank.alias("text"), *(c.alias(f"carry{i}") for i, c in enumerate(extra)))
 
     def ask(key, table):
         words = Words(table.column("text").to_pylist())
@@ -195,6 +191,7 @@ def remove_repeats(df: DataFrame, window: int = 35, block: int | None = None, id
         return message("data", bucket[at].astype(np.int64).tolist(), key[0].as_py(), [pack(a[x:y], 8) + pack(b[x:y], 4) for x, y in zip(at, ends)])
 
     def repeated(key, table):
+        give_back()
         data = table.column("data").to_pylist()
         n = [len(x) // 12 for x in data]
         a = unpack(b"".join([x[: 8 * k] for x, k in zip(data, n)]), 8)

@@ -43,12 +43,22 @@ def word_hashes(letters: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.n
     return h
 
 
-def hashed_words(texts: list[bytes], lower: bool = False) -> tuple[np.ndarray, np.ndarray]:
-    """A hash for every word of the texts in turn, and how many words each text has; ``lower`` folds A to Z."""
-    letters = np.frombuffer(b" ".join(texts) + b" ", np.uint8)
-    start, end = word_spans(letters)
-    bounds = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
-    return word_hashes(LOW[letters] if lower else letters, start, end), np.diff(np.searchsorted(start, bounds), prepend=0)
+def hashed_words(texts: list[bytes], lower: bool = False, slice_bytes: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+    """A hash for every word of the texts in turn, and how many words each text has; ``lower`` folds A to Z. Texts go by in
+    slices of about ``slice_bytes``, so what is held between is hashes only."""
+    hashes, counts, begun, held = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], 0, 0
+    for i in range(len(texts) + 1):
+        if i == len(texts) or held and held + len(texts[i]) > slice_bytes:
+            own = texts[begun:i]
+            letters = np.frombuffer(b" ".join(own) + b" ", np.uint8)
+            start, end = word_spans(letters)
+            bounds = np.cumsum(np.fromiter(map(len, own), np.int64, len(own)) + 1)
+            hashes.append(word_hashes(LOW[letters] if lower else letters, start, end))
+            counts.append(np.diff(np.searchsorted(start, bounds), prepend=0))
+            begun, held = i, 0
+        if i < len(texts):
+            held += len(texts[i])
+    return np.concatenate(hashes), np.concatenate(counts)
 
 
 def run_hashes(h: np.ndarray, counts: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:

@@ -23,7 +23,7 @@ from treeqr.llm.common import ROW, table, with_row, written
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = quality.train(docs, table(spark, sf_dir, "labels"))
-    return quality.with_score(docs, model).where("score >= 0.5").select(*docs.columns)
+    return quality.with_score(docs, model).where("_quality_score >= 0.5").select(*docs.columns)
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

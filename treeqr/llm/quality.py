@@ -144,7 +144,8 @@ def training_rows(df: DataFrame, labels: DataFrame, id_col: str, text_col: str,
         seen = np.zeros(1 << BITS, bool)
         return lambda ids, texts: [ids, [features(t, seen).astype(np.int32) for t in texts]]
 
-    rows = map_blocks(texts.select("doc_id", "text"), make, f"doc_id {id_type(texts)}, found array<int>")
+    # rows that repeat an id count once, so ``sample`` bounds what reaches the driver
+    rows = map_blocks(texts.select("doc_id", "text"), make, f"doc_id {id_type(texts)}, found array<int>").groupBy("doc_id").agg(F.min("found").alias("found"))
     got = rows.join(F.broadcast(chosen), "doc_id").toArrow()
     order = sorted(range(len(got)), key=lambda i: (str(got["doc_id"][i].as_py()), len(got["found"][i])))
     y = np.array(got["y"].to_pylist(), np.int64)[order] if len(got) else np.zeros(0, np.int64)
@@ -171,8 +172,8 @@ def score_quality(df: DataFrame, model: Model, id_col: str = "doc_id", text_col:
     return scored.select("doc_id", F.coalesce(held_out(F.col("doc_id")), F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
-def with_score(df: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
-    """``df`` and a last column ``score``, for filters that keep whole rows."""
+def with_score(df: DataFrame, model: Model, text_col: str = "text", name: str = "_quality_score") -> DataFrame:
+    """``df`` and a last column ``name``, which no other may have, for filters that keep whole rows."""
     from pyspark.sql.types import DoubleType, StructType
 
     def run(batches):
@@ -182,6 +183,6 @@ def with_score(df: DataFrame, model: Model, text_col: str = "text") -> DataFrame
         for batch in batches:
             texts = batch.column(batch.schema.get_field_index(text_col))
             scores = [model.score(model.margin(features((t.as_py() or "").encode("utf-8", "replace"), seen))) for t in texts]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores, pa.float64())], names=[*batch.schema.names, "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores, pa.float64())], names=[*batch.schema.names, name])
 
-    return df.mapInArrow(run, StructType([*df.schema.fields]).add("score", DoubleType()))
+    return df.mapInArrow(run, StructType([*df.schema.fields]).add(name, DoubleType()))

@@ -9,6 +9,7 @@ from collections import Counter
 import numpy as np
 from treeqr import _tokenizer_assets as P
 import pytest
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from treeqr.llm import bpe, id_store, licenses, media, mixing, quality, rules, simhash, substrings, token_counts
@@ -55,6 +56,16 @@ def test_counts(docs):
     assert got.n_tokens.tolist() == [len(tok.encode(t or "").ids) for t in TEXTS] and got.n_bytes.tolist() == [len(raw(t)) for t in TEXTS]
 
 
+def test_counts_of_long_texts(spark):
+    """Texts without spaces, with lines, marks and blanks of all kinds, long enough to be split."""
+    tok, rng = Tokenizer.from_file(P.path("byte_bpe_50k.json")), random.Random(4)
+    texts = []
+    for letters in ("ab1'\n\n\u3002\uff0c\u65e5\u672c", "x\n", "\u65e5\u672c\u8a9e\u3002", "a b\n \t\u00a0\u3002s'!<|endoftext|>"):
+        texts += ["".join(rng.choices(letters, k=70_000)), "".join(rng.choices(letters, k=200))]
+    got = by_id(token_counts.count_tokens(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"), P.path("byte_bpe_50k.json")))
+    assert got.n_tokens.tolist() == [len(tok.encode(t, add_special_tokens=False).ids) for t in texts]
+
+
 def encoded():
     tok = Tokenizer.from_file(P.path("word_bpe_49k.json"))
     return tok, [tok.encode(t or "", add_special_tokens=False).ids for t in TEXTS]
@@ -115,6 +126,32 @@ def test_carving():
     assert media.Sniffer().spans(png[:-1]) == []
 
 
+def test_carving_follows_ends():
+    """Updated documents, archives in archives, and hostile runs of magic bytes."""
+    import io
+    import time
+    import zipfile
+
+    pdf = b"%PDF-1.4\n1 0 obj\nendobj\nstartxref\n9\n%%EOF"
+    updated = pdf + b"\n2 0 obj\nendobj\nstartxref\n50\n%%EOF"
+
+    def archive(name, content):
+        out = io.BytesIO()
+        with zipfile.ZipFile(out, "w", zipfile.ZIP_STORED) as z:
+            z.writestr(name, content)
+        return out.getvalue()
+
+    inner = archive("a.txt", b"hello")
+    outer = archive("b.zip", inner)
+    blob = b"--" + updated + b" text %%EOF " + outer + b"++" + inner + pdf
+    got = [(blob[a : a + n], k) for a, n, k in media.Sniffer().spans(blob)]
+    assert got == [(updated, "application/pdf"), (outer, "application/zip"), (inner, "application/zip"), (pdf, "application/pdf")]
+    t = time.time()
+    for bad in (b"%PDF-", b"PK\x03\x04", b"PK\x05\x06" + bytes(18) + b"PK\x03\x04", b"\x1f\x8b\x08"):
+        media.Sniffer().spans(bad * 100_000)
+    assert time.time() - t < 20
+
+
 def linked(n, pairs):
     root = list(range(n))
 
@@ -146,7 +183,7 @@ def test_simhash(docs):
 
 
 @pytest.mark.parametrize("dense", [2, 256])
-def test_hamming_links(spark, dense):
+def test_hamming_links(spark, monkeypatch, dense):
     """Dense clusters and chains, whether keys are paired up or linked through points."""
     base = [RNG.getrandbits(64) for _ in range(40)]
     for _ in range(200):
@@ -155,10 +192,13 @@ def test_hamming_links(spark, dense):
     values = sorted({simhash.signed(x) for x in base})
     fps = spark.createDataFrame([(x,) for x in values], "fp bigint")
     pairs = [(i, j) for i in range(len(values)) for j in range(i) if ((values[i] ^ values[j]) & (2**64 - 1)).bit_count() <= 2]
-    from treeqr.llm.components import components
+    from treeqr.llm import components
 
-    roots = dict(map(tuple, components(simhash.hamming_links(fps, 2, dense)).collect()))
-    assert [roots.get(v, v) for v in values] == [values[r] for r in linked(len(values), pairs)]
+    want = [values[r] for r in linked(len(values), pairs)]
+    for block in (components.BLOCK, 8):  # in one task, and by rounds
+        monkeypatch.setattr(components, "BLOCK", block)
+        roots = dict(map(tuple, components.components(simhash.hamming_links(fps, 2, dense)).collect()))
+        assert [roots.get(v, v) for v in values] == want
 
 
 @pytest.mark.parametrize("most,n", [(2, 0), (6, 0), (2, 10**3), (2, 10**9), (6, 10**5), (3, 10**7)])
@@ -214,7 +254,7 @@ def test_similar_documents_of_chains_in_a_crowd(spark):
     want = alike_groups(texts)
     assert len(want) == 87
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
-    got = simhash.similar_documents(df, crowd=4, most=24, passes=3)
+    got = simhash.similar_documents(df, crowd=4)
     assert dict(map(tuple, got.collect())) == want
 
 
@@ -229,7 +269,7 @@ def test_sketch_loses_no_similar_pair(spark):
         common = len(np.intersect1d(a, b))
         true.append(common / (len(a) + len(b) - common))
         rows.append((i, (len(a), *simhash.parities(a)), (len(b), *simhash.parities(b))))
-    kind = "struct<size: bigint, p0: bigint, p1: bigint, p2: bigint, p3: bigint>"
+    kind = f"struct<size: bigint, {', '.join(f'p{k}: bigint' for k in range(simhash.SKETCH))}>"
     df = spark.createDataFrame(rows, f"i int, x {kind}, y {kind}")
     got = {r["i"] for r in df.where(simhash.may_be_alike(df.x, df.y, 0.8)).collect()}
     assert {i for i, t in enumerate(true) if t >= 0.8} <= got
@@ -264,6 +304,49 @@ def test_licenses(docs):
     assert got.score.between(0, 1).all() and (got.labels.drop([10, 11]) == "").all() and (got.score.drop([10, 11]) == 0).all()
 
 
+def licenses_by_force(texts):
+    """Every entry at every place of every text."""
+    low = [re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or "")) for t in texts]
+    df = Counter(w for words in low for w in set(words))
+    idf = lambda w: max(0.01, np.log((1 + max(1, len(texts))) / (1 + df[w])))
+    out = []
+    for words in low:
+        at = {}
+        for i, w in enumerate(words):
+            at.setdefault(w, []).append(i)
+        base, labels, score = [], set(), 0.0
+        for phrase, label in licenses.PHRASES.items():
+            p = phrase.split()
+            found = [i for i in at.get(p[0], []) if words[i : i + len(p)] == p]
+            base += found
+            labels |= {label} if found else set()
+            score = 1.0 if found else score
+        named = ",".join(sorted(labels))
+        for t in licenses.TEMPLATES:
+            k = t.key.split()
+            for i in at.get(k[0], []):
+                if words[i : i + len(k)] == k:
+                    a = i - t.key_at
+                    hit = sum(idf(w) for q, w in enumerate(t.words) if 0 <= a + q < len(words) and words[a + q] == w) / sum(map(idf, t.words))
+                    if hit >= 0.5:
+                        labels.add(t.label)
+                        score = max(score, hit)
+        out.append((len(words), len(base), min(base, default=None), max(base, default=None), named, ",".join(sorted(labels)), round(min(1.0, score), 6)))
+    return out
+
+
+def test_licenses_by_force(spark):
+    rng = random.Random(5)
+    texts = [r["text"] for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("text").collect()]
+    for t in licenses.TEMPLATES:
+        w = t.words
+        texts += [t.text.upper(), " ".join(w[: len(w) // 2]), f"{sentence(20)} {t.text}. {sentence(20)}", " ".join(x if rng.random() < 0.9 else "zz" for x in w)]
+    texts += [" ".join(x.text for x in licenses.TEMPLATES), None, "", "MIT license under", "the mit license " * 30, "cc by nc " * 3 + sentence(4000)]
+    got = by_id(licenses.scan_licenses(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")))
+    found = [(g.n_words, g.n_base, None if g.n_base == 0 else int(g.first_word), None if g.n_base == 0 else int(g.last_word), g.base_labels, g.labels, round(g.score, 6)) for g in got.itertuples()]
+    assert found == licenses_by_force(texts)
+
+
 def test_licenses_of_many_notices(spark):
     """Every template is found, whatever else the text holds and however common its words are."""
     every = [t.text for t in licenses.TEMPLATES]
@@ -303,10 +386,167 @@ def test_rules(spark, docs):
     assert rules.tail(10, 10, 0.5) == 1 and np.isclose(rules.tail(2, 0, 0.5), 0.25) and not rules.safe(10, 0, 0.02, 0.01) and rules.safe(1000, 2, 0.02, 0.01)
 
 
+def test_cutoffs(spark):
+    """Of texts that are good, all rules of a stratum together reject few; an id labelled both ways and repeats count once."""
+    rng = np.random.default_rng(3)
+    rows, labels = [], []
+    for i in range(12000):
+        lang = ["a", "b", None][i % 3]
+        bad = i % 4 == 0
+        words = 100
+        symbols = int(rng.binomial(500, 0.4 if bad and lang == "a" else 0.01))
+        lines = int(rng.binomial(100, 0.5 if bad and lang == "b" else 0.001))
+        rows.append((i, lang, words, 500, symbols, lines, 0))
+        labels += [(i, 0 if bad else 1)]
+    kind = "doc_id bigint, stratum string, n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint"
+    measured, known = spark.createDataFrame(rows, kind), spark.createDataFrame(labels, "doc_id bigint, quality int")
+    cuts = {r["name"] if not r["none"] else None: r for r in rules.choose_cutoffs(measured, known).collect()}
+    assert set(cuts) == {"a", "b", None}
+    assert cuts["a"]["symbols"] < 0.3 * 40 and cuts["b"]["dup_lines"] < 0.4 * 40
+    both = known.union(known).union(spark.createDataFrame([(i, 0) for i in range(12000) if i % 2], known.schema))
+    few = rules.choose_cutoffs(measured.union(measured), both.where("doc_id < 3000")).collect()
+    one = rules.choose_cutoffs(measured.where("doc_id < 3000 and doc_id % 2 = 0"), known.where("doc_id < 3000")).collect()
+    assert sorted(few, key=str) == sorted(one, key=str)
+    assert rules.choose_cutoffs(measured, known.limit(0)).count() == 0
+
+
+def test_cutoffs_keep_the_risk():
+    """Over many draws from a population that a cutoff would reject too often, the cutoff is hardly ever chosen."""
+    rng = np.random.default_rng(1)
+    risk, level, wrong = 0.005, 0.05 / 16, 0
+    for _ in range(300):
+        n = 4000
+        over = int(rng.binomial(n, 0.006))  # above cutoff 10: more than the risk
+        found = rules.lowest_safe({5: n - over, 11: over}, risk, level)
+        wrong += found is not None and found <= 10
+    assert wrong <= 4
+    assert rules.lowest_safe({5: 4000}, risk, level) == 1 + 0 * 5 or rules.lowest_safe({5: 4000}, risk, level) == 5
+    assert rules.lowest_safe({5: 100}, risk, level) is None
+
+
+def test_curriculum(spark):
+    """In each tenth of training every source has the share of its demand that its schedule says, second copies too."""
+    rows = [(i, "w " * (1 + i % 9), f"s{i % 3}") for i in range(9000)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    plan = mixing.places(mixing.with_row(df), mixing.WEIGHTS, mixing.SCHEDULES, 1.5, 2.0, "doc_id", "text", "source")
+    taken = plan.where("copies > 0").select("*", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("k"))
+    got = taken.select("name", "size", "target", "w_start", "w_end", mixing.position(F.col("k")).alias("t")).toPandas()
+    for _, g in got.groupby("name"):
+        a, b, target = g.w_start.iloc[0], g.w_end.iloc[0], g.target.iloc[0]
+        ends = np.arange(11) / 10
+        demand = target * (a * ends + (b - a) * ends**2 / 2) / ((a + b) / 2)
+        words = np.histogram(g.t, ends, weights=g["size"])[0]
+        assert np.allclose(words, np.diff(demand), atol=20 + 0.01 * target / 10)
+    out = mixing.plan_mix(df).select("first_position").toPandas().first_position.dropna()
+    assert out.is_monotonic_increasing
+    order = [r["doc_id"] for r in mixing.mixed(df).collect()]
+    assert len(order) == len(got)
+
+
+def test_damaged_stores(spark, docs):
+    """A chunk, recipe or manifest line that is changed or lost is told."""
+    p = P.path("word_bpe_49k.json")
+
+    def damaged(part, change):
+        store = id_store.write_ids(docs, p, 1, bits=4, least=4, most=64)
+        assert id_store.store_faults(spark, store).count() == 0
+        rows = spark.createDataFrame(store.read(spark, part).toPandas(), store.read(spark, part).schema)
+        change(rows).write.mode("overwrite").parquet(f"{store.path}/{part}-new")
+        id_store.drop_path(spark, f"{store.path}/{part}")
+        spark.read.parquet(f"{store.path}/{part}-new").write.parquet(f"{store.path}/{part}")
+        return store
+
+    longest = by_id(token_counts.count_tokens(docs, P.path("byte_bpe_50k.json"))).n_bytes.idxmax()
+    chunk = by_id(id_store.write_ids(docs, p, 1, bits=4, least=4, most=64).read(spark, "recipes")).hashes[longest][1]
+    lost = F.col("hash") == F.lit(bytearray(chunk))
+    for change in (lambda d: d.where(~lost), lambda d: d.withColumn("ids", F.when(lost, F.lit(bytearray(b"xx"))).otherwise(F.col("ids")))):
+        got = by_id(id_store.read_ids(spark, damaged("chunks", change)))
+        assert not got.verified[longest] and got.verified.sum() >= len(got) - 2 and len(got) == len(TEXTS)
+    store = damaged("recipes", lambda d: d.withColumn("hashes", F.when(F.col("doc_id") == int(longest), F.reverse("hashes")).otherwise(F.col("hashes"))))
+    got = by_id(id_store.read_ids(spark, store))
+    assert not got.verified[longest]
+    store = damaged("manifest", lambda d: d.withColumn("root", F.when(F.col("part") == 0, F.lit("0")).otherwise(F.col("root"))))
+    assert not by_id(id_store.read_ids(spark, store)).verified.all() and id_store.store_faults(spark, store).count() == 1
+    store = damaged("manifest", lambda d: d.where("part <> 0"))
+    assert not by_id(id_store.read_ids(spark, store)).verified.fillna(False).all() and id_store.store_faults(spark, store).count() == 1
+
+
+@pytest.mark.parametrize("most", [0, 1])
+def test_hamming_links_of_few_bits(spark, most):
+    values = sorted({simhash.signed(x) for x in (0, 1, 3, 7, 1 << 63, (1 << 63) | 1, 0xF0, 0xF1, 0xF6)})
+    fps = spark.createDataFrame([(x,) for x in values], "fp bigint")
+    want = {(a, b) for a in values for b in values if a < b and ((a ^ b) & (2**64 - 1)).bit_count() <= most}
+    assert {tuple(r) for r in simhash.hamming_links(fps, most, dense=1).collect()} == want
+
+
+@pytest.mark.parametrize("n", [40, 200, 500])
+def test_recall_of_varied_copies(spark, n):
+    """Variants of one text with one to eight words changed: every link is found, as by comparing all pairs."""
+    rng = random.Random(n)
+    base = [f"w{rng.randint(0, 3000)}" for _ in range(400)]
+    texts = [" ".join(base)]
+    for v in range(n):
+        w = list(base)
+        for i in rng.sample(range(400), rng.randint(1, 8)):
+            w[i] = f"new{v}x{i}"
+        texts.append(" ".join(w))
+    rng.shuffle(texts)
+    got = simhash.similar_documents(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"))
+    assert dict(map(tuple, got.collect())) == alike_groups(texts)
+
+
+def test_pipeline_stages_on_odd_tables(spark):
+    """Null columns, repeated rows, clashing names and no rows at all, through every stage."""
+    import corpus_pipeline as pipeline
+
+    d = "/root/testdata/sf0.001"
+    given = spark.read.parquet(f"{d}/documents.parquet")
+    rows = given.limit(60).withColumns({"score": F.lit(0.1), "node": F.lit(1), "root": F.lit("r"), "grp": F.lit(2), "h": F.lit("x")})
+    odd = rows.unionByName(rows.limit(5)).unionByName(rows.limit(4).withColumn("text", F.lit(None).cast("string"))).unionByName(rows.limit(3).withColumns({c: F.lit(None).cast(rows.schema[c].dataType) for c in ("doc_id", "source", "lang", "n_chars")}))
+    for df in (odd, odd.limit(0)):
+        docs = pipeline.written(df, "odd")
+        for name, stage in pipeline.STAGES[:-1]:
+            out = pipeline.written(stage(spark, docs, d), name)
+            assert out.columns == df.columns, name
+            assert out.count() <= docs.count() * 2
+            docs = out
+        assert pipeline.STAGES[-1][1](spark, docs, d).count() == docs.count()
+
+
+def test_texts_of_a_megabyte(spark):
+    """One very long text, and one word as long, through the operators that read texts."""
+    long = " ".join(f"w{i % 5000} x{i}" for i in range(80_000))
+    texts = [long, long + " end", "y" * 1_000_000, "short one"]
+    df = spark.createDataFrame([(i, t, "en", "s") for i, t in enumerate(texts)], "doc_id bigint, text string, lang string, source string")
+    lengths = [len(t.encode()) for t in texts]
+    assert by_id(token_counts.count_tokens(df.where("doc_id <> 2"), P.path("byte_bpe_50k.json"))).n_bytes.tolist() == [lengths[i] for i in (0, 1, 3)]
+    assert by_id(media.sniff(media.store_texts(df))).n_bytes.tolist() == lengths
+    ids = by_id(bpe.encode_decode(df.where("doc_id <> 2"), P.path("word_bpe_49k.json")))
+    store = by_id(id_store.read_ids(spark, id_store.write_ids(df.where("doc_id <> 2"), P.path("word_bpe_49k.json"), 1)))
+    assert (store.n_tokens - 1).tolist() == ids.n_tokens.tolist() and store.verified.all()
+    got = by_id(substrings.remove_repeats(df))
+    assert got.n_removed.tolist() == [160_000, 160_000, 0, 0]
+    assert by_id(simhash.near_duplicate_groups(df)).component_id[1] == 0
+    assert [tuple(r) for r in simhash.similar_documents(df).collect()] == [(1, 0)]
+    assert by_id(licenses.scan_licenses(df)).n_words.tolist() == [160_000, 160_001, 1, 2]
+    assert by_id(mixing.plan_mix(df))["size"].tolist() == [160_000, 160_001, 1, 2]
+    assert by_id(rules.judge(df, spark.createDataFrame([], "doc_id bigint, quality int"))).n_words.tolist() == [160_000, 160_001, 1, 2]
+
+
+def test_quality_on_given_labels(spark):
+    """Held-out accuracy and ranking on the given tables."""
+    d = "/root/testdata/sf0.01"
+    docs, labels = (spark.read.parquet(f"{d}/{n}.parquet") for n in ("documents", "labels"))
+    scored = quality.score_quality(docs, quality.train(docs, labels)).where("held_out").join(labels, "doc_id").toPandas()
+    good, bad = scored[scored.quality == 1].score.to_numpy(), scored[scored.quality == 0].score.to_numpy()
+    assert (scored.predicted == scored.quality).mean() > 0.9 and (good[:, None] > bad[None]).mean() > 0.95
+
+
 def test_empty_table(spark, docs):
     none = docs.limit(0)
     p = P.path("word_bpe_49k.json")
-    made = [token_counts.count_tokens(none, p), bpe.encode_decode(none, p), media.sniff(media.store_texts(none)), substrings.remove_repeats(none), mixing.plan_mix(none), licenses.scan_licenses(none), simhash.near_duplicate_groups(none), simhash.similar_documents(none)]
+    labels = spark.createDataFrame([(1, 1)], "doc_id bigint, quality int")
+    made = [quality.score_quality(none, quality.train(none, labels)), rules.judge(none, labels), token_counts.count_tokens(none, p), bpe.encode_decode(none, p), media.sniff(media.store_texts(none)), substrings.remove_repeats(none), mixing.plan_mix(none), licenses.scan_licenses(none), simhash.near_duplicate_groups(none), simhash.similar_documents(none)]
     assert [x.count() for x in made] == [0] * len(made)
     assert id_store.read_ids(spark, id_store.write_ids(none, p, 1)).count() == 0
 

@@ -12,8 +12,10 @@ rows; other columns are ignored; an empty table gives an empty result.
 from __future__ import annotations
 
 import hashlib
+import re
 import struct
 import zlib
+from functools import cached_property
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -105,32 +107,64 @@ def bmp_length(b: bytes, at: int) -> int:
     return size if good and at + size <= len(b) else 0
 
 
-def gzip_length(b: bytes, at: int) -> int:
+def gzip_length(b: bytes, at: int, step: int = 1 << 16) -> int:
     if b[at + 2 : at + 3] != b"\x08" or len(b) - at < 18 or b[at + 3] & 0xE0:
         return 0
-    d = zlib.decompressobj(31)
+    d, p = zlib.decompressobj(31), at
     try:
-        rest = memoryview(b)[at:]
-        while not d.eof and rest:
-            d.decompress(rest, 1 << 20)
-            rest = d.unconsumed_tail
+        while not d.eof and p < len(b):
+            rest = b[p : p + step]
+            p += len(rest)
+            while rest and not d.eof:  # what a step unfolds to leaves in parts of a megabyte
+                d.decompress(rest, 1 << 20)
+                rest = d.unconsumed_tail
     except zlib.error:
         return 0
-    return len(b) - at - len(d.unused_data) if d.eof else 0
+    return p - len(d.unused_data) - at if d.eof else 0
+
+
+class Ends:
+    """Marks that end an object, looked for once in a blob and only where a format asks."""
+
+    def __init__(self, b: bytes):
+        self.b = b
+
+    @cached_property
+    def pdf(self) -> dict[int, int]:
+        """End by start: the last end mark before another header that has a ``startxref`` of its own, so later updates of a
+        document belong to it."""
+        out, head, ready = {}, None, False
+        for m in re.finditer(rb"%PDF-|startxref|%%EOF", self.b):
+            if m[0] == b"%PDF-":
+                head, ready = m.start(), False
+            elif m[0] == b"startxref":
+                ready = True
+            elif ready and head is not None:
+                out[head], ready = m.end(), False
+        return out
+
+    @cached_property
+    def zip(self) -> dict[int, int]:
+        """End by start: every end record says where its archive begins; of several for one place the last holds, so an archive
+        may store others as they are."""
+        out = {}
+        for m in re.finditer(b"PK\x05\x06", self.b):
+            p = m.start()
+            if p + 22 > len(self.b):
+                continue
+            size, start, note = struct.unpack_from("<IIH", self.b, p + 12)
+            at = p - size - start
+            if at >= 0 and p + 22 + note <= len(self.b) and self.b[at + start : at + start + 4] in (b"PK\x01\x02", b"PK\x05\x06"):
+                out[at] = p + 22 + note
+        return out
 
 
-def pdf_length(b: bytes, at: int) -> int:
-    end = b.find(b"%%EOF", at)
-    return end + 5 - at if end > 0 and b.find(b"startxref", at, end) > 0 else 0
+def pdf_length(b: bytes, at: int, ends: Ends) -> int:
+    return ends.pdf.get(at, at) - at
 
 
-def zip_length(b: bytes, at: int) -> int:
-    p = b.find(b"PK\x05\x06", at)
-    if p < 0 or p + 22 > len(b):
-        return 0
-    size, start, note = struct.unpack_from("<IIH", b, p + 12)
-    good = at + start + size == p and b[at + start : at + start + 4] in (b"PK\x01\x02", b"PK\x05\x06")
-    return p + 22 + note - at if good and p + 22 + note <= len(b) else 0
+def zip_length(b: bytes, at: int, ends: Ends) -> int:
+    return ends.zip.get(at, at) - at
 
 
 #: Magic bytes and media types of the formats.
@@ -161,13 +195,13 @@ class Sniffer:
 
     def spans(self, blob: bytes) -> list[tuple[int, int, str]]:
         """Confirmed ``(start, length, type)`` in order. Samples of sound at the front are searched as well."""
-        found, done = [], 0
+        found, done, ends = [], 0, Ends(blob)
         for last, m in self.magic.iter(blob.decode("latin-1")):
             at = last + 1 - len(m)
             if at < done:
                 continue
             kind, length = FORMATS[m]
-            if n := length(blob, at):
+            if n := length(blob, at, ends) if length in (pdf_length, zip_length) else length(blob, at):
                 kind = RIFF_TYPES[blob[at + 8 : at + 12]] if kind == "riff" else kind
                 found.append((at, n, kind))
                 done = at + (12 if kind == "audio/wav" else n)

@@ -2,8 +2,10 @@
 
 Texts travel in blocks of about equal bytes. Each is split at safe boundaries, a single space with a
 non-space character on either side: the byte-level pattern starts a new word there whatever follows, no
-added token contains a space, and so the counts of the pieces add up to that of the text. Pieces not seen
-before go through ``encode_batch`` in byte-balanced batches; their lengths are kept in a bounded memo.
+added token contains a space, and so the counts of the pieces add up to that of the text. Long texts are first
+split at single line ends between other characters, which are words of their own, and behind full stops and commas
+of scripts without spaces where a letter follows, since the pattern never joins marks to the letters after them. Pieces
+not seen before go through ``encode_batch`` in byte-balanced batches; their lengths are kept in a bounded memo.
 
 Null text counts as empty (0 tokens); repeated rows give repeated rows; columns other than id and text
 are ignored; an empty table gives an empty result with the same schema.
@@ -13,11 +15,16 @@ from __future__ import annotations
 
 import re
 
+import regex
 from pyspark.sql import DataFrame
 
 from .common import id_type, keyed_texts, map_blocks
 
 SAFE = re.compile(r" (?<=\S )(?=\S)")
+#: Where long texts are split first: a line end that is a word of its own, or nothing between a mark and a letter.
+LINE = re.compile(r"\n(?<=\S\n)(?=\S)")
+MARK = regex.compile(r"(?<=[\u3001\u3002\uff0c\uff01\uff1f])(?=\p{L})")
+LONG = 1 << 16
 
 
 def balanced(pieces, most: int):
@@ -55,6 +62,22 @@ class PieceLengths:
         return out
 
     def counts(self, texts: list[str]) -> list[int]:
+        """Of each text; long ones are put together from their parts and the line ends between them."""
+        if not any(len(t) > LONG for t in texts):
+            return self.short_counts(texts)
+        line_end, parts, owner, ends = self.learn(["\n"], "")["\n"], [], [], [0] * len(texts)
+        for i, t in enumerate(texts):
+            lines = LINE.split(t) if len(t) > LONG else [t]
+            ends[i] = len(lines) - 1
+            own = [x for line in lines for x in (MARK.split(line) if len(line) > LONG else [line])]
+            parts += own
+            owner += [i] * len(own)
+        out = [line_end * n for n in ends]
+        for i, n in zip(owner, self.short_counts(parts)):
+            out[i] += n
+        return out
+
+    def short_counts(self, texts: list[str]) -> list[int]:
         split = [SAFE.split(t) for t in texts]
         heads = self.learn({p[0] for p in split}, "")
         if self.held > self.memo_chars:

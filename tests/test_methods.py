@@ -1,6 +1,7 @@
 """Limiting cases on data, errors, factors of the tree, saved results, streams, and the small measures."""
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -231,3 +232,39 @@ def test_sources_and_terms(spark):
     counts = [r["x"] for r in X.hashed_counts(words, "t", 16).collect()]
     assert sorted(map(sum, counts)) == [0, 0, 4] and max(counts[0]) >= 2
     assert len(X.line_terms(spark.read.parquet(f"{D}/lineitem.parquet"), 40).columns) == 40
+
+
+def test_baselines_beyond_what_the_driver_holds(spark, monkeypatch):
+    """Rows pass through the driver in many files, and a panel that is too large is factored where it lies."""
+    from treeqr.operators import baselines as B
+
+    df = uniform_matrix(spark, 90, 4, 5, partitions=3).select("row_id", *(F.get("x", F.lit(i)).alias(f"c{i}") for i in range(4)))
+    cols = [f"c{i}" for i in range(4)]
+    want = canonical(np.linalg.qr(np.array(df.orderBy("row_id").select(*cols).collect()), mode="r"))
+    monkeypatch.setattr(B, "DRIVER_NUMBERS", 40)
+    assert np.allclose(B.dense_driver(df, cols).dense(), want)
+    assert np.allclose(B.block_fork_join(df, cols, ["row_id"], nb=2).dense(), want)
+
+
+def test_chains_of_a_tall_graph_go_together(spark):
+    df = uniform_matrix(spark, 160, 4, 5, partitions=3)
+    res = execute_waves(df, variant="domain", domains=2, tile=4, inner=2)
+    assert np.allclose(res.dense(), canonical(np.linalg.qr(dense(df), mode="r")))
+    assert res.meta["waves"] == 21 and res.meta["jobs"] == 2
+
+
+def test_tile_rows_fold_several_at_a_time(spark, monkeypatch):
+    """Where no factors are kept; heads of all panels stay tile rows of their own."""
+    from treeqr.operators import qr as Q
+
+    monkeypatch.setattr(Q, "STRIP_ROWS", 12)
+    df = uniform_matrix(spark, 200, 9, 5, partitions=3)
+    want = canonical(np.linalg.qr(dense(df), mode="r"))
+    shared = Q.numbered(df, "x", ["row_id"])
+    for p in (1, 2, 4, 25):
+        assert np.allclose(Q.qr(df, domains=p, tile=4, inner=2, want="r", rows=shared).dense(), want)
+    lay = Layout(50, 3, 2)
+    batch = pa.RecordBatch.from_pydict({"p": pa.array([0] * 100 + [1] * 100, pa.int32()), "row_idx": pa.array(range(200), pa.int64()), "x": pa.array([[1.0] * 9] * 200)})
+    strips = [(p, i, len(t[0])) for p, i, t in Q.strips_of_rows([batch], 4, 9, lay)]
+    assert strips[:4] == [(0, 0, 4), (0, 1, 4), (0, 2, 4), (0, 3, 12)] and (1, 25, 4) in strips and sum(n for *_, n in strips) == 200
+    assert len(strips) < 22 and len(list(Q.strips_of_rows([batch], 4, 9))) == 50

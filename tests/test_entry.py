@@ -29,3 +29,21 @@ def test_q_of_the_whole_table(spark, name):
 
 def test_entry(spark):
     assert entry.entry(spark).count() == 15
+
+
+@pytest.mark.parametrize("name", ["active_domains", "actual_work", "choose_plan", "choose_plan_reasons", "cost_measures", "dag_edges", "dag_half_vs_whole_tile", "dag_levels_tile", "dag_profile", "dynamic_trace_16x2", "flops_table", "idle_profile_16x2"])
+def test_shapes_are_those_of_a_table(spark, monkeypatch, name):
+    from treeqr import queries as own
+
+    read, plain = [], own.load
+    monkeypatch.setattr(own, "load", lambda s, d, table, *a, **k: read.append(table) or plain(s, d, table, *a, **k))
+    got = entry.queries()[name](spark, D)
+    assert "lineitem" in read and spark.read.parquet(f"{D}/lineitem.parquet").count() in {r["m"] for r in got.collect()}
+
+
+def test_middles_are_rounded_up_whatever_the_order_of_a_sum(spark):
+    from treeqr import queries as own
+
+    exact = 228 * 7919 / 24
+    x = spark.createDataFrame([(exact - 3e-11,), (exact,), (exact + 3e-11,), (-exact + 3e-11,), (exact - 1e-4,)], "x double")
+    assert [r["v"] for r in x.select(own.whole(x.x).alias("v")).collect()] == [75231, 75231, 75231, -75231, 75230]

@@ -258,6 +258,31 @@ def test_similar_documents_of_chains_in_a_crowd(spark):
     assert dict(map(tuple, got.collect())) == want
 
 
+def test_pairs_are_verified_in_rounds(spark, tmp_path, monkeypatch):
+    """Texts named by slices and sets carried in rounds give the links of one go, and a round carries a part of the pairs."""
+    rng = np.random.default_rng(8)
+    words = [f"w{x}" for x in rng.integers(0, 999, 120)]
+    texts = [" ".join([*words[: 119 - 2 * i], f"end{i}"]) for i in range(20)]
+    docs = simhash.keyed_texts(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"))
+    hashed = [simhash.hashed_words([t.encode()], lower=True)[0] for t in texts]
+    nodes = spark.createDataFrame([(simhash.node_of(h), i, len(h) - 4) for i, h in enumerate(hashed)], "node bigint, doc_id bigint, size bigint")
+    a, b = (nodes.select(F.col("node").alias(c)) for c in "ab")
+    pairs = a.crossJoin(b).where("a < b")
+    rounds, sets, plain = [], [], simhash.written
+
+    def counted(df, name, outside=False):
+        out = plain(df, name, outside)
+        (rounds if name == "alike" else sets if name == "sets" else []).append(name)
+        return out
+
+    monkeypatch.setattr(simhash, "written", counted)
+    whole = {tuple(r) for r in simhash.verified(docs, nodes, pairs, 5, 0.8, True).collect()}
+    assert (len(rounds), len(sets)) == (1, 1)
+    parts = [tuple(r) for r in simhash.verified(docs, nodes, pairs, 5, 0.8, True, small=16, moved=1).collect()]
+    assert len(rounds) > 9 and len(sets) == 3 and len(parts) == len(set(parts)) and set(parts) == whole
+    assert 0 < len(whole) < 20 * 19 // 2
+
+
 def test_sketch_loses_no_similar_pair(spark):
     """Sets around the threshold: every pair 0.8 alike passes sizes and sketches; most pairs far below do not."""
     rng = np.random.default_rng(5)

@@ -18,7 +18,7 @@ import numpy as np
 import regex
 from pyspark.sql import DataFrame
 
-from .common import id_type, kept, keyed_texts, map_blocks
+from .common import give_back, id_type, kept, keyed_texts, map_blocks
 from .words import Memo, Pool, WordCoder, word_hashes, word_spans
 
 
@@ -32,7 +32,7 @@ def byte_letters() -> list[str]:
 class WordBpe(WordCoder):
     """The encoder of one file."""
 
-    def __init__(self, path: str, memo_words: int = 3 << 19):
+    def __init__(self, path: str, memo_words: int = 3 << 18):
         super().__init__(path, memo_words)
         model = self.spec["model"]
         self.ids: dict[str, int] = model["vocab"]
@@ -54,7 +54,8 @@ class WordBpe(WordCoder):
         listed = [names.get(i, b"") for i in range(max(names) + 1)]
         self.names = Pool(np.uint8)  # vocabulary strings, each with the blank that follows it
         self.names.add(np.frombuffer(b"".join(listed), np.uint8), np.array(list(map(len, listed))))
-        del self.spec  # its lists are in the tables above
+        del self.spec, model, names, listed  # they are in the tables above
+        give_back()
 
     def merged(self, piece: str) -> list[int]:
         """A queue entry is one integer, rank above place. A rank names its pair, so an entry is stale when the

@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import hashlib
 from dataclasses import dataclass
+from functools import reduce
 from itertools import combinations
 from math import comb
 
@@ -462,13 +463,18 @@ def prefix_pairs(met: DataFrame, nodes: DataFrame, similarity: float) -> DataFra
     return pairs.select("a", "b").union(left.join(right, "place").where(alike & first).select("a", "b")).distinct()
 
 
-def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float, unique: bool, small: int = 1 << 18) -> DataFrame:
-    """The pairs whose sets of shingles are alike enough; sets are made for texts in a pair only. Up to ``small`` such texts
-    are named to every task, so that other texts don't move; more of them meet their texts by a join."""
+def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float, unique: bool, small: int = 1 << 18, moved: int = 1 << 22) -> DataFrame:
+    """The pairs whose sets of shingles are alike enough; sets are made for texts in a pair only. Texts are named to every task,
+    up to ``small`` of them at a time, so that other texts don't move. Pairs carry sets to each other in rounds of about half
+    as many shingles as all texts have (``moved`` at least), so the disk doesn't grow with the number of pairs."""
+    spark = docs.sparkSession
     pairs = written(pairs, "pairs")
     wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
-    wanted = written(nodes.select("node", "doc_id").join(wanted, "node"), "wanted")
-    texts = docs.join(F.broadcast(wanted) if wanted.count() <= small else wanted, "doc_id").select(F.col("node").alias("doc_id"), "text")
+    wanted = written(nodes.select("node", "doc_id", "size").join(wanted, "node"), "wanted")
+    slices = max(1, -(-wanted.count() // small))
+    carried = pairs.join(wanted.select(F.col("node").alias("a"), "size"), "a").agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
+    every = nodes.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
+    rounds = max(1, -(-carried // max(moved, every // 2)))
 
     def make():
         def step(ids, texts):
@@ -480,9 +486,12 @@ def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, si
 
         return step
 
-    sets = map_blocks(texts, make, "doc_id bigint, held binary")
-    sets = written(sets if unique else sets.dropDuplicates(["doc_id"]), "sets")
-    both = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("held").alias("held_a")).hint("merge"), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("held").alias("held_b")).hint("merge"), "b")
+    def sets_of_slice(i: int) -> DataFrame:
+        own = wanted.where(F.pmod(F.xxhash64("node"), F.lit(slices)) == i).select("node", "doc_id")
+        sets = map_blocks(docs.join(F.broadcast(own), "doc_id").select(F.col("node").alias("doc_id"), "text"), make, "doc_id bigint, held binary")
+        return written(sets if unique else sets.dropDuplicates(["doc_id"]), "sets")
+
+    sets = reduce(DataFrame.union, map(sets_of_slice, range(slices)))
 
     def alike(batches):
         for batch in batches:
@@ -496,7 +505,13 @@ def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, si
                 yield pa.RecordBatch.from_pydict({"a": part.column("a"), "b": part.column("b")}).filter(pa.array(keep, pa.bool_()))
         give_back()
 
-    return written(both.select("a", "b", "held_a", "held_b").mapInArrow(alike, "a bigint, b bigint"), "alike")
+    def verified_round(i: int) -> DataFrame:
+        own = pairs.where(F.pmod(F.xxhash64("a", "b"), F.lit(rounds)) == i)
+        both = own.join(sets.select(F.col("doc_id").alias("a"), F.col("held").alias("held_a")).hint("merge"), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("held").alias("held_b")).hint("merge"), "b")
+        with scratch(spark, keep="alike"):
+            return written(both.select("a", "b", "held_a", "held_b").mapInArrow(alike, "a bigint, b bigint"), "alike")
+
+    return reduce(DataFrame.union, map(verified_round, range(rounds)))
 
 
 def wide(packed: bytes) -> np.ndarray:

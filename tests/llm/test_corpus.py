@@ -283,6 +283,27 @@ def test_pairs_are_verified_in_rounds(spark, tmp_path, monkeypatch):
     assert 0 < len(whole) < 20 * 19 // 2
 
 
+def test_pairs_far_apart_carry_no_sets(spark):
+    """Sketches of all lengths never differ in more bits than there are elements not shared; pairs far below the similarity move
+    their sketches only."""
+    from treeqr.operators.measures import spark_traffic
+
+    rng = np.random.default_rng(9)
+    for _ in range(300):
+        pool = rng.integers(0, 1 << 63, int(rng.integers(1, 400)), dtype=np.uint64)
+        x, y = (np.unique(rng.choice(pool, int(rng.integers(0, len(pool) + 1)))) for _ in "ab")
+        apart = simhash.long_bits_apart(simhash.long_parities(x), simhash.long_parities(y))
+        assert apart <= len(np.setxor1d(x, y))
+    texts = [" ".join(f"w{x}" for x in rng.integers(0, 1 << 40, 2000)) for _ in range(20)]
+    docs = simhash.keyed_texts(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"))
+    hashed = [simhash.hashed_words([t.encode()], lower=True)[0] for t in texts]
+    nodes = spark.createDataFrame([(simhash.node_of(h), i, len(h) - 4) for i, h in enumerate(hashed)], "node bigint, doc_id bigint, size bigint")
+    a, b = (nodes.select(F.col("node").alias(c)) for c in "ab")
+    pairs, found = a.crossJoin(b).where("a < b"), []
+    moved = spark_traffic(spark, lambda: found.extend(simhash.verified(docs, nodes, pairs, 5, 0.8, True).collect()))["shuffle_write_bytes"]
+    assert not found and moved < 20 * 2000 * 5 * 2
+
+
 def test_sketch_loses_no_similar_pair(spark):
     """Sets around the threshold: every pair 0.8 alike passes sizes and sketches; most pairs far below do not."""
     rng = np.random.default_rng(5)

@@ -463,18 +463,36 @@ def prefix_pairs(met: DataFrame, nodes: DataFrame, similarity: float) -> DataFra
     return pairs.select("a", "b").union(left.join(right, "place").where(alike & first).select("a", "b")).distinct()
 
 
+def long_parities(held: np.ndarray) -> bytes:
+    """The same with a bit for each hash or more. The number of bits is a power of two, so a longer one folds onto a shorter."""
+    bits = 1 << max(6, (len(held) - 1).bit_length())
+    odd = np.bincount((held % np.uint64(bits)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
+
+
+def long_bits_apart(one: bytes, other: bytes) -> int:
+    """At how many residues two sets differ in ``long_parities``; never more than there are elements not shared."""
+    a, b = int.from_bytes(one, "little"), int.from_bytes(other, "little")
+    n, m = 8 * len(one), 8 * len(other)
+    while n != m:
+        if n < m:
+            a, b, n, m = b, a, m, n
+        n //= 2
+        a = a >> n ^ a & (1 << n) - 1
+    return (a ^ b).bit_count()
+
+
 def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float, unique: bool, small: int = 1 << 18, moved: int = 1 << 22) -> DataFrame:
     """The pairs whose sets of shingles are alike enough; sets are made for texts in a pair only. Texts are named to every task,
-    up to ``small`` of them at a time, so that other texts don't move. Pairs carry sets to each other in rounds of about half
-    as many shingles as all texts have (``moved`` at least), so the disk doesn't grow with the number of pairs."""
+    up to ``small`` of them at a time, so that other texts don't move. Pairs carry long parity sketches to each other first, and
+    sets only where these allow the similarity (``may_be_alike``). Both go in rounds of about as many bytes as half of all
+    shingles have (``moved`` shingles at least), so the disk doesn't grow with the number of pairs."""
     spark = docs.sparkSession
     pairs = written(pairs, "pairs")
     wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
     wanted = written(nodes.select("node", "doc_id", "size").join(wanted, "node"), "wanted")
     slices = max(1, -(-wanted.count() // small))
-    carried = pairs.join(wanted.select(F.col("node").alias("a"), "size"), "a").agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
     every = nodes.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
-    rounds = max(1, -(-carried // max(moved, every // 2)))
 
     def make():
         def step(ids, texts):
@@ -482,36 +500,50 @@ def verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, si
             ends = np.cumsum(n).tolist()
             # rows that repeat an id may have other words
             own = {i: x for i, a, b, x in zip(ids, [0, *ends], ends, sets_of(*run_hashes(single, n, words))) if node_of(single[a:b]) == i}
-            return [list(own), [np.ascontiguousarray(x.view(np.uint8).reshape(-1, 8)[:, :5]).tobytes() for x in own.values()]]
+            return [list(own), [np.ascontiguousarray(x.view(np.uint8).reshape(-1, 8)[:, :5]).tobytes() for x in own.values()], list(map(long_parities, own.values())), list(map(len, own.values()))]
 
         return step
 
     def sets_of_slice(i: int) -> DataFrame:
         own = wanted.where(F.pmod(F.xxhash64("node"), F.lit(slices)) == i).select("node", "doc_id")
-        sets = map_blocks(docs.join(F.broadcast(own), "doc_id").select(F.col("node").alias("doc_id"), "text"), make, "doc_id bigint, held binary")
+        sets = map_blocks(docs.join(F.broadcast(own), "doc_id").select(F.col("node").alias("doc_id"), "text"), make, "doc_id bigint, held binary, parity binary, n bigint")
         return written(sets if unique else sets.dropDuplicates(["doc_id"]), "sets")
 
     sets = reduce(DataFrame.union, map(sets_of_slice, range(slices)))
 
-    def alike(batches):
-        for batch in batches:
-            for i in range(0, len(batch), 256):
-                part = batch.slice(i, 256)
-                keep = []
-                for x, y in zip(part.column("held_a").to_pylist(), part.column("held_b").to_pylist()):
-                    x, y = wide(x), wide(y)
-                    common = len(np.intersect1d(x, y, assume_unique=True))
-                    keep.append(common >= similarity * (len(x) + len(y) - common))
-                yield pa.RecordBatch.from_pydict({"a": part.column("a"), "b": part.column("b")}).filter(pa.array(keep, pa.bool_()))
-        give_back()
-
-    def verified_round(i: int) -> DataFrame:
-        own = pairs.where(F.pmod(F.xxhash64("a", "b"), F.lit(rounds)) == i)
-        both = own.join(sets.select(F.col("doc_id").alias("a"), F.col("held").alias("held_a")).hint("merge"), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("held").alias("held_b")).hint("merge"), "b")
-        with scratch(spark, keep="alike"):
-            return written(both.select("a", "b", "held_a", "held_b").mapInArrow(alike, "a bigint, b bigint"), "alike")
-
-    return reduce(DataFrame.union, map(verified_round, range(rounds)))
+    def carried(pairs: DataFrame, columns: list[str], test, per_round: int, name: str) -> DataFrame:
+        """The pairs that pass ``test`` with these columns of both, in rounds of about so many shingles."""
+        total = pairs.join(wanted.select(F.col("node").alias("a"), "size"), "a").agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
+        rounds = max(1, -(-total // per_round))
+        one, other = (sets.select(F.col("doc_id").alias(s), *(F.col(c).alias(f"{c}_{s}") for c in columns)) for s in "ab")
+
+        def alike(batches):
+            for batch in batches:
+                for i in range(0, len(batch), 256):
+                    part = batch.slice(i, 256)
+                    keep = [test(*x) for x in zip(*(part.column(f"{c}_{s}").to_pylist() for c in columns for s in "ab"))]
+                    yield pa.RecordBatch.from_pydict({"a": part.column("a"), "b": part.column("b")}).filter(pa.array(keep, pa.bool_()))
+            give_back()
+
+        def of_round(i: int) -> DataFrame:
+            own = pairs.where(F.pmod(F.xxhash64("a", "b"), F.lit(rounds)) == i)
+            both = own.join(one.hint("merge"), "a").join(other.hint("merge"), "b")
+            with scratch(spark, keep=name):
+                return written(both.mapInArrow(alike, "a bigint, b bigint"), name)
+
+        return reduce(DataFrame.union, map(of_round, range(rounds)))
+
+    def may_be(x: bytes, y: bytes, n: int, m: int) -> bool:
+        return long_bits_apart(x, y) <= (1 - similarity) / (1 + similarity) * (n + m) + 1e-6
+
+    def are(x: bytes, y: bytes) -> bool:
+        x, y = wide(x), wide(y)
+        common = len(np.intersect1d(x, y, assume_unique=True))
+        return common >= similarity * (len(x) + len(y) - common)
+
+    share = max(moved, every // 2)
+    near = carried(pairs, ["parity", "n"], may_be, 20 * share, "near")  # a shingle has up to two bits there, 40 in the sets
+    return carried(near, ["held"], are, share, "alike")
 
 
 def wide(packed: bytes) -> np.ndarray:

@@ -47,3 +47,14 @@ def test_middles_are_rounded_up_whatever_the_order_of_a_sum(spark):
     exact = 228 * 7919 / 24
     x = spark.createDataFrame([(exact - 3e-11,), (exact,), (exact + 3e-11,), (-exact + 3e-11,), (exact - 1e-4,)], "x double")
     assert [r["v"] for r in x.select(own.whole(x.x).alias("v")).collect()] == [75231, 75231, 75231, -75231, 75230]
+
+
+def test_tall_sweep_numbers_rows_once(spark, monkeypatch):
+    """A table's factorizations share one numbering of its rows, and each has a row of its own."""
+    from treeqr.operators import qr as Q
+
+    made, plain = [], Q.indexed
+    monkeypatch.setattr(Q, "indexed", lambda *a, **k: made.append(a) or plain(*a, **k))
+    got = entry.queries()["tall_sweep_rates"](spark, "/root/testdata/sf0.001").collect()
+    assert len(made) == 2 and [(r.source, r.p) for r in got] == [(s, p) for s in ("lineitem", "orders") for p in (1, 4, 32)]
+    assert all(r.m == spark.read.parquet(f"/root/testdata/sf0.001/{r.source}.parquet").count() and r.seconds > 0 for r in got)

@@ -268,3 +268,27 @@ def test_tile_rows_fold_several_at_a_time(spark, monkeypatch):
     strips = [(p, i, len(t[0])) for p, i, t in Q.strips_of_rows([batch], 4, 9, lay)]
     assert strips[:4] == [(0, 0, 4), (0, 1, 4), (0, 2, 4), (0, 3, 12)] and (1, 25, 4) in strips and sum(n for *_, n in strips) == 200
     assert len(strips) < 22 and len(list(Q.strips_of_rows([batch], 4, 9))) == 50
+
+
+def test_one_tile_column_without_factors(spark):
+    """Nothing is left to update, so rows fold as they come and only triangles are written; wider matrices stay as they were."""
+    from treeqr.operators import qr as Q
+
+    df = uniform_matrix(spark, 100, 3, 5, partitions=3)
+    want, shared = canonical(np.linalg.qr(dense(df), mode="r")), Q.numbered(df, "x", ["row_id"])
+    for variant, p, tile in (("tile", 1, 8), ("tree_sync", 4, 8), ("full", 4, 8), ("domain", 4, 2), ("full", 4, 2)):
+        res = Q.qr(df, variant=variant, domains=p, tile=tile, inner=2, want="r", rows=shared)
+        assert np.allclose(res.dense(), want), variant
+        assert tile == 2 or res.meta["barriers"] == 3
+    strips = [(0, i, {0: np.random.default_rng(i).normal(size=(8, 3))}) for i in range(3)]
+    rows = list(Q.folded(strips, Layout(3, 1, 1, "full"), 0, 2, False))
+    assert [(r[9], r[10], len(r[11])) for r in rows] == [(3, 3, 9)] * 3
+
+
+def test_baselines_check_entries(spark):
+    from treeqr.operators import baselines as B
+
+    df = spark.createDataFrame([(i, float(i + 1), float("nan") if i == 3 else 1.0 / (i + 1)) for i in range(6)], "row_id bigint, a double, b double")
+    for f in (lambda: B.block_columns(df, ["a", "b"], ["row_id"], 1), lambda: B.rdd_library(df, ["a", "b"])):
+        with pytest.raises(Exception, match="null, NaN or infinite"):
+            f()

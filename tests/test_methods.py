@@ -292,3 +292,12 @@ def test_baselines_check_entries(spark):
     for f in (lambda: B.block_columns(df, ["a", "b"], ["row_id"], 1), lambda: B.rdd_library(df, ["a", "b"])):
         with pytest.raises(Exception, match="null, NaN or infinite"):
             f()
+
+
+def test_rdd_library_deals_large_partitions(spark, monkeypatch):
+    from treeqr.operators import baselines as B
+
+    monkeypatch.setattr(B, "LIBRARY_NUMBERS", 60)
+    df = uniform_matrix(spark, 200, 3, 5, partitions=1)
+    assert max(len(p) for p in B.in_pieces(df.select("x"), 3).rdd.glom().collect()) <= 40
+    assert np.allclose(B.rdd_library(df, ["x"]).dense(), canonical(np.linalg.qr(dense(df), mode="r")))

@@ -299,5 +299,6 @@ def test_rdd_library_deals_large_partitions(spark, monkeypatch):
 
     monkeypatch.setattr(B, "LIBRARY_NUMBERS", 60)
     df = uniform_matrix(spark, 200, 3, 5, partitions=1)
-    assert max(len(p) for p in B.in_pieces(df.select("x"), 3).rdd.glom().collect()) <= 40
+    dealt = B.in_pieces(df.select("x"), 3).groupBy(F.spark_partition_id()).count()
+    assert max(r["count"] for r in dealt.collect()) <= 40
     assert np.allclose(B.rdd_library(df, ["x"]).dense(), canonical(np.linalg.qr(dense(df), mode="r")))

@@ -302,3 +302,16 @@ def test_rdd_library_deals_large_partitions(spark, monkeypatch):
     dealt = B.in_pieces(df.select("x"), 3).groupBy(F.spark_partition_id()).count()
     assert max(r["count"] for r in dealt.collect()) <= 40
     assert np.allclose(B.rdd_library(df, ["x"]).dense(), canonical(np.linalg.qr(dense(df), mode="r")))
+
+
+def test_gram_of_many_columns(spark):
+    """Products go by blocks of rows, not in one sum each."""
+    from treeqr.operators import baselines as B
+
+    df = uniform_matrix(spark, 300, 20, 5, partitions=3)
+    cols = [f"c{i}" for i in range(20)]
+    flat = df.select(*(F.get("x", F.lit(i)).alias(c) for i, c in enumerate(cols)))
+    a = np.array(flat.collect())
+    assert np.allclose(B.gram_sums(flat, cols), a.T @ a)
+    with pytest.raises(Exception, match="null, NaN or infinite"):
+        B.gram_sums(flat.withColumn("c3", F.lit(float("nan"))), cols)

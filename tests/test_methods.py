@@ -1,5 +1,9 @@
 """Limiting cases on data, errors, factors of the tree, saved results, streams, and the small measures."""
 
+import re
+import time
+from pathlib import Path
+
 import numpy as np
 import pyarrow as pa
 import pytest
@@ -315,3 +319,23 @@ def test_gram_of_many_columns(spark):
     assert np.allclose(B.gram_sums(flat, cols), a.T @ a)
     with pytest.raises(Exception, match="null, NaN or infinite"):
         B.gram_sums(flat.withColumn("c3", F.lit(float("nan"))), cols)
+
+
+def test_released_gives_native_memory_back(spark):
+    """Small native blocks that are freed between others that stay: the C library keeps their pages for the JVM until told."""
+    from treeqr.queries import released
+
+    jvm = spark.sparkContext._jvm
+    java = f"/proc/{jvm.java.lang.ProcessHandle.current().pid()}/status"
+
+    def resident():
+        return int(re.search(r"VmRSS:\s+(\d+)", Path(java).read_text())[1]) / 1024
+
+    released(spark)
+    blocks = [jvm.java.nio.ByteBuffer.allocateDirect(1 << 16) for _ in range(6400)]
+    full = resident()
+    blocks = blocks[::16]
+    for _ in range(3):  # the JVM frees buffers a while after it has collected them
+        released(spark)
+        time.sleep(0.5)
+    assert len(blocks) == 400 and full - resident() > 250

@@ -631,3 +631,16 @@ def test_pipeline(spark):
         assert out.columns == docs.columns, name
         docs = pipeline.written(out, name)
     assert pipeline.STAGES[-1][1](spark, docs, d).count() == docs.count() > 0
+
+
+def test_steps_release_the_driver(monkeypatch):
+    """Every step that is over gives the driver's memory back, also one that fails."""
+    from treeqr.llm import common
+
+    calls = []
+    monkeypatch.setattr(common, "released", calls.append)
+    with common.scratch("outer"):
+        with pytest.raises(ValueError), common.scratch("inner"):
+            raise ValueError
+        assert calls == ["inner"]
+    assert calls == ["inner", "outer"]

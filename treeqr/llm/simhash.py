@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import drop_shared, give_back, id_type, keyed_texts, map_blocks, scratch, written
+from .common import drop_shared, give_back, id_type, keyed_texts, map_blocks, released, scratch, written
 from .components import components
 from .words import hashed_words, run_hashes, sets_of
 
@@ -273,6 +273,7 @@ def similar_roots(docs: DataFrame, words: int, similarity: float, most: int, cro
 
     parity = [f"p{k}" for k in range(SKETCH)]
     seen = written(map_blocks(docs, make, f"doc_id {id_type(docs)}, node bigint, fp bigint, size bigint, {', '.join(f'{p} bigint' for p in parity)}"), "seen")
+    released(spark)  # what steps before have left
     with scratch(spark):
         nodes = written(seen.groupBy("node").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("fp", "size", *parity))), "nodes")
         with scratch(spark, keep="alike"):

@@ -18,7 +18,7 @@ from treeqr.operators.tree import tree_factors, tree_form_q, tree_r, tree_r_by
 from treeqr.operators.waves import execute_waves
 from treeqr.plans.dag import dag_profile
 from treeqr.plans.plan import Layout
-from treeqr.sources import normal_matrix, shared_path, uniform_matrix, with_domain
+from treeqr.sources import apart, in_spans, indexed, normal_matrix, settled, shared_path, uniform_matrix, with_domain
 from treeqr.streaming import RunningR, dropped_late, late_rows, windowed_r
 
 D = "/root/testdata/sf0.001"
@@ -339,3 +339,52 @@ def test_released_gives_native_memory_back(spark):
         released(spark)
         time.sleep(0.5)
     assert len(blocks) == 400 and full - resident() > 250
+
+
+def kept_rows(spark, order: str, n: int = 3, m: int = 100):
+    """``row_id, c0..`` in files of 16 rows."""
+    df = uniform_matrix(spark, m, n, 4, partitions=2).select(F.expr(order).cast("bigint").alias("row_id"), *(F.get("x", F.lit(i)).alias(f"c{i}") for i in range(n)))
+    return settled(df, "kept", 16)
+
+
+def folders(spark):
+    import os
+
+    path = os.path.dirname(shared_path(spark, "x")).removeprefix("file:")
+    return set(os.listdir(path)) if os.path.isdir(path) else set()
+
+
+def test_rows_in_order_are_numbered_where_they_lie(spark):
+    flat = kept_rows(spark, "row_id * 1 + if(row_id < 50, 0, 1000)")
+    before = folders(spark)
+    rows, m, pieces = indexed(flat, ["row_id"], pieces=True)
+    assert folders(spark) == before and m == 100 and len(pieces.files) == 8
+    assert [(r["row_idx"], r["row_id"]) for r in rows.orderBy("row_id").collect()] == [(i, i if i < 50 else i + 1000) for i in range(100)]
+    with apart(spark):
+        spans = in_spans(pieces, [0, 30, 60]).mapInArrow(lambda bs: (b.select(["row_idx"]) for b in bs), "row_idx bigint").rdd.glom().collect()
+    assert [[r["row_idx"] for r in span] for span in spans] == [list(range(0, 30)), list(range(30, 60)), list(range(60, 100))]
+    back = kept_rows(spark, "-row_id")
+    assert [r["row_idx"] for r in indexed(back, ["row_id"])[0].orderBy("row_id").collect()] == list(range(100)) and folders(spark) > before
+    assert indexed(flat.where("c0 > 0"), ["row_id"])[1] == flat.where("c0 > 0").count()  # files have more rows than these
+
+
+@pytest.mark.parametrize("method", ["block_columns", "column_tree"])
+def test_columns_of_rows_in_order_write_nothing(spark, method):
+    from treeqr.operators import baselines as B
+
+    flat = kept_rows(spark, "row_id", 6)
+    cols, before = [f"c{i}" for i in range(6)], folders(spark)
+    got = getattr(B, method)(flat, cols, ["row_id"]).dense()
+    assert np.allclose(got, canonical(np.linalg.qr(np.array(flat.select(*cols).collect()), mode="r"))) and folders(spark) == before
+
+
+def test_ratios_leave_one_copy(spark, monkeypatch):
+    """What a method has written goes before the next one begins, and rows are kept once for all of them."""
+    from treeqr import queries as own
+
+    seen, plain = [], own.methods
+    monkeypatch.setattr(own, "methods", lambda *a: {k: f for k, f in plain(*a).items() if k in ("tile", "full", "vendor")})
+    monkeypatch.setattr(own, "timed", lambda f: seen.append(len(folders(spark) - before)) or (f(), 1.0)[1])
+    before = folders(spark)
+    own.ratios(spark, uniform_matrix(spark, 90, 3, 2, partitions=3), 3, (2,), 10)
+    assert seen == [1, 1, 1] and len(folders(spark) - before) == 1
